@@ -51,9 +51,11 @@ def summaries(counters: int):
 def heavy_candidates(digests: DataFrame, counters: int) -> DataFrame:
     """At most `counters` digests that include each one with more than rows / counters rows."""
     merged = digests.mapInArrow(summaries(counters), "digest binary, weight long").groupBy("digest").agg(F.sum("weight").alias("weight"))
+    # counters + 1 rows at most; the smallest of so many is what Misra-Gries takes off each counter
     top = merged.orderBy(F.desc("weight"), "digest").limit(counters + 1)
-    floor = top.agg(F.when(F.count("*") > counters, F.min("weight")).otherwise(0).alias("floor"))
-    return top.join(F.broadcast(floor)).where("weight > floor").select("digest")
+    held = [(bytes(r.digest), r.weight) for r in top.collect()]
+    floor = held[-1][1] if len(held) > counters else 0
+    return digests.sparkSession.createDataFrame([(d,) for d, n in held if n > floor], "digest binary")
 
 
 def exact_duplicates(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", counters: int = COUNTERS) -> DataFrame:
@@ -65,7 +67,7 @@ def exact_duplicates(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc
     """
     text = ascii_lower(F.coalesce(F.col(text_col), F.lit("")))
     rows = durable(spark, docs.select(F.col(id_col).alias("id"), F.unhex(F.sha2(text.cast("binary"), 256)).alias("digest")), "digests")
-    candidates = durable(spark, heavy_candidates(rows.select("digest"), counters), "candidates")
+    candidates = heavy_candidates(rows.select("digest"), counters)
     # verified winners: exact counts of at most `counters` digests
     winners = F.broadcast(durable(spark, rows.join(F.broadcast(candidates), "digest").groupBy("digest").agg(F.max("id").alias("keep_id"), F.count("*").alias("group_size")), "winners"))
     tagged = rows.join(winners, "digest", "left")
