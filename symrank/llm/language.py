@@ -27,7 +27,9 @@ WORD = re.compile(r"[^\W\d_]+")
 MARK = "▁"
 #: Longer words are scored with rescaling against underflow.
 PLAIN = 40
-TABLE = 300_000
+TABLE = 400_000
+#: Hashing of substrings: multipliers, and the slots of the piece table as a power of two.
+STEP, SPREADER, SLOTS = np.uint64(0x100000001B3), np.uint64(0x9E3779B97F4A7C15), 18
 
 
 def pieces_of(path: str) -> list[str]:
@@ -46,22 +48,43 @@ class Model:
         self.longest = max(map(len, pieces))
         self.table: dict[str, int] = {}
         self.rows = np.empty((0, len(languages)))
+        self.index_pieces()
 
     def grid(self, words: list[str]) -> np.ndarray:
         """Piece rows of all substrings of words of one length: [word, start, length - 1]."""
         n, none = len(words[0]), len(self.pieces)
-        get, most = self.pieces.get, min(self.longest, n)
+        most = min(self.longest, n)
+        code = np.frombuffer("".join(words).encode("utf-32-le", "replace"), np.uint32).reshape(len(words), n).astype(np.uint64)
         out = np.full((len(words), n, most), none, np.int32)
-        for x, w in enumerate(words):
-            row = out[x]
-            for i in range(n):
-                row[i, 0] = get(w[i], none + 1)
-                for j in range(i + 2, min(n, i + most) + 1):
-                    p = get(w[i:j])
-                    if p is not None:
-                        row[i, j - i - 1] = p
+        h = np.ones((len(words), n), np.uint64)
+        for k in range(1, most + 1):
+            h = h[:, : n - k + 1] * STEP + code[:, k - 1 :]
+            out[:, : n - k + 1, k - 1] = self.rows_of(h)
+        out[:, :, 0][out[:, :, 0] == none] = none + 1
         return out
 
+    def rows_of(self, h: np.ndarray) -> np.ndarray:
+        """Rows of the pieces with these hashes, by open addressing."""
+        slot = (h * SPREADER) >> np.uint64(64 - SLOTS)
+        row = np.full(h.shape, len(self.pieces), np.int32)
+        for _ in range(self.probes):
+            row = np.where(self.keys[slot] == h, self.values[slot], row)
+            slot = (slot + np.uint64(1)) & np.uint64((1 << SLOTS) - 1)
+        return row
+
+    def index_pieces(self) -> None:
+        self.keys, self.values = np.zeros(1 << SLOTS, np.uint64), np.zeros(1 << SLOTS, np.int32)
+        taken, self.probes = np.zeros(1 << SLOTS, bool), 1
+        for p, row in self.pieces.items():
+            h = 1
+            for c in p:
+                h = (h * int(STEP) + ord(c)) & (1 << 64) - 1
+            slot, tries = (h * int(SPREADER) & (1 << 64) - 1) >> 64 - SLOTS, 1
+            while taken[slot]:
+                slot, tries = (slot + 1) & (1 << SLOTS) - 1, tries + 1
+            taken[slot], self.keys[slot], self.values[slot] = True, h, row
+            self.probes = max(self.probes, tries)
+
     def forward(self, words: list[str], prob: np.ndarray, grid: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """a[word, end] sums all segmentations of the first `end` letters; the logarithms were scaled by the second result."""
         n, most = grid.shape[1], grid.shape[2]

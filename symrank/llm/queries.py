@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontaminate, exact_dedup, language, simhash, suffix_dedup
+from . import bpe, decontaminate, exact_dedup, html_text, language, licenses, simhash, suffix_dedup, viterbi, warc
 from .common import table
 
 #: Names of the fixed public vocabulary files.
@@ -28,6 +28,19 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identify(spark, docs, model).withColumn("held_out", held_out())
 
 
+def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = warc.write_archives(spark, table(spark, sf_dir, "pages"), warc.archive_folder(spark))
+    return warc.read_records(spark, index).drop("url", "payload")
+
+
+def op3_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan_licenses(table(spark, sf_dir, "documents", "doc_id", "text")).drop("spans")
+
+
+def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return viterbi.count_tokens(spark, table(spark, sf_dir, "documents", "doc_id", "text"), viterbi.vocabulary_of(vocabulary(PIECES)))
+
+
 def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(spark, table(spark, sf_dir, "documents", "doc_id", "text"), bpe.read_spec(vocabulary(WORD_BPE)))
 
@@ -44,6 +57,10 @@ def op8_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.remove_repeats(spark, table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op9_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(spark, table(spark, sf_dir, "pages"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(spark, table(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -54,10 +71,18 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES = {f.__name__: f for f in (op1_language_id, op5_bpe, op6_decontaminate, op7_exact_dedup, op8_suffix_dedup, op10_simhash, pipeline)}
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_warc, op3_licenses, op4_token_counts, op5_bpe, op6_decontaminate, op7_exact_dedup, op8_suffix_dedup, op9_html, op10_simhash, pipeline)}
 
 _LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 ORACLE_SQL = {
+    "op2_warc": """
+        with p as (select page_id, encode(coalesce(html, '')) as raw, sha256(coalesce(html, '')) as payload_digest from pages),
+        f as (select payload_digest, min(page_id) as first_id from p where octet_length(raw) >= 100 group by 1)
+        select page_id, octet_length(raw)::bigint as payload_bytes, p.payload_digest,
+            case when page_id <> first_id then 'revisit' else 'response' end as record_type,
+            case when page_id <> first_id then first_id end as refers_to
+        from p left join f on p.payload_digest = f.payload_digest and octet_length(raw) >= 100
+    """,
     "op7_exact_dedup": f"""
         with d as (select doc_id, sha256({_LOWER}) as text_sha256 from documents),
         g as (select text_sha256, max(doc_id) as keep_id, count(*) as group_size from d group by 1)
