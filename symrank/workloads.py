@@ -1,4 +1,5 @@
 """Registered queries of the index methods."""
 
-QUERIES = {}
-ORACLE_SQL = {}
+from symrank.plans.queries import ORACLE_SQL, QUERIES
+
+__all__ = ["ORACLE_SQL", "QUERIES"]
