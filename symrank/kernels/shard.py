@@ -128,6 +128,11 @@ class ShardIndex:
             raise ValueError(f"unknown layout {layout!r}")
         codes, alphabet, doc = concatenated(texts, unit)
         s = transform(codes, suffix_order(codes, doc, len(alphabet) + 1))
+        return cls.of_transform(s, alphabet, structure, layout, unit, **options)
+
+    @classmethod
+    def of_transform(cls, s: np.ndarray, alphabet: np.ndarray, structure="zs", layout="joined", unit="char", **options) -> "ShardIndex":
+        """From a transform that is there already, so that several indexes can share it."""
         sigma, n = len(alphabet) + 1, len(s)
         counts = np.bincount(s, minlength=sigma)
         c_before = np.concatenate([[0], np.cumsum(counts)])
