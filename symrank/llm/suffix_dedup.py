@@ -32,8 +32,8 @@ _POS = np.uint64(0xFFFFFF)
 _DUMMY = np.int64(-1) << np.int64(63)
 
 
-def mix(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    x = a * np.uint64(0xBF58476D1CE4E5B9)
+def mix(a: np.ndarray, b: np.ndarray, seed: int = 0) -> np.ndarray:
+    x = (a ^ np.uint64(seed) if seed else a) * np.uint64(0xBF58476D1CE4E5B9)
     x ^= x >> np.uint64(31)
     x += b
     x *= np.uint64(0x94D049BB133111EB)
@@ -41,15 +41,15 @@ def mix(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return x
 
 
-def prefix_hashes(buf: bytes) -> tuple[np.ndarray, np.ndarray]:
+def prefix_hashes(buf: bytes, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the ANCHOR- and 32-byte strings that start at each position, doubled up from eight bytes."""
     n = len(buf) - 7
     eight = np.empty(n, "<u8")
     for o in range(min(8, n)):
         eight[o::8] = np.frombuffer(buf, "<u8", count=(n - o + 7) // 8, offset=o)
-    h16 = mix(eight[:-8], eight[8:])
-    anchor = mix(h16[:-4], eight[ANCHOR - 8 :])
-    return anchor, mix(h16[:-16], h16[16:])
+    h16 = mix(eight[:-8], eight[8:], seed)
+    anchor = mix(h16[:-4], eight[ANCHOR - 8 :], seed)
+    return anchor, mix(h16[:-16], h16[16:], seed)
 
 
 def neighbourhoods(parts: list[tuple[int, int, bytes]], threshold: int = THRESHOLD) -> list[np.ndarray]:
@@ -145,22 +145,111 @@ def _ranked(batches):
         yield pa.record_batch([pa.array(np.concatenate([ids[k] for k in (repeat, close)])), pa.array(np.concatenate([at[k] for k in (repeat, close)])), pa.array(np.repeat([True, False], [repeat.sum(), close.sum()]))], ["id", "place", "again"])
 
 
-def _contexts(threshold: int):
+def _sides(threshold: int):
+    """The neighbourhoods to look at, each by the anchor and half the remaining offset to its left, and to its right.
+
+    Any window starts at least half the offset before its anchor, or else ends as far behind it.
+    """
+    half = (threshold - ANCHOR) // 2
+
     def run(batches):
         for b in batches:
-            ids, at, windows, anchor, raw = [], [], [], [], []
+            ids, place, raw = [], [], []
             for i, text, places in zip(b.column(0).to_pylist(), b.column(1), b.column(2)):
                 whole = text.as_buffer()
                 p = np.asarray(places.values)
-                a, w, m = p >> 16, p >> 8 & 255, p & 255
                 ids.append(np.full(len(p), i))
-                at.append(a)
-                windows.append(w)
-                anchor.append(m)
-                raw += [whole.slice(x, n).to_pybytes() for x, n in zip(a.tolist(), (w + threshold - 1).tolist())]
-            if ids:
-                ids, at, windows, anchor = map(np.concatenate, (ids, at, windows, anchor))
-                yield pa.record_batch([pa.array(ids), pa.array(at), pa.array(windows), pa.array(anchor), pa.array(raw, pa.binary())], ["id", "a", "w", "m", "raw"])
+                place.append(p)
+                raw += [whole.slice(x, n).to_pybytes() for x, n in zip((p >> 16).tolist(), ((p >> 8 & 255) + threshold - 1).tolist())]
+            for at in range(0, len(raw), 50_000):
+                if at == 0:
+                    ids, place = np.concatenate(ids), np.concatenate(place)
+                part, i, p = raw[at : at + 50_000], ids[at : at + 50_000], place[at : at + 50_000]
+                size = (p >> 8 & 255) + threshold - 1
+                m = p & 255
+                first = np.cumsum(size) - size + m
+                h32 = prefix_hashes(b"".join(part) + bytes(48))[1]
+                strings = pa.array(part, pa.binary())
+                for side, ok, start in ((0, m >= half, first - half), (1, m + ANCHOR + half <= size, first)):
+                    k = np.flatnonzero(ok)
+                    key = mix(h32[start[k]], h32[start[k] + ANCHOR + half - 32] + np.uint64(side))
+                    yield pa.record_batch([pa.array(key.view(np.int64)), pa.array(i[k]), pa.array(p[k] << 1 | side), strings.take(pa.array(k))], ["k", "id", "place", "raw"])
+
+    return run
+
+
+def _shared(batches):
+    """Of rows sorted by (k, id) those whose k has more than one id."""
+    held: list[pa.RecordBatch] = []  # rows of the last k while it has one id
+    last = None  # (k, its first id, more than one id?)
+    for b in batches:
+        k, ids = b.column(0).to_numpy(), b.column(1).to_numpy()
+        if not len(k):
+            continue
+        start = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]]))
+        stop = np.append(start[1:], len(k))
+        many = ids[start] != ids[stop - 1]
+        goes_on = last is not None and k[0] == last[0]
+        if goes_on:
+            many[0] |= last[2] or ids[stop[0] - 1] != last[1]
+            if many[0]:
+                yield from held
+        if not goes_on or many[0] or len(start) > 1:
+            held = []
+        yield b.filter(pa.array(np.repeat(many, stop - start)))
+        if not many[-1]:
+            held.append(b.slice(int(start[-1])))
+        first = last[1] if goes_on and len(start) == 1 else ids[start[-1]]
+        last = (k[-1], first, bool(many[-1]))
+
+
+def _windows(threshold: int):
+    """(k1, k2, id, s): 128 bits of every window that a shared side covers. Later documents of a chunk are settled at once."""
+    half = (threshold - ANCHOR) // 2
+    least = threshold - ANCHOR - half
+
+    def run(batches):
+        for b in batches:
+            for at in range(0, len(b), 30_000):
+                part = b.slice(at, 30_000)
+                ids, place = part.column(1).to_numpy(), part.column(2).to_numpy()
+                side, p = place & 1, place >> 1
+                a, w, m = p >> 16, p >> 8 & 255, p & 255
+                size = w + threshold - 1
+                lo, hi = np.where(side == 0, 0, np.maximum(0, m - least)), np.where(side == 0, np.minimum(w - 1, m - half), w - 1)
+                n = np.maximum(hi - lo + 1, 0)
+                of = np.repeat(np.arange(len(n)), n)
+                j = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + lo[of]
+                start = (np.cumsum(size) - size)[of] + j
+                buf = b"".join(part.column(3).to_pylist()) + bytes(48)
+                keys = []
+                for seed in (0, 0x5851F42D4C957F2D):
+                    h32 = prefix_hashes(buf, seed)[1]
+                    keys.append(mix(h32[start], h32[start + threshold - 32], seed).view(np.int64))
+                cols = settle([*keys, ids[of], a[of] + j])
+                yield pa.record_batch([pa.array(c) for c in cols], ["k1", "k2", "id", "s"])
+
+    return run
+
+
+def _late(threshold: int):
+    """Of windows sorted by (k1, k2, id) the spans of those that an earlier document has."""
+
+    def run(batches):
+        carry = None
+        for b in batches:
+            k1, k2, ids, s = (c.to_numpy() for c in b.columns)
+            if not len(k1):
+                continue
+            new = np.concatenate([[True], (k1[1:] != k1[:-1]) | (k2[1:] != k2[:-1])])
+            starts = np.flatnonzero(new)
+            first = ids[starts]
+            if carry is not None and (k1[0], k2[0]) == carry[:2]:
+                first[0] = carry[2]
+            carry = (k1[-1], k2[-1], first[-1])
+            late = (ids > first[np.cumsum(new) - 1]) | (s < 0)
+            at = np.where(s < 0, ~s, s)[late]
+            yield pa.record_batch([pa.array(ids[late]), pa.array(at), pa.array(at + threshold)], ["id", "a", "b"])
 
     return run
 
@@ -196,8 +285,6 @@ def repeated_spans(spark: SparkSession, texts: DataFrame, *, threshold: int = TH
     """
     if not 50 <= threshold <= 80:
         raise ValueError("anchors and places are laid out for thresholds of 50 to 80 bytes")
-    reach = threshold - ANCHOR
-    half = reach // 2
     anchors = texts.mapInArrow(_anchors(threshold), "h long, c long, id long, place long")
     ranked = anchors.repartition("h").sortWithinPartitions("h", "c", "id").mapInArrow(_ranked, "id long, place long, again boolean")
     ranked = durable(spark, ranked, "ranked")
@@ -205,19 +292,15 @@ def repeated_spans(spark: SparkSession, texts: DataFrame, *, threshold: int = TH
     release(spark)
     asked = ranked.where("not again").groupBy("id").agg(F.collect_list("place").alias("places"))
     joined = texts.join(asked, "id").select("id", "raw", "places")
-    contexts = durable(spark, joined.mapInArrow(_contexts(threshold), "id long, a long, w long, m long, raw binary"), "contexts")
+    sides = joined.mapInArrow(_sides(threshold), "k long, id long, place long, raw binary")
+    shared = sides.repartition("k").sortWithinPartitions("k", "id").mapInArrow(_shared, "k long, id long, place long, raw binary")
+    shared = durable(spark, shared, "shared")
+    del joined, sides
+    release(spark)
+    windows = shared.mapInArrow(_windows(threshold), "k1 long, k2 long, id long, s long").repartition("k1").sortWithinPartitions("k1", "k2", "id")
+    late = durable(spark, windows.mapInArrow(_late(threshold), "id long, a long, b long"), "late")
+    del windows
     release(spark)
-    # the anchor and half the offset to the left, for windows that start at least so far before it; or to the right
-    wide = ANCHOR + half
-    sides = contexts.selectExpr("*", f"inline(array(struct(0 as side, if(m >= {half}, substring(raw, int(m - {half} + 1), {wide}), null) as part), struct(1 as side, if(m + {wide} <= length(raw), substring(raw, int(m + 1), {wide}), null) as part)))").where("part is not null")
-    shared = sides.groupBy("side", "part").agg(F.min("id").alias("x"), F.max("id").alias("y")).where("x <> y").select("side", "part")
-    left = sides.join(shared, ["side", "part"], "left_semi")
-    first = f"if(side = 0, 0L, greatest(0L, m - {reach - half}))"
-    last = f"if(side = 0, least(w - 1, m - {half}), w - 1)"
-    windows = left.where(f"{first} <= {last}").selectExpr("id", "a", "raw", f"explode(sequence({first}, {last})) as j").selectExpr("id", "a + j as s", f"substring(raw, int(j + 1), {threshold}) as window")
-    windows = durable(spark, windows.distinct(), "windows")
-    known = windows.groupBy("window").agg(F.min("id").alias("x"), F.max("id").alias("y")).where("x <> y").select("window", "x")
-    late = windows.join(known, "window").where("id > x").selectExpr("id", "s as a", f"s + {threshold} as b")
     return ranked.where("again").selectExpr("id", "shiftright(place, 16) as a", f"shiftright(place, 16) + (shiftright(place, 8) & 255) - 1 + {threshold} as b").unionByName(late)
 
 
