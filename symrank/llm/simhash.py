@@ -115,7 +115,7 @@ def _links(radius: int):
 
     def solve(rows):
         block, top, lo, hi, value, rep = rows
-        cuts = np.flatnonzero(changes(rows))
+        cuts = changes(rows)
         start, end = np.append(0, cuts), np.append(cuts, len(block))
         out: tuple[list, list] = ([], [])
         for deep in (False, True):
