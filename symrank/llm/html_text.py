@@ -26,6 +26,8 @@ INLINE = frozenset("a abbr b bdi bdo big cite code data del dfn em font i ins kb
 OUTSIDE = frozenset("nav footer aside form script style noscript template iframe object embed button select option textarea dialog svg canvas audio video menu head title input datalist fieldset noframes noembed xmp".split())
 MAIN = frozenset(("article", "main"))
 HINTS = frozenset("article main content post entry story body text".split())
+#: Elements that hold a block of text rather than blocks.
+LEAVES = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd pre blockquote address figcaption caption summary".split())
 #: Parts of class, id and role names that mark what is no article.
 CLUTTER = re.compile(r"(?:^|[-_\s])(?:nav|navbar|navigation|menu|breadcrumbs?|header|masthead|footer|sidebar|aside|complementary|contentinfo|banner|notice|notices|cookies?|consent|gdpr|alert|popup|modal|ad|ads|adv|advert|adverts|advertisement|advertising|adbox|sponsor|sponsored|promo|promotion|comment|comments|disqus|respond|share|sharing|social|related|recommended|subscribe|newsletter|signup|login|search|form|skip|hidden)(?:$|[-_\s\d])", re.I)
 #: Elements that an opening tag closes, if they are open within the same container.
@@ -206,7 +208,8 @@ def slot_of(classes: list[dict]) -> str | None:
     chars = {t: n for c in classes for t, n in zip(c["tokens"], c["chars"])}
     total = sum(chars.values())
     best = None
-    for t in sorted(nested, key=lambda t: (t.count("/"), t)):
+    holders = [t for t in nested if t.rpartition("/")[2].partition(".")[0] not in LEAVES]
+    for t in sorted(holders, key=lambda t: (t.count("/"), t)):
         held = sum(n for p, n in chars.items() if p == t or p.startswith(t + "/"))
         if total and 2 * held >= total and (best is None or t.startswith(best + "/")):
             best = t
