@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import re
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -36,11 +38,15 @@ def durable(spark: SparkSession, df: DataFrame, what: str) -> DataFrame:
 
 
 def release(spark: SparkSession) -> None:
-    """Lets Spark delete the shuffle files of finished jobs now instead of at its next garbage collection."""
-    import gc
+    """Lets Spark delete the shuffle files of finished jobs now instead of at its next garbage collection.
 
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    The driver's handles are dropped by a thread of their own, and so are the files, hence the short waits.
+    """
+    for _ in range(2):
+        gc.collect()
+        time.sleep(0.4)
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.4)
 
 
 def ascii_lower(col) -> "F.Column":
