@@ -8,10 +8,12 @@ that it shares with the word before.
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import json
 import re
 import unicodedata
+from functools import lru_cache
 
 import pyarrow as pa
 import regex
@@ -23,7 +25,7 @@ SPACE = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u300
 ODD_SPACE = re.compile("[\x1c-\x1f]")
 SPACES = re.compile(f"[{SPACE}]+")
 #: Words held in a worker's table at once; beyond it the table starts anew.
-TABLE = 300_000
+TABLE = 700_000
 
 
 def byte_letters() -> list[str]:
@@ -33,6 +35,13 @@ def byte_letters() -> list[str]:
     return [chr(b) if b in plain else chr(next(spare)) for b in range(256)]
 
 
+@lru_cache(1)
+def newer_letters() -> frozenset[str]:
+    """Letters and numbers to the pattern library that this Python's Unicode version has not assigned."""
+    everything = "".join(map(chr, [*range(0xD800), *range(0xE000, 0x110000)]))
+    return frozenset(c for c in regex.findall(r"[\p{L}\p{N}]", everything) if unicodedata.category(c) == "Cn")
+
+
 class Codec:
     """Encoder and decoder for a tokenizers file with a BPE model whose last symbol of a word carries a suffix."""
 
@@ -104,7 +113,7 @@ class Codec:
         """Does plain BPE leave this pair as it is? It does if no merge across the border ever comes first."""
         key = (left, right)
         if (ok := self.follows.get(key)) is None:
-            if len(self.follows) > 4 * TABLE:
+            if len(self.follows) > TABLE:
                 self.follows.clear()
             ok = self.follows[key] = self.border_holds(left, right)
         return ok
@@ -128,30 +137,42 @@ class Codec:
             else:
                 j += 1
 
-    def step(self, word: str, end: int, last: list[str], ends_word: bool) -> tuple[str, int]:
-        """The last token of word[:end], given those of the shorter prefixes, and its length."""
-        tokens, sizes = (self.final, self.final_sizes) if ends_word else (self.inner, self.inner_sizes)
-        for k in (*sizes.get(word[max(0, end - 2) : end], ()), 1):
-            if k <= end and (t := word[end - k : end]) in tokens:
-                t += self.suffix * ends_word
-                if k == end or self.may_follow(last[end - k - 1], t):
-                    return t, k
-        raise ValueError(f"a symbol outside the vocabulary: {word[end - 1]!r}")
-
     def encode_sorted(self, words: list[str]):
-        """Yields each word's tokens; sorted words share the states of common prefixes."""
+        """Yields each word's tokens; sorted words share the states of common prefixes.
+
+        A state is the last token of a prefix: of the tokens that end there the one that may follow the last token of
+        what is before it.
+        """
+        suffix, follows, may_follow = self.suffix, self.follows, self.may_follow
         before, last, size = "", [], []  # the last token of each prefix within a word, and its length
         for w in words:
-            n, most = 0, min(len(last), len(w) - 1)
+            n, whole = 0, len(w)
+            most = min(len(last), whole - 1)
             while n < most and w[n] == before[n]:
                 n += 1
             del last[n:], size[n:]
-            for end in range(n + 1, len(w)):
-                t, k = self.step(w, end, last, False)
-                last.append(t)
-                size.append(k)
-            t, k = self.step(w, len(w), last, True)
-            out, at = [t], len(w) - k
+            for end in range(n + 1, whole + 1):
+                ends_word = end == whole
+                tokens, sizes = (self.final, self.final_sizes) if ends_word else (self.inner, self.inner_sizes)
+                for k in sizes.get(w[end - 2 : end] if end > 1 else w[0], ()) or (1,):
+                    if k > end or (t := w[end - k : end]) not in tokens:
+                        continue
+                    if ends_word:
+                        t += suffix
+                    if k == end:
+                        break
+                    pair = (last[end - k - 1], t)
+                    ok = follows.get(pair)
+                    if may_follow(*pair) if ok is None else ok:
+                        break
+                else:  # a letter by itself is a token too
+                    t, k = w[end - 1] + suffix * ends_word, 1
+                    if w[end - 1] not in tokens or end > 1 and not may_follow(last[end - 2], t):
+                        raise ValueError(f"a symbol outside the vocabulary: {w[end - 1]!r}")
+                if not ends_word:
+                    last.append(t)
+                    size.append(k)
+            out, at = [t], whole - k
             while at:
                 out.append(last[at - 1])
                 at -= size[at - 1]
@@ -161,7 +182,7 @@ class Codec:
 
     def learn(self, pieces: set[str]) -> None:
         """Puts white-space separated pieces of text into the table: their ids and tokens, ready to be joined."""
-        of = {p: [self.spell(w) for w in self.words.findall(self.normal(p))] for p in pieces}
+        of = {p: self.split(p) for p in pieces}
         distinct = sorted({w for ws in of.values() for w in ws})
         done = dict(zip(distinct, self.encode_sorted(distinct)))
         for p, ws in of.items():
@@ -169,6 +190,21 @@ class Codec:
             self.known[p] = " ".join([self.named[t] for t in tokens])
             self.spelt[p] = " ".join(tokens)
 
+    def split(self, piece: str) -> list[str]:
+        """Spelt words of a piece. Plain letters, maybe with a full stop or comma, need no pattern."""
+        if piece.isascii():
+            low = piece.lower()
+            if low.isalpha():
+                return [low]
+            if low[-1] in ".," and low[:-1].isalpha():
+                return [low[:-1], low[-1]]
+        text = self.normal(piece)
+        if newer_letters().isdisjoint(text):
+            return [self.spell(w) for w in self.words.findall(text)]
+        # letters of a later Unicode version than the tokenizer's are no letters to it
+        known = "".join("\ue000" if c in newer_letters() else c for c in text)
+        return [self.spell(text[m.start() : m.end()]) for m in self.words.finditer(known)]
+
     @staticmethod
     def normal(piece: str) -> str:
         # lower-casing goes by single characters here, so a final sigma is no special case
@@ -232,6 +268,7 @@ def encode_documents(spark: SparkSession, docs: DataFrame, spec: str, *, id_col:
 
     def run(batches):
         codec = _codecs.get(key) or _codecs.setdefault(key, Codec(held.value))
+        gc.disable()  # the tables hold no cycles, and walking through them takes a fifth of the time
         for b in batches:
             texts = b.column(1).to_pylist()
             at = 0
