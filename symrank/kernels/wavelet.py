@@ -114,12 +114,13 @@ class Wavelet:
         codes = [by.get(c, "") for c in range(sigma)]
         pieces, starts, total = [], [], 0
         level = {"": np.asarray(s, np.int64)}
+        inner = {c[:k] for c in codes for k in range(len(c))}
         for k in range(max(map(len, codes), default=0)):
             turn = np.array([int(c[k]) if len(c) > k else -1 for c in codes])
             below: dict[str, np.ndarray] = {}
             for p in sorted(level):
                 part_ = level[p]
-                if not any(len(c) > k and c[:k] == p for c in codes):
+                if p not in inner:
                     continue
                 t = turn[part_]
                 starts.append(total)
