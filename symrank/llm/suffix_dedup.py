@@ -24,8 +24,10 @@ from pyspark.sql import functions as F
 from .common import durable, release
 
 THRESHOLD, ANCHOR = 50, 20
-#: Bytes of text that are hashed at a time.
-CHUNK = 6_000_000
+#: Bytes of text that are hashed at a time (arrays of some words a byte should stay in the cache), and settled together.
+HASHED, CHUNK = 150_000, 6_000_000
+#: Neighbourhoods of HASHED bytes.
+ROWS = 2_000
 #: Ids of documents are broadcast up to this many.
 BROADCAST_ROWS = 500_000
 _POS = np.uint64(0xFFFFFF)
@@ -98,18 +100,21 @@ def settle(cols: list[np.ndarray]) -> list[np.ndarray]:
 def _anchors(threshold: int):
     def run(batches):
         for b in batches:
-            parts, held = [], 0
+            parts, held, found, total = [], 0, [], 0
             for i, text in zip(b.column(0).to_pylist(), b.column(1)):
                 raw = text.as_buffer().to_pybytes() if text.is_valid else b""
-                for o in range(0, max(1, len(raw) - threshold + 1), CHUNK):
-                    part = raw[o : o + CHUNK + threshold - 1]
+                for o in range(0, max(1, len(raw) - threshold + 1), HASHED):
+                    part = raw[o : o + HASHED + threshold - 1]
                     parts.append((i, o, part))
                     held += len(part)
-                    if held >= CHUNK:
-                        yield batch(settle(neighbourhoods(parts, threshold)))
-                        parts, held = [], 0
-            if parts:
-                yield batch(settle(neighbourhoods(parts, threshold)))
+                    if held >= HASHED:
+                        found.append(neighbourhoods(parts, threshold))
+                        parts, held, total = [], 0, total + held
+                    if total >= CHUNK:
+                        yield batch(settle([np.concatenate(c) for c in zip(*found)]))
+                        found, total = [], 0
+            found.append(neighbourhoods(parts, threshold))
+            yield batch(settle([np.concatenate(c) for c in zip(*found)]))
 
     def batch(cols):
         return pa.record_batch([pa.array(c) for c in cols], ["h", "c", "id", "place"])
@@ -161,10 +166,10 @@ def _sides(threshold: int):
                 ids.append(np.full(len(p), i))
                 place.append(p)
                 raw += [whole.slice(x, n).to_pybytes() for x, n in zip((p >> 16).tolist(), ((p >> 8 & 255) + threshold - 1).tolist())]
-            for at in range(0, len(raw), 50_000):
+            for at in range(0, len(raw), ROWS):
                 if at == 0:
                     ids, place = np.concatenate(ids), np.concatenate(place)
-                part, i, p = raw[at : at + 50_000], ids[at : at + 50_000], place[at : at + 50_000]
+                part, i, p = raw[at : at + ROWS], ids[at : at + ROWS], place[at : at + ROWS]
                 size = (p >> 8 & 255) + threshold - 1
                 m = p & 255
                 first = np.cumsum(size) - size + m
@@ -210,8 +215,9 @@ def _windows(threshold: int):
 
     def run(batches):
         for b in batches:
-            for at in range(0, len(b), 30_000):
-                part = b.slice(at, 30_000)
+            found, total = [], 0
+            for at in range(0, len(b), ROWS):
+                part = b.slice(at, ROWS)
                 ids, place = part.column(1).to_numpy(), part.column(2).to_numpy()
                 side, p = place & 1, place >> 1
                 a, w, m = p >> 16, p >> 8 & 255, p & 255
@@ -226,8 +232,12 @@ def _windows(threshold: int):
                 for seed in (0, 0x5851F42D4C957F2D):
                     h32 = prefix_hashes(buf, seed)[1]
                     keys.append(mix(h32[start], h32[start + threshold - 32], seed).view(np.int64))
-                cols = settle([*keys, ids[of], a[of] + j])
-                yield pa.record_batch([pa.array(c) for c in cols], ["k1", "k2", "id", "s"])
+                found.append([*keys, ids[of], a[of] + j])
+                total += len(j)
+                if total >= 500_000 or at + ROWS >= len(b):
+                    cols = settle([np.concatenate(c) for c in zip(*found)])
+                    yield pa.record_batch([pa.array(c) for c in cols], ["k1", "k2", "id", "s"])
+                    found, total = [], 0
 
     return run
 
