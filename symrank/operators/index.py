@@ -19,6 +19,8 @@ from symrank.kernels.bits import Work
 from symrank.kernels.shard import LAYOUTS, UNITS, WAVELETS, ShardIndex
 from symrank.kernels.vectors import BOUNDS, PROBES, STRUCTURES
 
+from .prefix import exclusive
+
 #: Text of a shard, in bytes. The build needs some 100 bytes for each.
 SHARD_BYTES = 4 << 20
 #: A pattern batch is broadcast up to this many; a larger one is counted in several batches.
@@ -54,8 +56,16 @@ class IndexSpec:
         return {k: v for k, v in self.options().items() if k in ("probe", "bounds")}
 
 
-def assign_shards(docs: DataFrame, shard_bytes: int = SHARD_BYTES, shards: int | None = None) -> DataFrame:
-    """docs with a shard: by a hash of the id, as many as their bytes ask for. Whole documents only, so no match is cut."""
+def assign_shards(docs: DataFrame, shard_bytes: int = SHARD_BYTES, shards: int | None = None, by: str = "hash") -> DataFrame:
+    """docs with a shard: by a hash of the id, as many as their bytes ask for, or by ranges of ids of about equal bytes.
+
+    Whole documents only, so no match is cut.
+    """
+    if by == "range":
+        sized = docs.withColumn("_bytes", F.octet_length("text"))
+        return exclusive(sized, [], "doc_id", "_bytes", "_at").withColumn("shard", F.expr(f"_at div {shard_bytes}")).drop("_bytes", "_at")
+    if by != "hash":
+        raise ValueError(f"unknown dealing {by!r}")
     if shards is None:
         total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
         shards = max(1, -(-total // shard_bytes))
@@ -141,6 +151,30 @@ class Index:
         found = self.shards.select("blob").mapInArrow(run, "step long, live long, distinct_requests long")
         return found.groupBy("step").agg(F.sum("live").alias("live"), F.sum("distinct_requests").alias("distinct_requests"))
 
+    def rank(self, requests: DataFrame) -> DataFrame:
+        """(req, shard, glyph, i, rank) from (req, shard, glyph, i): occurrences of a glyph among the first i symbols of a
+        shard's transform; null beyond it or without the shard. Requests meet their shard's bytes once, by a join."""
+        spec = self.spec
+        asked = requests.groupBy("shard").agg(F.collect_list(F.struct("req", "glyph", "i")).alias("asked"))
+
+        def run(batches):
+            for b in batches:
+                for shard, blob, asked in zip(b.column(0).to_pylist(), b.column(1), b.column(2).to_pylist()):
+                    ix = ShardIndex.load(blob.as_buffer(), spec.structure, spec.layout, spec.unit, **spec.stored()) if blob.is_valid else None
+                    codes = ix.encode([a["glyph"] for a in asked])[0][:, -1] if ix else [-1] * len(asked)
+                    ranks = []
+                    for a, c in zip(asked, codes):
+                        if ix is None or not 0 <= a["i"] <= ix.n:
+                            ranks.append(None)
+                        elif c < 0:
+                            ranks.append(0)
+                        else:
+                            ranks.append(int(ix.before(np.array([c]), np.array([a["i"]]), Work())[0] - ix.c_before[c]))
+                    cols = [[a["req"] for a in asked], [shard] * len(asked), [a["glyph"] for a in asked], [a["i"] for a in asked], ranks]
+                    yield pa.record_batch([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64()))], ["req", "shard", "glyph", "i", "rank"])
+
+        return asked.join(self.shards.select("shard", "blob"), "shard", "left").select("shard", "blob", "asked").mapInArrow(run, "req long, shard long, glyph string, i long, rank long")
+
     def sizes(self) -> DataFrame:
         """One row: shards, n, payload and directory bits per symbol, stored bytes."""
         per = lambda c: F.sum(c) / F.sum("n")
@@ -153,6 +187,10 @@ class Index:
         spark.createDataFrame([(json.dumps(asdict(self.spec)),)], "spec string").coalesce(1).write.mode("overwrite").parquet(f"{path}/spec")
         return Index(self.spec, spark.read.schema(SHARD_SCHEMA).parquet(f"{path}/shards"))
 
+    def save_table(self, name: str, buckets: int = 64) -> None:
+        """Shards as a table bucketed and sorted by shard, so that joins with requests need not move it."""
+        self.shards.write.mode("overwrite").bucketBy(buckets, "shard").sortBy("shard").saveAsTable(name)
+
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> "Index":
         spec = IndexSpec(**json.loads(spark.read.parquet(f"{path}/spec").first().spec))
@@ -162,3 +200,26 @@ class Index:
         """New documents as new shards under a partition of their own; the same batch written again replaces itself."""
         built = Index.build(docs, self.spec).shards
         built.write.mode("overwrite").parquet(f"{path}/shards/batch={batch}")
+
+
+class SplitIndex:
+    """For documents too large for a shard: pieces of `piece` characters that go on for `longest` - 1 more, and an index of
+    those overlaps alone. A match that starts in an overlap is counted by its own piece too, so the overlaps' count is
+    taken off. Patterns have `longest` characters at most."""
+
+    def __init__(self, docs: DataFrame, spec: IndexSpec | None = None, piece: int = 1 << 20, longest: int = 64):
+        spec = spec or IndexSpec()
+        if spec.unit != "char" or not 0 < longest <= piece:
+            raise ValueError("pieces are cut by characters, and longer than any pattern")
+        self.longest = longest
+        cut = docs.where("text is not null").select("doc_id", "text", F.explode(F.sequence(F.lit(0), F.floor(F.greatest(F.length("text") - 1, F.lit(0)) / piece))).alias("k"))
+        # a piece is a document of its own to the index; its id only has to be distinct
+        named = F.xxhash64("doc_id", "k").alias("doc_id")
+        self.pieces = Index.build(cut.select(named, F.expr(f"substring(text, int(k * {piece} + 1), {piece + longest - 1})").alias("text")), spec)
+        self.overlaps = Index.build(cut.where(F.length("text") > (F.col("k") + 1) * piece).select(named, F.expr(f"substring(text, int((k + 1) * {piece} + 1), {longest - 1})").alias("text")), spec)
+
+    def count(self, patterns: list[str]) -> DataFrame:
+        if any(not 0 < len(p) <= self.longest for p in patterns):
+            raise ValueError(f"patterns have 1 to {self.longest} characters")
+        more = self.overlaps.counted(patterns).select("pattern", (-F.col("n")).alias("n"))
+        return self.pieces.counted(patterns).unionByName(more).groupBy("pattern").agg(F.sum("n").alias("n"))

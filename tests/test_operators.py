@@ -5,7 +5,7 @@ from symrank.functions import columns as C
 from symrank.functions import udfs
 from symrank.operators import bitvec as B
 from symrank.operators import text as T
-from symrank.operators.index import Index, IndexSpec
+from symrank.operators.index import Index, IndexSpec, SplitIndex, assign_shards
 from symrank.operators.prefix import exclusive
 from symrank.plans import experiments as X
 from symrank.sources import tables
@@ -119,3 +119,36 @@ def test_no_cartesian_product(spark, sf):
     req = spark.createDataFrame([(0, 0, 1)], "req long, bv long, i long")
     plan = B.ZeroSkip(ones, 14, 2).rank(req)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "NestedLoop" not in plan
+
+
+def test_split_documents(spark):
+    texts = [(1, "abracadabra" * 30), (2, "ab" * 17), (3, ""), (4, "cadab")]
+    d = spark.createDataFrame(texts, "doc_id long, text string")
+    patterns = ["a", "ab", "abra", "racad", "b" * 5, "baba", "abracada"]
+    expected = {p: sum(t.startswith(p, k) for _, t in texts for k in range(len(t))) for p in patterns}
+    for piece in (8, 11, 50):
+        found = {r.pattern: r.n for r in SplitIndex(d, IndexSpec("pu"), piece, 8).count(patterns).collect()}
+        assert found == expected
+    with pytest.raises(ValueError):
+        SplitIndex(d, IndexSpec(), 8, 8).count(["x" * 9])
+
+
+def test_rank_of_a_glyph(spark):
+    ix = Index.build(docs(spark), IndexSpec("ef_trimmed", "per_symbol"), 1)
+    s = "".join(r.glyph or "$" for r in T.by_suffix_sort(docs(spark)).orderBy("pos").collect())
+    asked = [(k, 0, g, i) for k, (g, i) in enumerate((g, i) for g in "abz" for i in (0, 3, 9, len(s)))] + [(99, 0, "a", 500), (98, 7, "a", 0)]
+    for r in ix.rank(spark.createDataFrame(asked, "req long, shard long, glyph string, i long")).collect():
+        assert r["rank"] == (None if r.req > 90 else s[: r.i].count(r.glyph))
+
+
+def test_ranges_of_documents(spark):
+    rows = assign_shards(docs(spark).where("text is not null"), 4, by="range").orderBy("doc_id").collect()
+    assert [r.shard for r in rows] == [0, 1, 1, 2]
+    with pytest.raises(ValueError):
+        assign_shards(docs(spark), by="nope")
+
+
+def test_bucketed_table(spark):
+    Index.build(docs(spark), IndexSpec("zs"), 3).save_table("ix_bucketed", 4)
+    assert Index(IndexSpec("zs"), spark.table("ix_bucketed")).count(["ab"]).first().n == 3
+    spark.sql("drop table ix_bucketed")
