@@ -25,7 +25,7 @@ SPACE = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u300
 ODD_SPACE = re.compile("[\x1c-\x1f]")
 SPACES = re.compile(f"[{SPACE}]+")
 #: Words held in a worker's table at once; beyond it the table starts anew.
-TABLE = 700_000
+TABLE = 500_000
 
 
 def byte_letters() -> list[str]:
@@ -72,6 +72,7 @@ class Codec:
         self.starts: dict[str, list] = {}
         self.known: dict[str, str] = {}  # ids of a piece, joined
         self.spelt: dict[str, str] = {}  # tokens of a piece, joined
+        self.coded: dict[str, tuple[str, str]] = {}  # both of a word
 
     @staticmethod
     def sizes(tokens: set[str]) -> dict[str, list[int]]:
@@ -183,12 +184,18 @@ class Codec:
     def learn(self, pieces: set[str]) -> None:
         """Puts white-space separated pieces of text into the table: their ids and tokens, ready to be joined."""
         of = {p: self.split(p) for p in pieces}
-        distinct = sorted({w for ws in of.values() for w in ws})
-        done = dict(zip(distinct, self.encode_sorted(distinct)))
+        coded, named = self.coded, self.named
+        if len(coded) > TABLE:
+            coded.clear()
+        new = sorted({w for ws in of.values() for w in ws} - coded.keys())
+        for w, tokens in zip(new, self.encode_sorted(new)):
+            coded[w] = (" ".join([named[t] for t in tokens]), " ".join(tokens))
         for p, ws in of.items():
-            tokens = [t for w in ws for t in done[w]]
-            self.known[p] = " ".join([self.named[t] for t in tokens])
-            self.spelt[p] = " ".join(tokens)
+            if len(ws) == 1:
+                self.known[p], self.spelt[p] = coded[ws[0]]
+            else:
+                self.known[p] = " ".join([coded[w][0] for w in ws])
+                self.spelt[p] = " ".join([coded[w][1] for w in ws])
 
     def split(self, piece: str) -> list[str]:
         """Spelt words of a piece. Plain letters, maybe with a full stop or comma, need no pattern."""
