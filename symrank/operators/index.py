@@ -23,6 +23,8 @@ from .prefix import exclusive
 
 #: Text of a shard, in bytes. The build needs some 100 bytes for each.
 SHARD_BYTES = 4 << 20
+#: Smaller shards aren't made for the sake of parallel tasks. Shards that a task builds, one after the other.
+LEAST_BYTES, TASK_SHARDS = 256 << 10, 16
 #: A pattern batch is broadcast up to this many; a larger one is counted in several batches.
 BATCH = 1_000_000
 SHARD_SCHEMA = "shard long, docs long, n long, sigma long, payload_bits long, directory_bits long, info string, blob binary"
@@ -66,23 +68,47 @@ def assign_shards(docs: DataFrame, shard_bytes: int = SHARD_BYTES, shards: int |
         return exclusive(sized, [], "doc_id", "_bytes", "_at").withColumn("shard", F.expr(f"_at div {shard_bytes}")).drop("_bytes", "_at")
     if by != "hash":
         raise ValueError(f"unknown dealing {by!r}")
-    if shards is None:
-        total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-        shards = max(1, -(-total // shard_bytes))
+    shards = shards or shard_count(docs, shard_bytes)
     return docs.withColumn("shard", F.pmod(F.xxhash64("doc_id"), F.lit(shards)))
 
 
+def shard_count(docs: DataFrame, shard_bytes: int = SHARD_BYTES) -> int:
+    """As many shards as the text's bytes ask for; of a small collection one for every task that could run, unless tiny."""
+    total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    wanted = min(2 * docs.sparkSession.sparkContext.defaultParallelism, -(-total // LEAST_BYTES))
+    return max(1, -(-total // shard_bytes), wanted)
+
+
 def _build(spec: IndexSpec):
-    def run(key, rows):
-        texts = sorted(zip(rows.column("doc_id").to_pylist(), rows.column("text").to_pylist()), key=lambda t: t[0])
-        ix = ShardIndex.build([t for _, t in texts], spec.structure, spec.layout, spec.unit, **spec.options())
+    """On rows sorted by shard and id: one row of index for each shard. A task holds the text of one shard at a time."""
+
+    def built(shard: int, texts: list[str]):
+        ix = ShardIndex.build(texts, spec.structure, spec.layout, spec.unit, **spec.options())
         payload, directory = ix.size()
-        row = [[key[0].as_py()], [len(texts)], [ix.n], [ix.sigma], [payload], [directory], [json.dumps(ix.info())], [ix.dump()]]
-        return pa.table([pa.array(v, t) for v, t in zip(row, [pa.int64()] * 6 + [pa.string(), pa.binary()])], names=[c.split()[0] for c in SHARD_SCHEMA.split(", ")])
+        row = [[shard], [len(texts)], [ix.n], [ix.sigma], [payload], [directory], [json.dumps(ix.info())], [ix.dump()]]
+        return pa.record_batch([pa.array(v, t) for v, t in zip(row, [pa.int64()] * 6 + [pa.string(), pa.binary()])], [c.split()[0] for c in SHARD_SCHEMA.split(", ")])
+
+    def run(batches):
+        now, texts = None, []
+        for b in batches:
+            for shard, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                if shard != now and texts:
+                    yield built(now, texts)
+                    texts = []
+                now = shard
+                texts.append(text)
+        if texts:
+            yield built(now, texts)
 
     return run
 
 
+def dealt_by_shard(docs: DataFrame, shards: int) -> DataFrame:
+    """docs in partitions by shard number, whole shards each, as even as can be, sorted by shard and id."""
+    parts = max(1, min(shards, max(2 * docs.sparkSession.sparkContext.defaultParallelism, -(-shards // TASK_SHARDS))))
+    return docs.repartitionById(parts, F.pmod(F.col("shard"), F.lit(parts)).cast("int")).sortWithinPartitions("shard", "doc_id")
+
+
 class Index:
     def __init__(self, spec: IndexSpec, shards: DataFrame):
         self.spec, self.shards = spec, shards
@@ -91,8 +117,10 @@ class Index:
     def build(cls, docs: DataFrame, spec: IndexSpec | None = None, shards: int | None = None) -> "Index":
         """docs: (doc_id, text), ids distinct. Null texts are left out, empty ones hold their terminator."""
         spec = spec or IndexSpec()
-        dealt = assign_shards(docs.where("text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text"), spec.shard_bytes, shards)
-        return cls(spec, dealt.groupBy("shard").applyInArrow(_build(spec), SHARD_SCHEMA))
+        kept = docs.where("text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+        shards = shards or shard_count(kept, spec.shard_bytes)
+        dealt = dealt_by_shard(assign_shards(kept, spec.shard_bytes, shards), shards)
+        return cls(spec, dealt.select("shard", "text").mapInArrow(_build(spec), SHARD_SCHEMA))
 
     def count(self, patterns: list[str] | DataFrame) -> DataFrame:
         """(pattern, n): how often each pattern occurs. A list or a DataFrame with a column pattern; repeats count once."""
