@@ -95,9 +95,9 @@ def characteristics(spark: SparkSession, sf: str, names: list[str]) -> DataFrame
 def clustering(spark: SparkSession, sf: str, ell: int = 6) -> DataFrame:
     """(order, filled, largest, met): buckets of the joined vector in the transform's order, in text order, and scattered by a
     hash. `met` is the size of the bucket of an average one: what a linear search meets."""
-    s = durable(T.coded(T.by_suffix_sort(corpus(spark, sf, "clip"))), "clip")
+    s = durable(T.coded(T.by_suffix_sort(corpus(spark, sf, "names"))), "names")
     n = s.count()
-    raw = T.by_suffix_sort(corpus(spark, sf, "clip")).select("doc_id", "off", "glyph")
+    raw = T.by_suffix_sort(corpus(spark, sf, "names")).select("doc_id", "off", "glyph")
     codes = s.select("glyph", "sym").distinct()
     text = raw.join(F.broadcast(codes), "glyph").withColumn("pos", (F.row_number().over(Window.orderBy("doc_id", "off")) - 1).cast("long"))
     mixed = text.withColumn("pos", (F.row_number().over(Window.orderBy(F.md5(F.concat_ws(":", F.col("doc_id").cast("string"), F.col("off").cast("string")).cast("binary")))) - 1).cast("long"))

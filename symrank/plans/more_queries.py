@@ -14,7 +14,7 @@ from symrank.sources.tables import corpus, event_stream, table
 from symrank.streaming import streams
 
 from . import experiments as X
-from .queries import CLIP, COUNTED, ORACLE_SQL, QUERIES, postings, query
+from .queries import NAMES, COUNTED, ORACLE_SQL, QUERIES, postings, query
 
 # ---------------------------------------------------------------- experiments
 
@@ -66,7 +66,7 @@ query("q_experiment_locality")(X.locality)
 query("q_experiment_scale_out")(X.scale_out)
 
 
-@query("q_cluster_ablation", f"""with {CLIP}, t as (select sym, row_number() over (order by doc_id, off) - 1 as pos from s join al using (glyph)), h as (select sym, row_number() over (order by md5(doc_id || ':' || off)) - 1 as pos from s join al using (glyph)),
+@query("q_cluster_ablation", f"""with {NAMES}, t as (select sym, row_number() over (order by doc_id, off) - 1 as pos from s join al using (glyph)), h as (select sym, row_number() over (order by md5(doc_id || ':' || off)) - 1 as pos from s join al using (glyph)),
   a as (select 'transform' as "order", (sym * n + pos) >> 6 as b from code, dim union all select 'text', (sym * n + pos) >> 6 from t, dim union all select 'scattered', (sym * n + pos) >> 6 from h, dim), g as (select "order", b, count(*) as s from a group by all)
   select "order", count(*) as filled, max(s) as largest, round(sum(s * s) / sum(s), 6) as met from g group by "order" """)
 def q_cluster_ablation(spark, sf):
@@ -85,10 +85,10 @@ def q_contamination(spark, sf):
 _PHRASES = ("tion", " the ", "ment", "lich", "ción")
 
 
-@query("q_phrase_by_lang", "select lang, p as pattern, sum(len(list_filter(range(1, greatest(1, length(text) - length(p) + 2)), lambda i: substring(text, i, length(p)) = p)))::bigint as n from (select * from documents where length(text) < 1500), (values ('tion'), (' the '), ('ment'), ('lich'), ('ción')) v(p) group by all")
+@query("q_phrase_by_lang", "select lang, p as pattern, coalesce(sum(len(list_filter(range(1, greatest(1, length(t) - length(p) + 2)), lambda i: i <= 256 and substring(t, i, length(p)) = p))), 0)::bigint as n from (select lang, p, substring(text, c * 256 + 1, 255 + length(p)) as t from (select lang, text, unnest(range(0, length(text) // 256 + 1)) as c from documents), (values ('tion'), (' the '), ('ment'), ('lich'), ('ción')) v(p)) group by all")
 def q_phrase_by_lang(spark, sf):
-    """Counts per language from one index per language; on short documents, which the twin can spell out."""
-    docs, out = table(spark, sf, "documents", "doc_id", "text", "lang").where("length(text) < 1500"), None
+    """Counts per language from one index per language."""
+    docs, out = table(spark, sf, "documents", "doc_id", "text", "lang"), None
     for lang in [r.lang for r in docs.select("lang").distinct().orderBy("lang").collect()]:
         part = Index.build(docs.where(F.col("lang") == lang), IndexSpec("pu")).count(list(_PHRASES)).withColumn("lang", F.lit(lang))
         out = part if out is None else out.unionByName(part)
@@ -109,7 +109,7 @@ def q_phrase_toxic(spark, sf):
     return d.join(lab, "doc_id").groupBy("toxic").agg(F.count("*").alias("docs"), F.count_if(F.contains("text", F.lit("worthless"))).alias("hits"))
 
 
-@query("q_lateral_occurrences", "with p as (select 'tion' as p), t as (select doc_id, text from documents where doc_id < 40) select doc_id, start from (select doc_id, text, unnest(range(0, length(text) - 3)) as start from t) where substring(text, start + 1, 4) = 'tion'")
+@query("q_lateral_occurrences", "select doc_id, c * 256 + i - 1 as start from (select doc_id, c, substring(text, c * 256 + 1, 259) as t from (select doc_id, text, unnest(range(0, length(text) // 256 + 1)) as c from documents)), unnest(range(1, 257)) u(i) where substring(t, i, 4) = 'tion'")
 def q_lateral_occurrences(spark, sf):
     """A table function under LATERAL: places of a pattern."""
     from symrank.functions import udfs
@@ -117,10 +117,10 @@ def q_lateral_occurrences(spark, sf):
     udfs.register(spark)
     name = f"docs_{uuid.uuid4().hex}"
     table(spark, sf, "documents", "doc_id", "text").createOrReplaceTempView(name)
-    return spark.sql(f"select doc_id, start from {name}, lateral occurrences(text, 'tion') where doc_id < 40")
+    return spark.sql(f"select doc_id, start from {name}, lateral occurrences(text, 'tion')")
 
 
-@query("q_count_source", "select 'tion' as pattern, count(*)::bigint as n from (select text, unnest(range(1, length(text) - 2)) as i from conversations) where substring(text, i, 4) = 'tion'")
+@query("q_count_source", "select 'tion' as pattern, count(*)::bigint as n from (select text, unnest(range(1, greatest(1, length(text) - 2))) as i from conversations) where substring(text, i, 4) = 'tion'")
 def q_count_source(spark, sf):
     """Counts read through the data source over a saved index."""
     from symrank.sources import datasource

@@ -30,10 +30,10 @@ def query(name: str, sql: str | None = None):
 
 # ---------------------------------------------------------------- SQL shared by the twins
 
-CLIP = """
-clip as (select doc_id, substring(text, 1, 60) as text from documents where doc_id < 60 and text is not null),
+NAMES = """
+names as (select p_partkey as doc_id, p_name as text from part where p_name is not null),
 suf as (select doc_id, i - 1 as off, substring(text, i) as suffix, case when i = 1 then '' else substring(text, i - 1, 1) end as glyph
-        from clip, unnest(range(1, length(text) + 2)) t(i)),
+        from names, unnest(range(1, length(text) + 2)) t(i)),
 s as (select row_number() over (order by suffix, doc_id) - 1 as pos, doc_id, off, glyph from suf),
 al as (select glyph, row_number() over (order by glyph) - 1 as sym, count(*) as freq from s group by glyph),
 code as (select pos, sym, glyph from s join al using (glyph)),
@@ -42,7 +42,7 @@ ones as (select 0::bigint as bv, sym * n + pos as x from code, dim),
 um as (select n * sigma as m, n from dim)
 """
 REQ = "req as (select k as req, 0::bigint as bv, case when k = 1000 then m else (k * 104729) % (m + 1) end as i from um, unnest(range(0, 1001)) t(k))"
-RANKED = f"with {CLIP}, {REQ}, c as (select distinct i, (select count(*) from ones where x < i) as rank from req) select req, bv, i, rank from req join c using (i)"
+RANKED = f"with {NAMES}, {REQ}, c as (select distinct i, (select count(*) from ones where x < i) as rank from req) select req, bv, i, rank from req join c using (i)"
 BATCH = 50_000
 GRAMS = f"""
 chunk as (select doc_id, text, unnest(range(0, length(text) // 256 + 1)) as c from documents where text is not null),
@@ -55,13 +55,13 @@ gram as (select substring(t, j, 20) as pattern from part, unnest(range(1, least(
 COUNTED = f"with {GRAMS} select pattern, count(*)::bigint as n from gram join batch using (pattern) group by pattern"
 
 
-def clip(spark: SparkSession, sf: str) -> DataFrame:
-    return corpus(spark, sf, "clip")
+def names(spark: SparkSession, sf: str) -> DataFrame:
+    return corpus(spark, sf, "names")
 
 
-def clip_ones(spark: SparkSession, sf: str) -> tuple[DataFrame, int, int, int]:
-    """(joined vector, m, n, sigma) of the clipped corpus."""
-    s = durable(T.coded(T.by_suffix_sort(clip(spark, sf))), "clip")
+def name_ones(spark: SparkSession, sf: str) -> tuple[DataFrame, int, int, int]:
+    """(joined vector, m, n, sigma) of the part names, whole."""
+    s = durable(T.coded(T.by_suffix_sort(names(spark, sf))), "names")
     n, sigma = s.agg(F.count("*"), F.max("sym") + 1).first()
     return T.joined(s, n), n * sigma, n, sigma
 
@@ -82,9 +82,9 @@ def q_alphabet(spark, sf):
     return T.histogram(T.explode_symbols(corpus(spark, sf, "all"))).where("glyph is not null")
 
 
-@query("q_alphabet_cumulative", f"with {CLIP} select sym, glyph, freq, coalesce(sum(freq) over (order by glyph rows between unbounded preceding and 1 preceding), 0)::bigint as c_before from al")
+@query("q_alphabet_cumulative", f"with {NAMES} select sym, glyph, freq, coalesce(sum(freq) over (order by glyph rows between unbounded preceding and 1 preceding), 0)::bigint as c_before from al")
 def q_alphabet_cumulative(spark, sf):
-    return T.cumulative(T.histogram(T.explode_symbols(clip(spark, sf))))
+    return T.cumulative(T.histogram(T.explode_symbols(names(spark, sf))))
 
 
 @query("q_entropy_h0", "with h as (select lang, glyph, count(*) as f from (select lang, unnest(string_split(text, '')) as glyph from documents union all select lang, '' from documents) group by all), t as (select lang, sum(f)::double as n, count(*) as sigma from h group by lang) select h.lang, n::bigint as n, sigma, round(-sum(f / n * log2(f / n)), 6) as h0 from h join t on h.lang is not distinct from t.lang group by h.lang, n, sigma")
@@ -107,52 +107,52 @@ def q_entropy_hk(spark, sf):
     return out
 
 
-_BWT = f"with {CLIP} select pos, doc_id, off, glyph from s"
+_BWT = f"with {NAMES} select pos, doc_id, off, glyph from s"
 
 
 @query("q_bwt_suffix_sort", _BWT)
 def q_bwt_suffix_sort(spark, sf):
-    return T.by_suffix_sort(clip(spark, sf))
+    return T.by_suffix_sort(names(spark, sf))
 
 
 @query("q_bwt_doubling", _BWT)
 def q_bwt_doubling(spark, sf):
-    return T.by_doubling(clip(spark, sf))
+    return T.by_doubling(names(spark, sf))
 
 
-@query("q_bwt_local", f"with {CLIP} select pos, glyph from s")
+@query("q_bwt_local", f"with {NAMES} select pos, glyph from s")
 def q_bwt_local(spark, sf):
     from symrank.functions.udfs import bwt_rows
 
-    return bwt_rows(clip(spark, sf).withColumn("shard", F.lit(0).cast("long"))).select("pos", "glyph")
+    return bwt_rows(names(spark, sf).withColumn("shard", F.lit(0).cast("long"))).select("pos", "glyph")
 
 
-@query("q_bwt_runs", f"with {CLIP}, a as (select glyph <> lag(glyph, 1, glyph || 'x') over (order by pos) as new from s), g as (select x - coalesce(lag(x) over (order by x), -2) > 1 as new from ones) select (select count(*) from a where new) as runs_s, (select count(*) from g where new) as runs_b")
+@query("q_bwt_runs", f"with {NAMES}, a as (select glyph <> lag(glyph, 1, glyph || 'x') over (order by pos) as new from s), g as (select x - coalesce(lag(x) over (order by x), -2) > 1 as new from ones) select (select count(*) from a where new) as runs_s, (select count(*) from g where new) as runs_b")
 def q_bwt_runs(spark, sf):
-    s = durable(T.coded(T.by_suffix_sort(clip(spark, sf))), "clip")
+    s = durable(T.coded(T.by_suffix_sort(names(spark, sf))), "names")
     ones = T.joined(s, s.count())
     return T.runs(s, [], "pos", "sym").select(F.col("runs").alias("runs_s")).crossJoin(T.runs_of_ones(ones).select(F.col("runs").alias("runs_b")))
 
 
-@query("q_joined_positions", f"with {CLIP} select bv, x, row_number() over (order by x) - 1 as ord from ones")
+@query("q_joined_positions", f"with {NAMES} select bv, x, row_number() over (order by x) - 1 as ord from ones")
 def q_joined_positions(spark, sf):
     from symrank.operators.prefix import ordinal
 
-    return ordinal(clip_ones(spark, sf)[0], ["bv"], "x", "ord")
+    return ordinal(name_ones(spark, sf)[0], ["bv"], "x", "ord")
 
 
-@query("q_per_symbol_positions", f"with {CLIP} select sym as bv, pos as x, row_number() over (partition by sym order by pos) - 1 as ord from code")
+@query("q_per_symbol_positions", f"with {NAMES} select sym as bv, pos as x, row_number() over (partition by sym order by pos) - 1 as ord from code")
 def q_per_symbol_positions(spark, sf):
     from symrank.operators.prefix import ordinal
 
-    return ordinal(T.per_symbol(T.coded(T.by_suffix_sort(clip(spark, sf)))), ["bv"], "x", "ord")
+    return ordinal(T.per_symbol(T.coded(T.by_suffix_sort(names(spark, sf)))), ["bv"], "x", "ord")
 
 
 # ---------------------------------------------------------------- rank, select, neighbours
 
 def ranked(make):
     def run(spark, sf):
-        ones, m, n, sigma = clip_ones(spark, sf)
+        ones, m, n, sigma = name_ones(spark, sf)
         return make(ones, m, n, sigma, requests(spark, m))
 
     return run
@@ -177,7 +177,7 @@ _STEPS = {
 
 
 def _probe_sql(probe: str, bounds: str) -> str:
-    return f"""with {CLIP}, {REQ}, {_ELL}, b as (select x >> ell as q, count(*) as size from ones, ell group by 1),
+    return f"""with {NAMES}, {REQ}, {_ELL}, b as (select x >> ell as q, count(*) as size from ones, ell group by 1),
     c as (select req, i, coalesce(size, 0) as size, (select count(*) from ones where x < i) as rank, (select count(*) from ones where x < i and x >> ell = i >> ell) as less from req, ell left join b on q = i >> ell)
     select req, 0::bigint as bv, i, rank, ({_STEPS[probe]})::bigint as compared, {2 if bounds == 'two_select' else 1}::bigint as selects, {'0' if bounds == 'two_select' else 'size + 1'}::bigint as scanned from c"""
 
@@ -187,26 +187,26 @@ for _probe in _STEPS:
         query(f"q_ef_rank_{_probe}_{_bounds}", _probe_sql(_probe, _bounds))(ranked(lambda ones, m, n, sigma, req, p=_probe, b=_bounds: B.EliasFano(ones, m, n=n).rank(req, p, b)))
 
 
-@query("q_select", f"with {CLIP}, o as (select x, row_number() over (order by x) - 1 as k from ones), r as (select k as req, (k * 7919) % (n + 1) as k2 from um, unnest(range(0, 500)) t(k)) select req, 0::bigint as bv, k2 as k, x from r left join o on o.k = k2")
+@query("q_select", f"with {NAMES}, o as (select x, row_number() over (order by x) - 1 as k from ones), r as (select k as req, (k * 7919) % (n + 1) as k2 from um, unnest(range(0, 500)) t(k)) select req, 0::bigint as bv, k2 as k, x from r left join o on o.k = k2")
 def q_select(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     r = spark.range(500).select(F.col("id").alias("req"), F.lit(0).cast("long").alias("bv"), (F.col("id") * 7919 % (n + 1)).alias("k"))
     return B.Plain(ones, m).select(r)
 
 
-@query("q_rank_zero", f"with {CLIP}, {REQ}, c as (select distinct i, i - (select count(*) from ones where x < i) as rank0 from req) select req, i, rank0 from req join c using (i)")
+@query("q_rank_zero", f"with {NAMES}, {REQ}, c as (select distinct i, i - (select count(*) from ones where x < i) as rank0 from req) select req, i, rank0 from req join c using (i)")
 def q_rank_zero(spark, sf):
-    ones, m, _, _ = clip_ones(spark, sf)
+    ones, m, _, _ = name_ones(spark, sf)
     return B.Plain(ones, m).rank(requests(spark, m)).select("req", "i", (F.col("i") - F.col("rank")).alias("rank0"))
 
 
-@query("q_access", f"with {CLIP} select pos, sym from code where pos % 7 = 0")
+@query("q_access", f"with {NAMES} select pos, sym from code")
 def q_access(spark, sf):
     """S[pos] read back from the joined vector: the symbol whose bit is set at sym * n + pos."""
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     w = B.words(ones, ["bv"], "x", m, B.owners_of(ones)).where("bits <> 0")
     x = w.select(F.explode(F.expr("filter(transform(sequence(0, 63), i -> if(getbit(bits, i) = 1, word * 64 + i, null)), p -> p is not null)")).alias("x"))
-    return x.select((F.col("x") % n).alias("pos"), F.expr(f"x div {n}").alias("sym")).where("pos % 7 = 0")
+    return x.select((F.col("x") % n).alias("pos"), F.expr(f"x div {n}").alias("sym"))
 
 
 _NEAR = "with ones as ({ones}), r as ({req}) select req, bv, i, (select max(x) from ones o where o.bv = r.bv and x <= i) as predecessor, (select min(x) from ones o where o.bv = r.bv and x >= i) as successor from r"
@@ -257,61 +257,61 @@ def q_inverted_lists(spark, sf):
 
 # ---------------------------------------------------------------- parts of the structures
 
-@query("q_ef_split", f"with {CLIP}, {_ELL} select x, x >> ell as bucket, (x & ((1::bigint << ell) - 1))::int as rem from ones, ell")
+@query("q_ef_split", f"with {NAMES}, {_ELL} select x, x >> ell as bucket, (x & ((1::bigint << ell) - 1))::int as rem from ones, ell")
 def q_ef_split(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     return B.EliasFano(ones, m, n=n).split().select("x", "bucket", "rem")
 
 
-@query("q_ef_upper_trimmed", f"with {CLIP}, {_ELL}, b as (select q as bucket, (select count(*) from ones where x >> ell <= q) + q as pos from ell, um, unnest(range(0, ((m - 1) >> ell) + 1)) t(q)) select (pos >> 5) as word, sum(1::bigint << (pos % 32)::int)::bigint as bits from b group by 1")
+@query("q_ef_upper_trimmed", f"with {NAMES}, {_ELL}, b as (select q as bucket, (select count(*) from ones where x >> ell <= q) + q as pos from ell, um, unnest(range(0, ((m - 1) >> ell) + 1)) t(q)) select (pos >> 5) as word, sum(1::bigint << (pos % 32)::int)::bigint as bits from b group by 1")
 def q_ef_upper_trimmed(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     return B.EliasFano(ones, m, n=n).upper_words().select("word", "bits")
 
 
-@query("q_ef_directory", f"with {CLIP}, {_ELL}, b as (select x >> ell as bucket, count(*) as size from ones, ell group by 1) select bucket, size, coalesce(sum(size) over (order by bucket rows between unbounded preceding and 1 preceding), 0)::bigint as start from b")
+@query("q_ef_directory", f"with {NAMES}, {_ELL}, b as (select x >> ell as bucket, count(*) as size from ones, ell group by 1) select bucket, size, coalesce(sum(size) over (order by bucket rows between unbounded preceding and 1 preceding), 0)::bigint as start from b")
 def q_ef_directory(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     return B.EliasFano(ones, m, n=n).directory().select("bucket", "size", "start")
 
 
-_SWEEP = f"with {CLIP}, w as (select unnest(range(0, 40)) as ell), k as (select ell::int as ell, m, count(distinct x >> ell::int) as filled from ones, um, w where ell <= ceil(log2(m)) group by all) select ell, filled, (ceil(m / pow(2, ell)) + case when ell = 0 then 0 else filled * pow(2, ell) end)::bigint as bits from k"
+_SWEEP = f"with {NAMES}, w as (select unnest(range(0, 40)) as ell), k as (select ell::int as ell, m, count(distinct x >> ell::int) as filled from ones, um, w where ell <= ceil(log2(m)) group by all) select ell, filled, (ceil(m / pow(2, ell)) + case when ell = 0 then 0 else filled * pow(2, ell) end)::bigint as bits from k"
 
 
 @query("q_zs_sweep", _SWEEP)
 def q_zs_sweep(spark, sf):
-    ones, m, _, _ = clip_ones(spark, sf)
+    ones, m, _, _ = name_ones(spark, sf)
     return B.width_sweep(ones, m).drop("bv")
 
 
 @query("q_zs_sweep_one_pass", _SWEEP)
 def q_zs_sweep_one_pass(spark, sf):
-    ones, m, _, _ = clip_ones(spark, sf)
+    ones, m, _, _ = name_ones(spark, sf)
     return B.sweep_in_one_pass(ones, m).select(F.col("ell").cast("int").alias("ell"), "filled", "bits")
 
 
 @query("q_zs_best_width", f"select ell, bits, filled from ({_SWEEP}) order by bits, ell limit 1")
 def q_zs_best_width(spark, sf):
-    ones, m, _, _ = clip_ones(spark, sf)
+    ones, m, _, _ = name_ones(spark, sf)
     return B.best_width(B.sweep_in_one_pass(ones, m)).select(F.col("ell").cast("int").alias("ell"), "bits", "filled")
 
 
-@query("q_zs_upper", f"with {CLIP}, b as (select distinct x >> 5 as b from ones), w as (select unnest(range(0, (m + 31) // 32 // 64 + 1)) as word from um) select word, (select count(*) from b where b < word * 64) as before, (select count(*) from b where b // 64 = word) as filled from w")
+@query("q_zs_upper", f"with {NAMES}, b as (select distinct x >> 5 as b from ones), w as (select unnest(range(0, (m + 31) // 32 // 64 + 1)) as word from um) select word, (select count(*) from b where b < word * 64) as before, (select count(*) from b where b // 64 = word) as filled from w")
 def q_zs_upper(spark, sf):
-    ones, m, _, _ = clip_ones(spark, sf)
+    ones, m, _, _ = name_ones(spark, sf)
     return B.ZeroSkip(ones, m, 5).upper.select("word", "before", F.bit_count("bits").cast("long").alias("filled"))
 
 
-@query("q_zs_lower", f"with {CLIP}, b as (select x >> 5 as b, sum(1::bigint << (x % 32)::int)::bigint as bits, count(*) as k from ones group by 1), o as (select row_number() over (order by b) - 1 as j, bits, coalesce(sum(k) over (order by b rows between unbounded preceding and 1 preceding), 0)::bigint as before from b) select * from o union all select count(*), null, (select count(*) from ones) from o")
+@query("q_zs_lower", f"with {NAMES}, b as (select x >> 5 as b, sum(1::bigint << (x % 32)::int)::bigint as bits, count(*) as k from ones group by 1), o as (select row_number() over (order by b) - 1 as j, bits, coalesce(sum(k) over (order by b rows between unbounded preceding and 1 preceding), 0)::bigint as before from b) select * from o union all select count(*), null, (select count(*) from ones) from o")
 def q_zs_lower(spark, sf):
-    ones, m, _, _ = clip_ones(spark, sf)
+    ones, m, _, _ = name_ones(spark, sf)
     return B.ZeroSkip(ones, m, 5).lower().select("j", F.try_element_at("parts", F.lit(0).cast("long")).alias("bits"), "before")
 
 
-@query("q_zs_invariants", f"with w as ({_SWEEP}), v as (select *, lead(filled) over (order by ell) as more from w) select ell, filled, coalesce(2 * more >= filled, true) as halves, coalesce(ell = 0 or (more << (ell + 1)) >= (filled << ell), true) as grows, filled <= least(n, 2 * r + n / pow(2, ell)) as bounded from v, (with {CLIP} select (select count(*) from ones) as n, (select count(*) from (select x - coalesce(lag(x) over (order by x), -2) as d from ones) where d > 1) as r)")
+@query("q_zs_invariants", f"with w as ({_SWEEP}), v as (select *, lead(filled) over (order by ell) as more from w) select ell, filled, coalesce(2 * more >= filled, true) as halves, coalesce(ell = 0 or (more << (ell + 1)) >= (filled << ell), true) as grows, filled <= least(n, 2 * r + n / pow(2, ell)) as bounded from v, (with {NAMES} select (select count(*) from ones) as n, (select count(*) from (select x - coalesce(lag(x) over (order by x), -2) as d from ones) where d > 1) as r)")
 def q_zs_invariants(spark, sf):
     """Facts on filled buckets: a width more at most halves them, their bitmaps grow, and runs of ones bound them."""
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     r = T.runs_of_ones(ones).first().runs
     over = Window.orderBy("ell")
     w = B.sweep_in_one_pass(ones, m).select(F.col("ell").cast("int").alias("ell"), "filled").withColumn("more", F.lead("filled").over(over))
@@ -319,47 +319,47 @@ def q_zs_invariants(spark, sf):
     return w.select("ell", "filled", F.coalesce(2 * F.col("more") >= F.col("filled"), F.lit(True)).alias("halves"), F.coalesce((F.col("ell") == 0) | (F.col("more") * two * 2 >= F.col("filled") * two), F.lit(True)).alias("grows"), (F.col("filled") <= F.least(F.lit(float(n)), 2 * r + n / two)).alias("bounded"))
 
 
-@query("q_zs_width_rules", f"with {CLIP}, r as (select count(*) as r from (select x - coalesce(lag(x) over (order by x), -2) as d from ones) where d > 1) select 'worst_case' as rule, round(log2(sigma) / 2)::int as ell from dim union all select 'clustered', ceil(log2(sigma))::int from dim union all select 'runs', round(log2(m / (2.0 * r)) / 2)::int from um, r union all select 'best', ell from (select ell from ({_SWEEP}) order by bits, ell limit 1)")
+@query("q_zs_width_rules", f"with {NAMES}, r as (select count(*) as r from (select x - coalesce(lag(x) over (order by x), -2) as d from ones) where d > 1) select 'worst_case' as rule, round(log2(sigma) / 2)::int as ell from dim union all select 'clustered', ceil(log2(sigma))::int from dim union all select 'runs', round(log2(m / (2.0 * r)) / 2)::int from um, r union all select 'best', ell from (select ell from ({_SWEEP}) order by bits, ell limit 1)")
 def q_zs_width_rules(spark, sf):
-    ones, m, n, sigma = clip_ones(spark, sf)
+    ones, m, n, sigma = name_ones(spark, sf)
     r = T.runs_of_ones(ones).first().runs
     best = B.best_width(B.sweep_in_one_pass(ones, m)).first().ell
     rows = [("worst_case", sizing.zs_width_worst(sigma)), ("clustered", sizing.zs_width_clustered(sigma)), ("runs", sizing.zs_width_runs(m, r)), ("best", int(best))]
     return spark.createDataFrame(rows, "rule string, ell int")
 
 
-@query("q_pu_sizes", f"with {CLIP}, {_ELL}, b as (select x >> ell as b, count(*) - 1 as z from ones, ell group by 1), o as (select row_number() over (order by b) - 1 as j, z from b), k as (select ceil(ceil(log2(n)) / ell)::bigint as k, n from um, ell), k2 as (select ceil(log2(n) / ell)::bigint as k from um, ell), g as (select j // k as seg, list(z order by j) as zs, sum(z + 1)::bigint as s from o, k2 group by 1) select seg, array_to_string(zs, ',') as sizes, coalesce(sum(s) over (order by seg rows between unbounded preceding and 1 preceding), 0)::bigint as sum_before from g union all select max(seg) + 1, '', sum(s)::bigint from g")
+@query("q_pu_sizes", f"with {NAMES}, {_ELL}, b as (select x >> ell as b, count(*) - 1 as z from ones, ell group by 1), o as (select row_number() over (order by b) - 1 as j, z from b), k as (select ceil(ceil(log2(n)) / ell)::bigint as k, n from um, ell), k2 as (select ceil(log2(n) / ell)::bigint as k from um, ell), g as (select j // k as seg, list(z order by j) as zs, sum(z + 1)::bigint as s from o, k2 group by 1) select seg, array_to_string(zs, ',') as sizes, coalesce(sum(s) over (order by seg rows between unbounded preceding and 1 preceding), 0)::bigint as sum_before from g union all select max(seg) + 1, '', sum(s)::bigint from g")
 def q_pu_sizes(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     return B.SplitUpper(ones, m, n=n).sizes().select("seg", F.array_join(F.transform("sizes", lambda v: v.cast("string")), ",").alias("sizes"), "sum_before")
 
 
-@query("q_pu_bucket_start", f"with {CLIP}, {REQ}, {_ELL}, c as (select distinct i, i >> ell as b, (select count(*) from ones where x >> ell < i >> ell) as start, exists (select 1 from ones where x >> ell = i >> ell) as hit, (select count(distinct x >> ell) from ones where x >> ell < i >> ell) as j from req, ell) select req, i, b, j, hit, start from req join c using (i)")
+@query("q_pu_bucket_start", f"with {NAMES}, {REQ}, {_ELL}, c as (select distinct i, i >> ell as b, (select count(*) from ones where x >> ell < i >> ell) as start, exists (select 1 from ones where x >> ell = i >> ell) as hit, (select count(distinct x >> ell) from ones where x >> ell < i >> ell) as j from req, ell) select req, i, b, j, hit, start from req join c using (i)")
 def q_pu_bucket_start(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     return B.SplitUpper(ones, m, n=n).bucket_start(requests(spark, m)).select("req", "i", "b", "j", "hit", "start")
 
 
-@query("q_pu_size", f"with {CLIP}, {_ELL}, f as (select count(distinct x >> ell) as filled from ones, ell) select filled, (n * ell + ceil(m / pow(2, ell)) + filled * ell + ceil(filled / ceil(log2(n) / ell)) * ceil(log2(n)))::bigint as bits, round(100.0 * filled / ceil(m / pow(2, ell)), 6) as pct_filled from um, ell, f")
+@query("q_pu_size", f"with {NAMES}, {_ELL}, f as (select count(distinct x >> ell) as filled from ones, ell) select filled, (n * ell + ceil(m / pow(2, ell)) + filled * ell + ceil(filled / ceil(log2(n) / ell)) * ceil(log2(n)))::bigint as bits, round(100.0 * filled / ceil(m / pow(2, ell)), 6) as pct_filled from um, ell, f")
 def q_pu_size(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     v = B.SplitUpper(ones, m, n=n)
     f = v.upper.agg(F.sum(F.bit_count("bits")).alias("filled"))
     return f.select("filled", v.bits().alias("bits"), r6(100.0 * F.col("filled") / sizing.buckets(m, v.ell)).alias("pct_filled"))
 
 
-@query("q_dense_buckets", f"with {CLIP}, w as (select unnest([2, 4, 6, 8]) as ell), b as (select ell, x >> ell as b, count(*) as s from ones, w group by all) select ell, count(*) as filled, count(*) filter (where s * ell >= 1 << ell) as dense, max(s) as largest from b group by ell")
+@query("q_dense_buckets", f"with {NAMES}, w as (select unnest([2, 4, 6, 8]) as ell), b as (select ell, x >> ell as b, count(*) as s from ones, w group by all) select ell, count(*) as filled, count(*) filter (where s * ell >= 1 << ell) as dense, max(s) as largest from b group by ell")
 def q_dense_buckets(spark, sf):
-    ones, out = clip_ones(spark, sf)[0], None
+    ones, out = name_ones(spark, sf)[0], None
     for ell in (2, 4, 6, 8):
         part = B.dense_buckets(ones, ell).select(F.lit(ell).alias("ell"), "filled", "dense", "largest")
         out = part if out is None else out.unionByName(part)
     return out
 
 
-@query("q_bucket_occupancy", f"with {CLIP}, {_ELL}, b as (select x >> ell as b, count(*) as size from ones, ell group by 1) select size, count(*) as buckets from b group by size")
+@query("q_bucket_occupancy", f"with {NAMES}, {_ELL}, b as (select x >> ell as b, count(*) as size from ones, ell group by 1) select size, count(*) as buckets from b group by size")
 def q_bucket_occupancy(spark, sf):
-    ones, m, n, _ = clip_ones(spark, sf)
+    ones, m, n, _ = name_ones(spark, sf)
     return B.occupancy(ones, sizing.width(m, n, "qfloor1")).select("size", "buckets")
 
 
@@ -391,9 +391,9 @@ def q_overheads_standins(spark, sf):
     return spark.createDataFrame(rows, "corpus string, rule string, trim boolean, ell int, overhead double")
 
 
-@query("q_lemma_bounds", f"with {CLIP} select n, sigma, round(n * log2(sigma), 4) as n_lg_sigma, round((select sum(-freq * log2(freq::double / n)) from al), 4) as n_h0 from dim")
+@query("q_lemma_bounds", f"with {NAMES} select n, sigma, round(n * log2(sigma), 4) as n_lg_sigma, round((select sum(-freq * log2(freq::double / n)) from al), 4) as n_h0 from dim")
 def q_lemma_bounds(spark, sf):
-    h = T.histogram(T.by_suffix_sort(clip(spark, sf)))
+    h = T.histogram(T.by_suffix_sort(names(spark, sf)))
     return T.h0(h).select("n", "sigma", F.round(F.col("n") * F.log2("sigma"), 4).alias("n_lg_sigma"), F.round(F.col("n") * F.col("h0"), 4).alias("n_h0"))
 
 
@@ -431,14 +431,14 @@ def q_count_lengths(spark, sf):
     return Index.build(corpus(spark, sf, "all"), IndexSpec("pu", "per_symbol")).count(_SHORT)
 
 
-@query("q_count_relational", f"with {CLIP}, p as (select unnest(['th', 'e', 'an', 'in th', 'Of', 'qqq', ' the', 'ion']) as pattern) select pattern, (select count(*) from suf where suffix like pattern || '%')::bigint as n from p")
+@query("q_count_relational", f"with {NAMES}, p as (select unnest(['ring', 'widget', 'old', 'b', 're', 'qqq', 'small ', 't']) as pattern) select pattern, (select count(*) from suf where suffix like pattern || '%')::bigint as n from p")
 def q_count_relational(spark, sf):
     from symrank.operators.search import count_relational
 
-    return count_relational(clip(spark, sf), ["th", "e", "an", "in th", "Of", "qqq", " the", "ion"])
+    return count_relational(names(spark, sf), ["ring", "widget", "old", "b", "re", "qqq", "small ", "t"])
 
 
-@query("q_wavelet_relational_rank", f"with {CLIP}, r as (select k as req, (k % sigma) as sym, (k * 131) % (n + 1) as i from dim, unnest(range(0, 400)) t(k)) select req, sym, i, (select count(*) from code c where c.sym = r.sym and c.pos < r.i) as rank from r")
+@query("q_wavelet_relational_rank", f"with {NAMES}, r as (select k as req, (k % sigma) as sym, (k * 131) % (n + 1) as i from dim, unnest(range(0, 400)) t(k)) select req, sym, i, (select count(*) from code c where c.sym = r.sym and c.pos < r.i) as rank from r")
 def q_wavelet_relational_rank(spark, sf):
     from symrank.operators.wavelet import WaveletTable
 
@@ -453,17 +453,17 @@ def q_huffman_relational_rank(spark, sf):
 
 
 def _wavelet(spark, sf, kind, shape):
-    s = durable(T.coded(T.by_suffix_sort(clip(spark, sf))), "clip").select("pos", "sym")
+    s = durable(T.coded(T.by_suffix_sort(names(spark, sf))), "names").select("pos", "sym")
     n, sigma = s.agg(F.count("*"), F.max("sym") + 1).first()
     r = spark.range(400).select(F.col("id").alias("req"), (F.col("id") % sigma).alias("sym"), (F.col("id") * 131 % (n + 1)).alias("i"))
     return kind(s, shape).rank(r)
 
 
-@query("q_rrr_classes", f"with {CLIP}, b as (select x // 15 as b, count(*) as class from ones group by 1) select class, count(*) as blocks from b group by class")
+@query("q_rrr_classes", f"with {NAMES}, b as (select x // 15 as b, count(*) as class from ones group by 1) select class, count(*) as blocks from b group by class")
 def q_rrr_classes(spark, sf):
     from symrank.operators.wavelet import rrr_blocks
 
-    return rrr_blocks(clip_ones(spark, sf)[0]).groupBy("class").agg(F.count("*").alias("blocks"))
+    return rrr_blocks(name_ones(spark, sf)[0]).groupBy("class").agg(F.count("*").alias("blocks"))
 
 
 @query("q_huffman_lengths")

@@ -74,8 +74,8 @@ def corpus(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         t = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
         digit = F.expr("transform(embedding, v -> lower(hex(cast(greatest(0, least(15, floor((v + 0.4) * 20))) as bigint))))")
         return t.select(F.col("vec_id").alias("doc_id"), F.array_join(digit, "").alias("text"))
-    if name == "clip":
-        return docs().where("doc_id < 60").select("doc_id", F.substring("text", 1, 60).alias("text"))
+    if name == "names":
+        return table(spark, sf_dir, "part", "p_partkey", "p_name").select(F.col("p_partkey").alias("doc_id"), F.col("p_name").alias("text"))
     raise ValueError(f"unknown corpus {name!r}")
 
 
