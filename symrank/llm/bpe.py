@@ -15,17 +15,20 @@ import re
 import unicodedata
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: White space of the normalizer's pattern. str.split() splits on ODD_SPACE too.
+#: White space of the normalizer's pattern; Arrow also splits on U+001C to U+001F.
 SPACE = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
-ODD_SPACE = re.compile("[\x1c-\x1f]")
 SPACES = re.compile(f"[{SPACE}]+")
 #: Words held in a worker's table at once; beyond it the table starts anew.
 TABLE = 500_000
+#: Bytes of text that are encoded together.
+BATCH = 16_000_000
 
 
 def byte_letters() -> list[str]:
@@ -220,32 +223,58 @@ class Codec:
     def spell(self, word: str) -> str:
         return word if word.isalpha() and word.isascii() else "".join([self.letters[b] for b in word.encode("utf-8", "replace")])
 
-    def pieces(self, text: str) -> list[str]:
-        if ODD_SPACE.search(text):
-            return [p for p in SPACES.split(text) if p]
-        return text.split()
-
     def sections(self, text: str) -> list[tuple[str, bool]]:
         """(text, is it a special token?) in order."""
         if not self.special or not any(s in text for s in self.special):
             return [(text, False)]
         return [(x, i % 2 == 1) for i, x in enumerate(self.cut_special.split(text)) if x]
 
-    def encode(self, texts: list[str]) -> list[tuple[int, str, str]]:
+    def encode(self, texts: list[str | None]) -> list[tuple[int, str, str]]:
         """For each text: its number of tokens, its ids joined by one space, its decoded text."""
-        split = [[(None if special else self.pieces(x), x) for x, special in self.sections(t or "")] for t in texts]
+        n, ids, tokens = self.encode_array(pa.array([t or "" for t in texts], pa.string()))
+        return list(zip(n.to_pylist(), ids.to_pylist(), tokens.to_pylist()))
+
+    def encode_array(self, texts: pa.Array) -> tuple[pa.Array, pa.Array, pa.Array]:
+        """The same for an Arrow array without nulls. Only distinct pieces are looked at here; splitting, looking up and
+        joining are Arrow's."""
+        odd = pc.match_substring_regex(texts, "[\x1c-\x1f]|" + "|".join(map(re.escape, self.special))) if self.special else pc.match_substring_regex(texts, "[\x1c-\x1f]")
+        rest = {int(k): self.encode_odd(texts[int(k)].as_py()) for k in np.flatnonzero(odd.to_numpy(zero_copy_only=False))}
+        split = pc.utf8_split_whitespace(pc.utf8_trim_whitespace(pc.if_else(odd, "", texts)))
+        coded = split.flatten().dictionary_encode()
+        pieces = coded.dictionary.to_pylist()
         if len(self.known) > TABLE:
             self.known.clear()
             self.spelt.clear()
-        new = set().union(*(p for s in split for p, _ in s if p)) - self.known.keys()
-        if new:
+        if new := set(pieces) - self.known.keys() - {""}:
             self.learn(new)
-        out = []
-        for s in split:
-            ids = " ".join([str(self.special[x]) if p is None else " ".join(map(self.known.__getitem__, p)) for p, x in s if p is None or p])
-            tokens = " ".join([x if p is None else " ".join(map(self.spelt.__getitem__, p)) for p, x in s if p is None or p])
-            out.append((ids.count(" ") + 1 if ids else 0, ids, tokens))
-        return out
+        joined: list[pa.Array] = []
+        for table in (self.known, self.spelt):
+            values = pa.array([table[p] if p else "" for p in pieces], pa.string())
+            lists = pa.ListArray.from_arrays(split.offsets, values.take(coded.indices))
+            out = pc.binary_join(lists, " ")
+            if rest:
+                fixed = out.to_pylist()
+                for k, r in rest.items():
+                    fixed[k] = r[len(joined)]
+                out = pa.array(fixed, pa.string())
+            joined.append(out)
+        n = pc.if_else(pc.equal(joined[0], ""), 0, pc.add(pc.count_substring(joined[0], " "), 1))
+        return n.cast(pa.int64()), joined[0], joined[1]
+
+    def encode_odd(self, text: str) -> tuple[str, str]:
+        """(ids, tokens) of a text with special tokens or with characters that only some take for white space."""
+        ids, tokens = [], []
+        for x, special in self.sections(text):
+            if special:
+                ids.append(str(self.special[x]))
+                tokens.append(x)
+                continue
+            pieces = [p for p in SPACES.split(x) if p]
+            if new := set(pieces) - self.known.keys():
+                self.learn(new)
+            ids += map(self.known.__getitem__, pieces)
+            tokens += map(self.spelt.__getitem__, pieces)
+        return " ".join(ids), " ".join(tokens)
 
     def decode(self, ids: list[int]) -> str:
         """Tokens joined by a space, as a file without a decoder asks for; unknown ids are skipped."""
@@ -271,26 +300,24 @@ def encode_documents(spark: SparkSession, docs: DataFrame, spec: str, *, id_col:
         raise ValueError(f"unknown output {output!r}")
     held = spark.sparkContext.broadcast(spec)
     key = hash(spec)
-    digest = lambda s: hashlib.sha256(s.encode("utf-8", "replace")).hexdigest()
+    digest = lambda texts: pa.array([hashlib.sha256(t.as_buffer()).hexdigest() for t in texts], pa.string())
 
     def run(batches):
         codec = _codecs.get(key) or _codecs.setdefault(key, Codec(held.value))
         gc.disable()  # the tables hold no cycles, and walking through them takes a fifth of the time
         for b in batches:
-            texts = b.column(1).to_pylist()
+            texts = pc.fill_null(b.column(1), "")
+            ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False).astype(np.int64))
             at = 0
             while at < len(texts):
-                end, size = at, 0
-                while end < len(texts) and (end == at or size < 4_000_000):
-                    size += len(texts[end] or "")
-                    end += 1
-                rows = codec.encode(texts[at:end])
-                ids = b.column(0).slice(at, end - at)
-                n = pa.array([r[0] for r in rows], pa.int64())
+                end = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + BATCH, "right")))
+                n, ids, tokens = codec.encode_array(texts.slice(at, end - at))
+                names = b.column(0).slice(at, end - at)
                 if output == "digests":
-                    yield pa.record_batch([ids, n, pa.array([digest(r[1]) for r in rows]), pa.array([digest(r[2]) for r in rows])], ["id", "n_tokens", "ids_sha256", "decoded_sha256"])
+                    yield pa.record_batch([names, n, digest(ids), digest(tokens)], ["id", "n_tokens", "ids_sha256", "decoded_sha256"])
                 else:
-                    yield pa.record_batch([ids, n, pa.array([[int(x) for x in r[1].split()] for r in rows], pa.list_(pa.int64())), pa.array([r[2] for r in rows], pa.string())], ["id", "n_tokens", "ids", "decoded"])
+                    lists = pa.array([[int(x) for x in i.split()] for i in ids.to_pylist()], pa.list_(pa.int64()))
+                    yield pa.record_batch([names, n, lists, tokens], ["id", "n_tokens", "ids", "decoded"])
                 at = end
 
     kept = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
