@@ -87,17 +87,19 @@ def marks(attributes: str) -> tuple[str, str, bool]:
 
 
 def walk(page: str):
-    """Blocks of text as (token path of the block's element, clutter above it?, main element above it?, text), and the tokens met.
+    """Blocks of text as (token path of the block's element, paths of the elements above it that mark clutter, path of the outermost
+    main element above it, text), and the tokens met.
 
     A block ends at every start or end of a structural element. Tokens come as a list, in order of their start tags.
     """
-    stack: list[tuple[str, str, bool, bool]] = []  # tag, path, clutter, main
-    blocks: list[tuple[str, bool, bool, str]] = []
+    stack: list[tuple[str, str, tuple[int, ...], str]] = []  # tag, path, marks above, main element
+    blocks: list[tuple[str, tuple[int, ...], str, str]] = []
     tokens: list[str] = []
     text: list[str] = []
+    owners: list[str] = []  # paths of the marks
 
-    def here() -> tuple[str, bool, bool]:
-        return (stack[-1][1], stack[-1][2], stack[-1][3]) if stack else ("", False, False)
+    def here() -> tuple[str, tuple[int, ...], str]:
+        return (stack[-1][1], stack[-1][2], stack[-1][3]) if stack else ("", (), "")
 
     def flush() -> None:
         if text:
@@ -125,10 +127,11 @@ def walk(page: str):
                     text.append(" " * (tag == "br"))
                 elif attributes:
                     classes, name, hidden = marks(attributes)
+                    path, above, main = here()
                     if hidden or CLUTTER.search(classes) or CLUTTER.search(name):
                         flush()
-                        path, _, main = here()
-                        stack.append((tag, path, True, main))
+                        owners.append(f"{path}/{tag}")
+                        stack.append((tag, path, (*above, len(owners) - 1), main))
                 continue
             flush()
             if tag in ENDS_P:
@@ -136,13 +139,17 @@ def walk(page: str):
             if tag in SAME:
                 pop(SAME[tag], SCOPES[tag])
             classes, name, hidden = marks(attributes)
-            path, clutter, main = here()
+            path, above, main = here()
             path = f"{path}/{tag}" + (f".{classes.replace(' ', '.')}" if classes else "")
-            main = main or tag in MAIN or name == "main"
-            clutter = clutter or tag in OUTSIDE or tag == "header" and not main or hidden or bool(classes and CLUTTER.search(classes)) or bool(name and CLUTTER.search(name))
+            central = tag == "main" or name == "main"
+            if not main and (tag in MAIN or central):
+                main = path
+            if tag in OUTSIDE or tag == "header" and not main or hidden or CLUTTER.search(classes) or CLUTTER.search(name):
+                owners.append(path)
+                above = (*above, len(owners) - 1)
             tokens.append(path)
             if tag not in VOID:
-                stack.append((tag, path, clutter, main))
+                stack.append((tag, path, above, main))
         else:
             if tag in INLINE:
                 if any(s[0] == tag for s in stack):
@@ -153,7 +160,7 @@ def walk(page: str):
             if tag == "p" or tag not in SCOPES or any(s[0] == tag for s in stack):
                 pop((tag,), ("article", "main", "body", "html") if tag in INLINE else ())
     flush()
-    return blocks, tokens
+    return [(path, tuple(owners[k] for k in above), main, line) for path, above, main, line in blocks], tokens
 
 
 def host_of(url) -> "F.Column":
@@ -171,8 +178,8 @@ def _tokens(batches):
                     seen[t] = [1, at, 0, 0]
                 else:
                     s[0] += 1
-            for path, clutter, _, line in blocks:
-                if not clutter and path in seen:
+            for path, above, _, line in blocks:
+                if not above and path in seen:
                     seen[path][2] += len(line)
             for t, s in seen.items():
                 host.append(h)
@@ -200,12 +207,14 @@ def templates(pages: DataFrame) -> DataFrame:
     return found.groupBy("host", "n_pages").agg(F.collect_list("class").alias("classes"))
 
 
-def slot_of(classes: list[dict]) -> str | None:
+def slot_of(classes: list[dict], tokens: list[str] | None = None) -> str | None:
     """The template token whose slots hold the host's articles: of tokens that stand once in each page, nested properly
-    (a token's parent is a token of the template too), the innermost above at least half of all text."""
-    once = {t for c in classes if c["once"] for t in c["tokens"]}
+    (a token's parent is a token of the template too), the innermost above at least half of all text. With the tokens of a
+    page only those count, so that each layout of a host has its own slot."""
+    here = None if tokens is None else set(tokens)
+    once = {t for c in classes if c["once"] for t in c["tokens"] if here is None or t in here}
     nested = {t for t in once if t.rpartition("/")[0] in once or t.count("/") == 1}
-    chars = {t: n for c in classes for t, n in zip(c["tokens"], c["chars"])}
+    chars = {t: n for c in classes for t, n in zip(c["tokens"], c["chars"]) if here is None or t in here}
     total = sum(chars.values())
     best = None
     holders = [t for t in nested if t.rpartition("/")[2].partition(".")[0] not in LEAVES]
@@ -216,14 +225,39 @@ def slot_of(classes: list[dict]) -> str | None:
     return best
 
 
+def inside(path: str, of: str) -> bool:
+    return path == of or path.startswith(of + "/")
+
+
+def in_slot(blocks, tokens: list[str], slot: str) -> list:
+    """Blocks of the slot without the clutter inside it. The article or main element around the slot, if there is one only,
+    adds its headline and other parts, but no other article; in a slot around a single main element with at least half of
+    its text that element is taken."""
+    steps = slot.split("/")
+    around = [p for i in range(2, len(steps) + 1) if steps[i - 1].partition(".")[0] in MAIN and tokens.count(p := "/".join(steps[:i])) == 1]
+    region = around[-1] if around else slot
+    found = []
+    for b in blocks:
+        within = slot if inside(b[0], slot) else region
+        if not inside(b[0], within) or any(m.startswith(within + "/") for m in b[1]):
+            continue
+        if within == slot or not any(s.partition(".")[0] == "article" for s in b[0][len(region) :].split("/")):
+            found.append(b)
+    mains = [b for b in found if b[2] and b[2] != slot and inside(b[2], slot)]
+    if len({b[2] for b in mains}) == 1 and tokens.count(mains[0][2]) == 1 and 2 * sum(len(b[3]) for b in mains) >= sum(len(b[3]) for b in found):
+        return mains
+    return found
+
+
 def main_text(page: str | None, classes: list[dict] | None = None) -> str:
-    """Article of a page: of the blocks outside clutter those in a main element; without one those in the template's slot;
-    else all. Blocks are joined by an empty line."""
-    blocks = [b for b in walk(page or "")[0] if not b[1]]
-    chosen = [b for b in blocks if b[2]]
-    if not chosen and classes:
-        slot = slot_of(classes)
-        chosen = [b for b in blocks if slot and (b[0] == slot or b[0].startswith(slot + "/"))]
+    """Article of a page: the blocks in its host's slot. Without a template, or text in its slot, of the blocks outside
+    clutter those in a main element, else those in an element of a telling name, else all. Blocks are joined by an empty line."""
+    blocks, tokens = walk(page or "")
+    slot = slot_of(classes, tokens) if classes else None
+    chosen = in_slot(blocks, tokens, slot) if slot else []
+    if not chosen:
+        blocks = [b for b in blocks if not b[1]]
+        chosen = [b for b in blocks if b[2]]
     if not chosen:
         hinted = [b for b in blocks if any(HINTS & set(re.split(r"[-_.]", p.partition(".")[2])) for p in b[0].split("/"))]
         chosen = hinted or blocks

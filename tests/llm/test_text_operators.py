@@ -486,6 +486,23 @@ def test_html_template_without_article(spark):
     assert found[100] == ""
 
 
+def test_html_slot_goes_before_article_tags(spark):
+    cards = '<article class="teaser"><h3>Other</h3><p>Read on</p></article>' * 3
+    story = lambda k: "Body text of page number %d. " % k * 20
+    pages = {
+        "plain": lambda k: f'<html><body><div class="content"><h1>Title {k}</h1><p>{story(k)}</p></div>{cards}</body></html>',
+        "main": lambda k: f'<html><body><main><h1>Title {k}</h1><div class="content"><p>{story(k)}</p></div>{cards}</main></body></html>',
+        "whole": lambda k: f'<html><body><article><h1>Title {k}</h1><div class="content"><p>{story(k)}</p></div></article><p>Imprint</p></body></html>',
+        "named": lambda k: f'<html><body><p>Imprint</p><article class="post-{k}"><h1>Title {k}</h1><p>{story(k)}</p></article></body></html>',
+        "mixed": lambda k: f'<html><body><div class="{"one" if k % 2 else "two"}"><h1>Title {k}</h1><p>{story(k) * (1 + k % 2 * 3)}</p></div>{cards}</body></html>',
+    }
+    rows = [(10 * i + k, f"https://{name}.example/{k}", page(k)) for i, (name, page) in enumerate(pages.items()) for k in range(6)]
+    found = {r.page_id: r.text for r in html_text.extract(spark, spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for i, name in enumerate(pages):
+        for k in range(6):
+            assert found[10 * i + k] == f"Title {k}\n\n{story(k) * (1 + k % 2 * 3 if name == 'mixed' else 1)}".strip(), name
+
+
 def test_equivalence_classes(spark):
     rows = [("h", k, PAGE.replace("One", f"One {k}")) for k in range(4)]
     found = html_text.templates(spark.createDataFrame(rows, "host string, page long, html string")).collect()
