@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import html as entities
 import re
+from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -28,8 +29,12 @@ MAIN = frozenset(("article", "main"))
 HINTS = frozenset("article main content post entry story body text".split())
 #: Elements that hold a block of text rather than blocks.
 LEAVES = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd pre blockquote address figcaption caption summary".split())
-#: Parts of class, id and role names that mark what is no article.
-CLUTTER = re.compile(r"(?:^|[-_\s])(?:nav|navbar|navigation|menu|breadcrumbs?|header|masthead|footer|sidebar|aside|complementary|contentinfo|banner|notice|notices|cookies?|consent|gdpr|alert|popup|modal|ad|ads|adv|advert|adverts|advertisement|advertising|adbox|sponsor|sponsored|promo|promotion|comment|comments|disqus|respond|share|sharing|social|related|recommended|subscribe|newsletter|signup|login|search|form|skip|hidden)(?:$|[-_\s\d])", re.I)
+#: Words of class, id and role names that mark what is no article, those of them that mark nothing in an article, and
+#: words that may stand beside them. A name with any other word (no-sidebar, ad-free, related-topics) marks nothing.
+CLUTTER = frozenset("nav navbar navigation menu breadcrumb breadcrumbs header masthead footer sidebar aside complementary contentinfo banner notice notices cookie cookies consent gdpr alert popup modal ad ads adv advert adverts advertisement advertising adbox sponsor sponsored promo promotion comment comments disqus respond share sharing social related recommended subscribe newsletter signup login search form skip hidden".split())
+HEADERS = frozenset("header masthead banner".split())
+BESIDE = frozenset("site global main top bottom left right primary secondary bar box wrap wrapper container area list link links button buttons icon icons widget widgets inner outer".split())
+PARTS_OF = frozenset("article articles entry entries page post posts section block panel item items".split())
 #: Elements that an opening tag closes, if they are open within the same container.
 ENDS_P = frozenset("address article aside blockquote details div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 SAME = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",), "tbody": ("tr", "td", "th", "thead", "tbody"), "tfoot": ("tr", "td", "th", "tbody")}
@@ -86,17 +91,31 @@ def marks(attributes: str) -> tuple[str, str, bool]:
     return kind, name.strip(), hidden
 
 
+@lru_cache(100_000)
+def marked(names: str, inside: bool) -> bool:
+    """Whether one of the names, as a whole, says clutter; `inside` an article a header is none."""
+    for name in names.split():
+        parts = {w for w in (p.rstrip("0123456789") for p in re.split("[-_]", name)) if w}
+        says = parts & CLUTTER
+        if says <= HEADERS and (inside or parts & PARTS_OF):
+            continue
+        if says and parts <= CLUTTER | BESIDE | PARTS_OF:
+            return True
+    return False
+
+
 def walk(page: str):
     """Blocks of text as (token path of the block's element, paths of the elements above it that mark clutter, path of the outermost
     main element above it, text), and the tokens met.
 
     A block ends at every start or end of a structural element. Tokens come as a list, in order of their start tags.
+    The document and its body mark no clutter, nor does a form or a named element that wraps the page (see wrappers).
     """
     stack: list[tuple[str, str, tuple[int, ...], str]] = []  # tag, path, marks above, main element
     blocks: list[tuple[str, tuple[int, ...], str, str]] = []
     tokens: list[str] = []
     text: list[str] = []
-    owners: list[str] = []  # paths of the marks
+    owners: list[list] = []  # of marks: path, tag if it may be a wrapper, holds a headline or main element?
 
     def here() -> tuple[str, tuple[int, ...], str]:
         return (stack[-1][1], stack[-1][2], stack[-1][3]) if stack else ("", (), "")
@@ -128,9 +147,9 @@ def walk(page: str):
                 elif attributes:
                     classes, name, hidden = marks(attributes)
                     path, above, main = here()
-                    if hidden or CLUTTER.search(classes) or CLUTTER.search(name):
+                    if hidden or marked(classes, bool(main)) or marked(name, bool(main)):
                         flush()
-                        owners.append(f"{path}/{tag}")
+                        owners.append([f"{path}/{tag}", "", False])
                         stack.append((tag, path, (*above, len(owners) - 1), main))
                 continue
             flush()
@@ -142,10 +161,15 @@ def walk(page: str):
             path, above, main = here()
             path = f"{path}/{tag}" + (f".{classes.replace(' ', '.')}" if classes else "")
             central = tag == "main" or name == "main"
+            if tag in MAIN or central or tag == "h1":
+                for k in above:
+                    owners[k][2] = True
             if not main and (tag in MAIN or central):
                 main = path
-            if tag in OUTSIDE or tag == "header" and not main or hidden or CLUTTER.search(classes) or CLUTTER.search(name):
-                owners.append(path)
+            named = not central and (marked(classes, bool(main)) or marked(name, bool(main)))
+            outside = tag in OUTSIDE or tag == "header" and not main or hidden
+            if (outside or named) and tag not in ("html", "body"):
+                owners.append([path, "" if outside and tag != "form" or hidden else tag, False])
                 above = (*above, len(owners) - 1)
             tokens.append(path)
             if tag not in VOID:
@@ -160,7 +184,23 @@ def walk(page: str):
             if tag == "p" or tag not in SCOPES or any(s[0] == tag for s in stack):
                 pop((tag,), ("article", "main", "body", "html") if tag in INLINE else ())
     flush()
-    return [(path, tuple(owners[k] for k in above), main, line) for path, above, main, line in blocks], tokens
+    void = wrappers(blocks, owners) if owners else ()
+    return [(path, tuple(owners[k][0] for k in above if k not in void), main, line) for path, above, main, line in blocks], tokens
+
+
+def wrappers(blocks, owners) -> set[int]:
+    """Marks of elements that hold the page rather than clutter: forms and named elements with all of its text, and those with
+    over half of it that are forms or hold a headline or a main element."""
+    held = [0] * len(owners)
+    total = 0
+    hard = {k for k, o in enumerate(owners) if not o[1]}
+    for _, above, _, line in blocks:
+        if hard and not hard.isdisjoint(above):
+            continue
+        total += len(line)
+        for k in above:
+            held[k] += len(line)
+    return {k for k, (_, tag, holds) in enumerate(owners) if tag and total and (held[k] == total or 2 * held[k] > total and (tag == "form" or holds))}
 
 
 def host_of(url) -> "F.Column":
@@ -260,7 +300,8 @@ def main_text(page: str | None, classes: list[dict] | None = None) -> str:
         chosen = [b for b in blocks if b[2]]
     if not chosen:
         hinted = [b for b in blocks if any(HINTS & set(re.split(r"[-_.]", p.partition(".")[2])) for p in b[0].split("/"))]
-        chosen = hinted or blocks
+        # a headline's wrapper may have such a name too
+        chosen = hinted if 2 * sum(len(b[3]) for b in hinted) >= sum(len(b[3]) for b in blocks) else blocks
     return "\n\n".join(b[3] for b in chosen)
 
 

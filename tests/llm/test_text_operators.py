@@ -503,6 +503,37 @@ def test_html_slot_goes_before_article_tags(spark):
             assert found[10 * i + k] == f"Title {k}\n\n{story(k) * (1 + k % 2 * 3 if name == 'mixed' else 1)}".strip(), name
 
 
+WRAPPED = [
+    '<body class="single has-sidebar"><article>{}</article></body>',
+    '<body class="sidebar"><article>{}</article></body>',
+    '<body><main class="content no-sidebar">{}</main></body>',
+    '<body><main class="search">{}</main></body>',
+    '<body><div class="ad-free"><article>{}</article></div></body>',
+    '<body><article class="related-topics">{}</article></body>',
+    '<body><form action="x"><nav>Home</nav><article>{}</article></form></body>',
+    '<body><p>Logo</p><form><nav>Home</nav><div class="content">{}</div></form></body>',
+    '<body><div class="search"><div class="comments">Bad</div><article>{}</article></div></body>',
+    '<body><div class="hidden">{}</div></body>',
+]
+
+
+@pytest.mark.parametrize("around", WRAPPED)
+def test_html_wrappers_are_no_clutter(spark, around):
+    story = lambda k: f'<div class="article-header"><h1>Title {k}</h1></div><p>{"Body %d. " % k * 30}</p><div class="share-buttons">Bad</div><div class="ad ad-1">Bad</div>'
+    want = lambda k: f"Title {k}\n\n{'Body %d. ' % k * 30}".strip()
+    assert html_text.main_text(f"<html>{around.format(story(1))}</html>") == want(1)
+    rows = [("h", k, f"<html>{around.format(story(k))}</html>") for k in range(4)]
+    classes = html_text.templates(spark.createDataFrame(rows, "host string, page long, html string")).first().classes
+    assert [html_text.main_text(r[2], classes) for r in rows] == [want(k) for k in range(4)]
+
+
+def test_html_names_of_clutter():
+    for name in ("sidebar", "site-header", "cookie-notice", "comments-area", "ad-1", "ads2", "related-posts", "skip-link", "x sidebar"):
+        assert html_text.marked(name, False), name
+    for name in ("has-sidebar", "no-sidebar", "ad-free", "article-header", "related-topics", "content-sidebar-wrap", "post", "", "-"):
+        assert not html_text.marked(name, False), name
+
+
 def test_equivalence_classes(spark):
     rows = [("h", k, PAGE.replace("One", f"One {k}")) for k in range(4)]
     found = html_text.templates(spark.createDataFrame(rows, "host string, page long, html string")).collect()
