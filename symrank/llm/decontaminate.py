@@ -1,8 +1,8 @@
 """Benchmark decontamination with built-in functions only.
 
-Every document is compared with every benchmark item on windows of the item's size. Word shingles that a document
-shares with an item place the windows; a count that any window at the wanted similarity must reach drops the rest
-before anything is moved. Windows and items get SimHash fingerprints; an index over blocks of their bits finds all
+Every document is compared with every benchmark item on all windows of the item's size, in whatever order they hold
+its shingles. A window at the wanted similarity has a least number of places with shingles of the item; runs of so many
+places bound the windows' starts exactly, and what has no such run is dropped before anything is moved. Windows and items get SimHash fingerprints; an index over blocks of their bits finds all
 item fingerprints within the radius (one block more than bits may differ, so one block must be equal), and the exact
 similarity of the weighted shingles, their multiplicities being the weights, decides.
 """
@@ -21,6 +21,8 @@ SHINGLE, SIMILARITY = 5, 0.8
 RADIUS = 20
 #: Broadcast up to this many rows of a few dozen bytes, shuffle beyond.
 BROADCAST_ROWS = 500_000
+#: Broadcast up to this many places of shingles.
+BROADCAST_PLACES = 2_000_000
 
 
 def words(text) -> "F.Column":
@@ -34,8 +36,11 @@ def shingle_hashes(w: str, k: int) -> "F.Column":
 
 
 def simhash(hashes: str) -> "F.Column":
-    """A bit is 1 if set in over half of the hashes."""
-    return F.expr(f"aggregate(sequence(0, 63), 0L, (x, b) -> x | if(2 * size(filter({hashes}, h -> getbit(h, b) = 1)) > size({hashes}), shiftleft(1L, b), 0L))")
+    """A bit is 1 if set in over half of the hashes. Up to 127 hashes are counted for eight bits at once, a byte for each."""
+    plain = f"aggregate(sequence(0, 63), 0L, (x, b) -> x | if(2 * size(filter({hashes}, h -> getbit(h, b) = 1)) > size({hashes}), shiftleft(1L, b), 0L))"
+    eights = f"transform(sequence(0, 7), j -> aggregate({hashes}, 0L, (x, h) -> x + (shiftrightunsigned(h, j) & {0x0101010101010101}L)))"
+    bits = f"aggregate({eights}, struct(0L as f, 0 as j), (x, c) -> struct(x.f | " + " | ".join(f"if(2 * (shiftrightunsigned(c, {8 * b}) & 255) > size({hashes}), shiftleft({1 << 8 * b}L, x.j), 0L)" for b in range(8)) + " as f, x.j + 1 as j), x -> x.f)"
+    return F.expr(f"if(size({hashes}) <= 127, {bits}, {plain})")
 
 
 def blocks(bits: int) -> list[tuple[int, int]]:
@@ -48,6 +53,13 @@ def block_keys(fp: str, n: int) -> "F.Column":
     return F.expr("array(" + ", ".join(f"struct({i} as block, shiftrightunsigned({fp}, {a}) & {(1 << w) - 1}L as part)" for i, (a, w) in enumerate(blocks(n))) + ")")
 
 
+def window_starts(places: str, m: str, d: str, need: str) -> str:
+    """Starts, of the windows of m among d shingles, that have `need` of the sorted places inside; 0 if d is m at most."""
+    lo, hi = f"greatest(0, {places}[i + {need} - 1] - {m} + 1)", f"least({places}[i], {d} - {m})"
+    runs = f"filter(sequence(0, size({places}) - {need}), i -> {lo} <= {hi})"
+    return f"case when {d} <= {m} then array(0) when size({places}) < {need} then cast(array() as array<int>) else array_distinct(flatten(transform({runs}, i -> sequence({lo}, {hi})))) end"
+
+
 def small(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
     """df, to be broadcast if its counted rows allow it. df must be cheap to read twice."""
     return F.broadcast(df) if df.limit(most + 1).count() <= most else df
@@ -79,19 +91,24 @@ def benchmark_matches(spark: SparkSession, docs: DataFrame, items: DataFrame, *,
     found = None
     for k in sizes:
         at = text.select("id", F.posexplode(shingle_hashes("w", k)).alias("p", "h")).join(grams.where(F.col("k") == k).drop("k"), "h")
-        # each window over the threshold holds that many shingles of the item at least
-        part = at.groupBy("id", "item", "m").agg(F.count("*").alias("n"), F.collect_set(F.expr("p - q")).alias("starts"))
-        part = part.where(F.col("n") >= F.ceil(F.col("m") * F.lit(similarity) - 1e-9)).select("id", F.lit(k).alias("k"), "m", "starts")
+        # each window over the threshold, and each shorter document, has that many places with shingles of the item at least
+        part = at.groupBy("id", "item", "m").agg(F.sort_array(F.collect_set("p")).alias("places")).withColumn("need", F.ceil(F.col("m") * F.lit(similarity) - 1e-9).cast("int"))
+        part = part.where("size(places) >= need and exists(sequence(0, greatest(0, size(places) - need)), i -> get(places, i + need - 1) - places[i] < m)")
+        part = part.select("id", F.lit(k).alias("k"), "m", "places")
         found = part if found is None else found.unionByName(part)
     if found is None:
         return docs.sparkSession.createDataFrame([], schema(docs, items, id_col, item_id))
-    hits = durable(spark, found.groupBy("id").agg(F.collect_set(F.struct("k", "m", "starts")).alias("asked")), "hits")
+    hits = durable(spark, found.groupBy("id").agg(F.collect_set(F.struct("k", "m", "places")).alias("asked")), "hits")
 
-    both = text.alias("t").join(small(hits, BROADCAST_ROWS // 10).withColumnRenamed("id", "hit"), F.expr("id <=> hit"))
+    # an int for each place, some for each row
+    size = hits.selectExpr("sum(aggregate(asked, 10L, (x, a) -> x + size(a.places)))").first()[0] or 0
+    both = text.alias("t").join(F.broadcast(hits.withColumnRenamed("id", "hit")) if size <= BROADCAST_PLACES else hits.withColumnRenamed("id", "hit"), F.expr("id <=> hit"))
     windows = None
     for k in sizes:
-        part = both.selectExpr("id", "w", f"explode(filter(asked, a -> a.k = {k})) as a").selectExpr("id", "w", "a.k", "a.m", f"explode(array_distinct(transform(a.starts, s -> greatest(0, least(s, size(w) - {k} + 1 - a.m))))) as start")
-        part = part.selectExpr("id", "k", "m", "start", f"slice(w, start + 1, m + {k} - 1) as ww").withColumn("wh", shingle_hashes("ww", k))
+        # of m shingles each, so the similarity is shared / (2 m - shared)
+        starts = window_starts("a.places", "a.m", f"(size(w) - {k - 1})", f"cast(ceil(a.m * {2 * similarity / (1 + similarity)!r}D - 1e-9D) as int)")
+        part = both.selectExpr("id", f"explode(flatten(transform(filter(asked, a -> a.k = {k}), a -> transform({starts}, s -> struct(a.m as m, s as start, slice(w, s + 1, a.m + {k - 1}) as ww))))) as x")
+        part = part.selectExpr("id", f"{k} as k", "x.m", "x.start", "x.ww").withColumn("wh", shingle_hashes("ww", k))
         windows = part if windows is None else windows.unionByName(part)
     windows = windows.dropDuplicates(["id", "k", "m", "start", "ww"]).withColumns({"wfp": simhash("wh"), "a": grams_of("ww")}).drop("ww", "wh")
     windows = durable(spark, windows, "windows")  # else each use of a fingerprint makes it anew
@@ -102,7 +119,7 @@ def benchmark_matches(spark: SparkSession, docs: DataFrame, items: DataFrame, *,
     # a pair within the radius is met once for each equal block; the first of them counts
     first = " ".join(f"when (wfp & {hex_mask(a, n)}) = (ifp & {hex_mask(a, n)}) then {i}" for i, (a, n) in enumerate(blocks(radius + 1)))
     near = near.where(F.expr(f"key.block = case {first} end"))
-    shared = "aggregate(array_distinct(a), 0, (x, g) -> x + least(size(filter(a, y -> y = g)), size(filter(b, y -> y = g))))"
+    shared = "if(size(array_distinct(b)) = size(b), size(array_intersect(a, b)), aggregate(array_distinct(a), 0, (x, g) -> x + least(size(filter(a, y -> y = g)), size(filter(b, y -> y = g)))))"
     near = near.withColumn("both", F.expr(shared)).withColumn("similarity", F.expr("both / (size(a) + size(b) - both)"))
     near = near.where(F.col("similarity") >= F.lit(similarity) - 1e-12)
     best = near.groupBy("id", "item").agg(F.max(F.struct("similarity", (-F.col("bits")).alias("bits"), (-F.col("start")).alias("start"))).alias("best"), F.count("*").alias("n_windows"))

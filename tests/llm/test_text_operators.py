@@ -359,6 +359,33 @@ def test_decontamination(spark):
     assert all(found[k] == pytest.approx(expected[k]) for k in found)
 
 
+def test_decontamination_of_reordered_items(spark):
+    rng = random.Random(4)
+    w = [f"w{k}" for k in range(50)]
+    noise = lambda n: [f"n{rng.randrange(10**9)}" for _ in range(n)]
+    swapped = noise(60) + w[25:] + w[:25] + noise(60)
+    thirds = noise(7) + w[30:] + w[:30] + noise(40)
+    texts = [swapped, thirds, noise(30) + w[:10] + w[40:] + noise(30), w[25:] + w[:25], w * 3, noise(9) + w + noise(9), w[:48]]
+    rows = [(k, " ".join(t)) for k, t in enumerate(texts)] + [(7, "a b " * 90 + "c " * 30), (None, " ".join(swapped)), (None, "short")]
+    items = [(0, " ".join(w)), (1, "a b " * 20 + "c"), (2, " ".join(w[:49]))]
+    found = {(r.doc_id, r.item_id): (r.similarity, r.n_windows, r.first_word) for r in decontaminate.benchmark_matches(spark, spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    expected = brute_matches(rows, items)
+    assert found.keys() == expected.keys() and {(0, 0), (1, 0), (3, 0), (None, 0)} <= found.keys()
+    assert all(found[k][0] == pytest.approx(expected[k]) for k in found)
+    # the window between the alignments, and all windows around a copy: 46 shingles, 41 of them needed
+    assert found[0, 0][0] == pytest.approx(42 / 50) and found[0, 0][2] == 60
+    assert found[5, 0][1] == 11 and found[5, 0][2] == 9
+
+
+def test_simhash_counts_bytes_as_bits(spark):
+    rng = random.Random(2)
+    rows = [(n, [rng.getrandbits(64) - 2**63 for _ in range(n)]) for n in (1, 2, 3, 40, 126, 127, 128, 300)] + [(127, [-1] * 127), (126, [0] * 126)]
+    found = spark.createDataFrame(rows, "n int, h array<long>").select("h", decontaminate.simhash("h").alias("f")).collect()
+    for r in found:
+        want = sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in r.h) > len(r.h))
+        assert r.f % 2**64 == want
+
+
 def test_decontamination_runs_no_python(spark, sf):
     df = decontaminate.benchmark_matches(spark, documents(spark, sf), common.table(spark, sf, "benchmark"))
     plan = df._jdf.queryExecution().executedPlan().toString()
