@@ -129,19 +129,22 @@ class Scanner:
         return starts, labels
 
     def chains(self, ids: np.ndarray) -> list[tuple[int, int, int, float]]:
-        """(notice, first word, last word, covered part) of chains of matches, the best of each notice."""
+        """(notice, first word, last word, covered part) of chains of matches: all that cover COVER of a notice, else the best of it."""
         if len(ids) < LEAST:
             return []
         inside = np.concatenate([[0], (ids >= 0).astype(np.int8), [0]])
         edge = np.flatnonzero(np.diff(inside))
-        best: dict[int, tuple[int, int, int, float]] = {}
+        best: dict[int, list[tuple[int, int, int, float]]] = {}
         live: dict[int, tuple[int, int, int, int]] = {}  # notice: first and last word, end in the notice, covered words
 
         def close(k: int) -> None:
             first, last, _, covered = live.pop(k)
             part = covered / self.sizes[k]
-            if k not in best or part > best[k][3]:
-                best[k] = (k, first, last, part)
+            held = best.setdefault(k, [])
+            if held and held[0][3] < COVER and part > held[0][3]:
+                held.clear()
+            if not held or part >= COVER:
+                held.append((k, first, last, part))
 
         for a, b in zip(edge[::2].tolist(), edge[1::2].tolist()):
             if b - a < LEAST:
@@ -162,7 +165,7 @@ class Scanner:
                     live[k] = (first, last, stop, size)
         for k in list(live):
             close(k)
-        return [best[k] for k in sorted(best)]
+        return [c for k in sorted(best) for c in best[k]]
 
     def scan(self, text: str | None) -> dict:
         ws = words(text)

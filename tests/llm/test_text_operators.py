@@ -476,6 +476,19 @@ def test_license_chains():
     assert s.scan("permission is hereby granted to use the software")["labels"] == ""
 
 
+def test_license_spans_of_all_copies(spark):
+    mit, bsd = licenses.NOTICES["mit"][0], licenses.NOTICES["bsd"][0]
+    n, filler = len(licenses.words(mit)), " ".join(f"code{k}" for k in range(30))
+    text = f"{mit} {filler} {mit} {mit} {filler} {bsd} {filler} {mit.replace('to any person', 'to QQ person')} {filler} {' '.join(mit.split()[:6])}"
+    r = licenses.Scanner().scan(text)
+    found = [(s["first"], s["last"]) for s in r["spans"] if s["label"] == "mit"]
+    starts = [0, n + 30, 2 * n + 30, 3 * n + 90 + len(licenses.words(bsd))]
+    assert found == [(at, at + n - 1) for at in starts] and sum(s["label"] == "bsd" for s in r["spans"]) == 1
+    assert r["labels"] == "bsd,mit" and r["score"] == 1.0
+    row = licenses.scan_licenses(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert len(row.spans) == 5
+
+
 # ---------------------------------------------------------------- HTML
 
 PAGE = """<!DOCTYPE html><html><head><title>t</title><style>p{}</style><script>var a = "</p><p>no";</script></head><body><header>Site</header>
