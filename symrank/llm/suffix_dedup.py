@@ -80,7 +80,12 @@ def neighbourhoods(parts: list[tuple[int, int, bytes]], threshold: int = THRESHO
     windows = np.diff(np.append(new, len(at)))
     a, m, doc = start[new], at[new], doc[new]
     long = windows + threshold - 1
-    whole = mix(mix(h32[a], h32[a + (long - 32) // 2]), h32[a + long - 32] + long.astype(np.uint64))
+    # as many 32-byte strings as the longest neighbourhood needs
+    steps = -(-(2 * threshold - ANCHOR) // 32)
+    whole = h32[a]
+    for k in range(1, steps - 1):
+        whole = mix(whole, h32[a + (long - 32) * k // (steps - 1)])
+    whole = mix(whole, h32[a + long - 32] + long.astype(np.uint64))
     ids = np.array([p[0] for p in parts], np.int64)[doc]
     offset = a - first[doc] + np.array([p[1] for p in parts], np.int64)[doc]
     return [anchor[m].view(np.int64), whole.view(np.int64), ids, offset << 16 | windows << 8 | (m - a)]
@@ -231,7 +236,10 @@ def _windows(threshold: int):
                 keys = []
                 for seed in (0, 0x5851F42D4C957F2D):
                     h32 = prefix_hashes(buf, seed)[1]
-                    keys.append(mix(h32[start], h32[start + threshold - 32], seed).view(np.int64))
+                    key = h32[start]
+                    if threshold > 64:
+                        key = mix(key, h32[start + 32], seed)
+                    keys.append(mix(key, h32[start + threshold - 32], seed).view(np.int64))
                 found.append([*keys, ids[of], a[of] + j])
                 total += len(j)
                 if total >= 500_000 or at + ROWS >= len(b):

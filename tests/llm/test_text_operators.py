@@ -215,6 +215,28 @@ def test_repeats_on_periodic_and_cut_texts(spark, monkeypatch):
 
 # ---------------------------------------------------------------- BPE and token counts
 
+def test_repeats_at_the_largest_threshold(spark):
+    """Neighbourhoods of 140 bytes and windows of 80: what differs in their middle only is no repeat."""
+    rng, pairs = random.Random(8), []
+    while len(pairs) < 6:
+        raw = bytes(rng.choice(b"abcdefghijklmnopqrstuvwxyz") for _ in range(140))
+        h, c, _, _ = suffix_dedup.neighbourhoods([(0, 0, raw)], 80)
+        other = raw[:40] + b"#" + raw[41:]
+        g, d, _, _ = suffix_dedup.neighbourhoods([(0, 0, other)], 80)
+        if len(h) == len(g) == 1 and h[0] == g[0]:
+            assert c[0] != d[0]
+            pairs += [raw, other]
+    rows = [(k, raw.decode()) for k, raw in enumerate(pairs)]
+    for size in (58, 64, 65, 80):
+        docs = spark.createDataFrame(rows, "doc_id long, text string")
+        found = {r.doc_id: (r.n_removed, r.n_spans, r.kept_sha256) for r in suffix_dedup.remove_repeats(spark, docs, threshold=size).collect()}
+        kept = {}
+        for i, t in rows:
+            gone = {p for s in range(len(t) - size + 1) if any(t[s : s + size] in u for j, u in rows if j < i) for p in range(s, s + size)}
+            kept[i] = (len(gone), sum(p - 1 not in gone for p in gone), hashlib.sha256("".join(x for p, x in enumerate(t) if p not in gone).encode()).hexdigest())
+        assert found == kept, size
+
+
 def odd_texts():
     rng = random.Random(1)
     out = ["", "  ", "<|startoftext|>Hello<|endoftext|> x<|endoftext|>", "ΑΣ ΣΑΣ İstanbul ǅ", "a\x1cb c\x1d", "it's I'LL we've ０１２ Ⅷ ²", "é é Å", "日本語テキスト 한국어", "👩‍👩‍👧", "x" * 3000, "　全角 nb​zw", "don't'''s 's", "<|endoftext|", "ﬁ ß ẞ", "▁x▁ y", "word\nnext", "<s> <unk> <0x41>"]
