@@ -35,6 +35,10 @@ INDEXES = {
     "wt_huffman": IndexSpec("wt_huffman"),
     "wt_rrr": IndexSpec("wt_rrr"),
 }
+#: Patterns of a batch; a corpus of fewer chunks of text (see patterns) gives one for each.
+BATCH = 50_000
+#: Stand-ins for the four roles of the published corpora.
+ROLES = ["events", "en", "all", "pages"]
 MEASURES = "shard long, index string, n long, payload_bits long, directory_bits long, patterns long, occurrences long, measure string, value double"
 
 
@@ -73,11 +77,11 @@ def summary(measured: DataFrame) -> DataFrame:
     return out.select("index", "bits_per_symbol", "directory_per_symbol", "occurrences", *per, (F.coalesce("cpu_ns", F.lit(0.0)) / F.col("k") / 1000).alias("cpu_us"))
 
 
-def compare(spark: SparkSession, sf: str, names: list[str], count: int = 500, specs: dict[str, IndexSpec] | None = None) -> DataFrame:
+def compare(spark: SparkSession, sf: str, names: list[str], count: int | None = None, specs: dict[str, IndexSpec] | None = None) -> DataFrame:
     out = None
     for name in names:
         docs = corpus(spark, sf, name)
-        batch = [r.pattern for r in patterns(docs, count).collect()]
+        batch = [r.pattern for r in patterns(docs, BATCH if count is None else count).collect()]
         part = summary(measure(docs, batch, specs)).withColumn("corpus", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
@@ -109,12 +113,19 @@ def clustering(spark: SparkSession, sf: str, ell: int = 6) -> DataFrame:
     return out
 
 
+def phrases(docs: DataFrame, count: int, length: int = 3) -> DataFrame:
+    """(pattern): the distinct phrases of `length` words, the `count` least hashes first."""
+    w = docs.where("text is not null").select(F.expr(r"filter(split(text, '\\s+'), x -> x <> '')").alias("w"))
+    all_ = w.where(f"size(w) >= {length}").select(F.explode(F.expr(f"transform(sequence(0, size(w) - {length}), i -> array_join(slice(w, i + 1, {length}), ' '))")).alias("pattern"))
+    return all_.distinct().orderBy(F.md5(F.col("pattern").cast("binary")), "pattern").limit(count)
+
+
 def alphabets(spark: SparkSession, sf: str) -> DataFrame:
     """(unit, index, …): the same conversations by bytes, characters and tokens."""
     docs, out = corpus(spark, sf, "conv"), None
     specs = {k: INDEXES[k] for k in ("ef_trimmed joined", "zs joined", "pu joined", "wt_balanced", "wt_huffman")}
     for unit in ("byte", "char", "token"):
-        batch = [r.pattern for r in patterns(docs, 200).collect()] if unit != "token" else [r.t for r in docs.select(F.array_join(F.slice(F.split("text", r"\s+"), 2, 3), " ").alias("t")).distinct().orderBy("t").limit(200).collect()]
+        batch = [r.pattern for r in (phrases(docs, BATCH) if unit == "token" else patterns(docs, BATCH)).collect()]
         part = summary(measure(docs, batch, specs, unit)).withColumn("unit", F.lit(unit))
         out = part if out is None else out.unionByName(part)
     return out
@@ -123,7 +134,7 @@ def alphabets(spark: SparkSession, sf: str) -> DataFrame:
 def scale_out(spark: SparkSession, sf: str, counts: tuple[int, ...] = (1, 2, 7)) -> DataFrame:
     """(shards, bits_per_symbol, occurrences): the same counts from any number of shards, at what size."""
     docs, out = corpus(spark, sf, "conv"), None
-    batch = [r.pattern for r in patterns(docs, 300).collect()]
+    batch = [r.pattern for r in patterns(docs, BATCH).collect()]
     for k in counts:
         part = summary(measure(docs, batch, {"zs joined": INDEXES["zs joined"]}, shards=k)).select(F.lit(k).alias("shards"), "bits_per_symbol", "occurrences")
         out = part if out is None else out.unionByName(part)
@@ -132,7 +143,7 @@ def scale_out(spark: SparkSession, sf: str, counts: tuple[int, ...] = (1, 2, 7))
 
 def locality(spark: SparkSession, sf: str) -> DataFrame:
     docs = corpus(spark, sf, "conv")
-    return Index.build(docs, IndexSpec("zs")).locality([r.pattern for r in patterns(docs, 1000).collect()])
+    return Index.build(docs, IndexSpec("zs")).locality([r.pattern for r in patterns(docs, BATCH).collect()])
 
 
 def width_sweep(spark: SparkSession, sf: str, name: str) -> DataFrame:
@@ -158,10 +169,10 @@ def width_sweep(spark: SparkSession, sf: str, name: str) -> DataFrame:
 def main() -> None:
     """python -m symrank.plans.experiments SF_DIR [CORPUS…]: the comparison tables as text."""
     spark = SparkSession.builder.getOrCreate()
-    sf, names = sys.argv[1], sys.argv[2:] or ["events", "en", "all", "pages"]
+    sf, names = sys.argv[1], sys.argv[2:] or ROLES
     characteristics(spark, sf, names).show(truncate=False)
     for name in names:
-        compare(spark, sf, [name], 50_000).orderBy("index").show(50, truncate=False)
+        compare(spark, sf, [name]).orderBy("index").show(50, truncate=False)
         width_sweep(spark, sf, name).orderBy("ell").show(50, truncate=False)
 
 

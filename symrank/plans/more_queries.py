@@ -33,27 +33,27 @@ def q_corpus_characteristics(spark, sf):
 
 @query("q_experiment_indexes")
 def q_experiment_indexes(spark, sf):
-    """All indexes on a small-alphabet and on a text corpus: size, steps and CPU time per pattern; occurrences must agree."""
-    return X.compare(spark, sf, ["events", "conv"])
+    """All indexes on the corpora of the four roles: size, steps and CPU time per pattern; occurrences must agree."""
+    return X.compare(spark, sf, X.ROLES)
 
 
 @query("q_experiment_agreement", "select corpus, 1::bigint as answers from (values ('events'), ('conv')) t(corpus)")
 def q_experiment_agreement(spark, sf):
     """How many different totals the indexes give: one."""
-    return X.compare(spark, sf, ["events", "conv"], 300).groupBy("corpus").agg(F.count_distinct("occurrences").alias("answers"))
+    return X.compare(spark, sf, ["events", "conv"]).groupBy("corpus").agg(F.count_distinct("occurrences").alias("answers"))
 
 
 @query("q_experiment_ablation")
 def q_experiment_ablation(spark, sf):
     """Trimming, bounds of a bucket, and searches inside it, on the joined layout."""
     specs = {f"{s} {b} {p}": IndexSpec(s, bounds=b, probe=p) for s in ("ef_library", "ef_trimmed") for b in ("two_select", "select_scan") for p in ("linear", "binary", "wide", "two_level")}
-    return X.compare(spark, sf, ["conv"], 500, specs).select("corpus", "index", "bits_per_symbol", "selects", "scanned_bits", "compared", "cpu_us", "occurrences")
+    return X.compare(spark, sf, ["conv"], specs=specs).select("corpus", "index", "bits_per_symbol", "selects", "scanned_bits", "compared", "cpu_us", "occurrences")
 
 
 @query("q_experiment_layouts")
 def q_experiment_layouts(spark, sf):
     specs = {f"{s} {lay}": IndexSpec(s, lay) for s in ("ef_library", "ef_trimmed", "zs", "pu") for lay in ("joined", "per_symbol")}
-    return X.compare(spark, sf, ["conv", "pages"], 300, specs).select("corpus", "index", "bits_per_symbol", "directory_per_symbol", "compared", "cpu_us", "occurrences")
+    return X.compare(spark, sf, ["conv", "pages"], specs=specs).select("corpus", "index", "bits_per_symbol", "directory_per_symbol", "compared", "cpu_us", "occurrences")
 
 
 @query("q_experiment_widths")
