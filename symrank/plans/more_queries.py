@@ -82,6 +82,13 @@ def q_contamination(spark, sf):
     return p.join(Index.build(corpus(spark, sf, "all"), IndexSpec("zs")).count(p), "pattern", "left").select("item_id", F.coalesce("n", F.lit(0)).alias("n"))
 
 
+@query("q_contamination_items", "select item_id, (select coalesce(sum((length(d.text) - length(replace(d.text, b.text, ''))) / length(b.text)), 0)::bigint from documents d where contains(d.text, b.text)) as n from benchmark b where b.text <> ''")
+def q_contamination_items(spark, sf):
+    """How often whole benchmark passages occur in the documents."""
+    p = table(spark, sf, "benchmark", "item_id", "text").where("text <> ''").withColumnRenamed("text", "pattern")
+    return p.join(Index.build(corpus(spark, sf, "all"), IndexSpec("zs")).count(p), "pattern", "left").select("item_id", F.coalesce("n", F.lit(0)).alias("n"))
+
+
 _PHRASES = ("tion", " the ", "ment", "lich", "ción")
 
 

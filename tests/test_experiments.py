@@ -25,3 +25,11 @@ def test_phrases_are_drawn_by_hash(spark):
     every = [r.pattern for r in X.phrases(docs, 100).collect()]
     assert sorted(every) == ["a b c", "b c d", "c d e", "d e f", "e f g", "f g h"] and every != sorted(every)
     assert [r.pattern for r in X.phrases(docs, 3).collect()] == every[:3]
+
+
+def test_contamination_counts_whole_items(spark, tmp_path):
+    item = "the opening of forty characters is shared, the rest is not shared"
+    spark.createDataFrame([(1, item), (2, "w" * 45 + " tail")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    texts = [item[:42] + " and goes on", f"x {item} y {item}", "changed" + item[7:]]
+    spark.createDataFrame([(k, t, "en") for k, t in enumerate(texts)], "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert {(r.item_id, r.n) for r in QUERIES["q_contamination_items"](spark, str(tmp_path)).collect()} == {(1, 2), (2, 0)}
