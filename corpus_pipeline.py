@@ -13,33 +13,50 @@ from symrank.llm.queries import PIECES, WORD_BPE, held_out, vocabulary
 LEAST_SCORE = 0.5
 
 
-def keep(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """The documents with these ids; a null id matches a null id."""
-    ids = ids.select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(ids, docs.doc_id.eqNullSafe(ids.kept_id), "left_semi")
+def numbered(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    """docs with a row_id, written so that it stays: ids of documents may repeat or be null, and rows are decided one by one."""
+    return durable(spark, docs.withColumn("row_id", F.monotonically_increasing_id()), "rows")
+
+
+def by_row(rows: DataFrame) -> DataFrame:
+    """Numbered rows as documents whose id is the row's."""
+    return rows.withColumn("doc_id", F.col("row_id")).drop("row_id")
+
+
+def keep(rows: DataFrame, ids: DataFrame) -> DataFrame:
+    """The numbered rows with these row_ids."""
+    return rows.join(ids.select(F.col("row_id").alias("kept_id")), F.col("row_id") == F.col("kept_id"), "left_semi").drop("row_id")
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rejects documents without letters and those whose language isn't clear."""
+    rows = numbered(spark, docs)
     model = language.train(spark, docs.where(~held_out()), language.pieces_of(vocabulary(PIECES)))
-    found = language.identify(spark, docs, model)
-    return keep(docs, found.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE)))
+    found = language.identify(spark, by_row(rows), model)
+    return keep(rows, found.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE)).select(F.col("doc_id").alias("row_id")))
 
 
 def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts one document stays."""
-    return keep(docs, exact_dedup.exact_duplicates(spark, docs).where("kept"))
+    """Of equal texts one document stays, that with the largest id."""
+    rows = numbered(spark, docs)
+    found = exact_dedup.exact_duplicates(spark, by_row(rows)).select(F.col("doc_id").alias("row_id"), "keep_id")
+    best = found.join(rows.select("row_id", "doc_id"), "row_id").groupBy("keep_id").agg(F.max(F.struct("doc_id", "row_id")).alias("best"))
+    return keep(rows, best.select("best.row_id"))
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies the document with the smallest id stays."""
-    return keep(docs, simhash.near_duplicates(spark, docs).where("doc_id <=> component_id"))
+    """Of each group of near copies the document with the smallest id stays; a null id only in a group without others."""
+    rows = numbered(spark, docs)
+    found = simhash.near_duplicates(spark, by_row(rows)).select(F.col("doc_id").alias("row_id"), "component_id")
+    best = found.join(rows.select("row_id", "doc_id"), "row_id").groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_id")).alias("best"))
+    return keep(rows, best.select("best.row_id"))
 
 
 def clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold a benchmark item go."""
-    held = decontaminate.benchmark_matches(spark, docs, table(spark, sf_dir, "benchmark")).select(F.col("doc_id").alias("held_id")).distinct()
-    return docs.join(held, docs.doc_id.eqNullSafe(held.held_id), "left_anti")
+    rows = numbered(spark, docs)
+    held = decontaminate.benchmark_matches(spark, by_row(rows), table(spark, sf_dir, "benchmark")).select(F.col("doc_id").alias("held_id")).distinct()
+    return rows.join(held, F.col("row_id") == F.col("held_id"), "left_anti").drop("row_id")
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -40,6 +40,22 @@ def test_stages_return_documents(spark, sf):
         assert out.columns == docs.columns and 0 < out.count() <= 60
 
 
+def test_stages_decide_row_by_row(spark, sf):
+    import corpus_pipeline as P
+
+    docs = table(spark, sf, "documents").select("doc_id", "text", "lang")
+    one = docs.where("length(text) > 400").orderBy("doc_id").first()
+    item = table(spark, sf, "benchmark").orderBy("item_id").first().text
+    frame = lambda rows: spark.createDataFrame(rows, "doc_id long, text string")
+    rows = lambda df: sorted(((r.doc_id, r.text) for r in df.collect()), key=str)
+    twice = frame([(1, one.text), (1, one.text), (None, one.text)])
+    assert rows(P.exact(spark, twice, sf)) == [(1, one.text)] == rows(P.near(spark, twice, sf))
+    mixed = frame([(None, item), (None, "clean"), (None, "also clean"), (2, item), (2, "other")])
+    assert rows(P.clean(spark, mixed, sf)) == sorted([(None, "clean"), (None, "also clean"), (2, "other")], key=str)
+    more = docs.where("doc_id < 60").unionByName(spark.createDataFrame([(None, one.text, one.lang), (None, "12 34", one.lang)], docs.schema))
+    assert [r.text for r in P.language_id(spark, more, sf).where("doc_id is null").collect()] == [one.text]
+
+
 @pytest.mark.parametrize("name", sorted(Q.ORACLE_SQL))
 def test_query(spark, sf, name):
     import duckdb
