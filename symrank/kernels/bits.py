@@ -30,6 +30,49 @@ def ones_of(words: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.unpackbits(words.view(np.uint8), bitorder="little"))
 
 
+def in_word(w: np.ndarray, left: np.ndarray) -> np.ndarray:
+    """Place of the left-th one of each word, by halves."""
+    at = np.zeros(len(w), np.int64)
+    for half in (32, 16, 8, 4, 2, 1):
+        low = np.bitwise_count(w >> at.astype(np.uint64) & low_mask(half)).astype(np.int64)
+        up = left >= low
+        left, at = left - low * up, at + half * up
+    return at
+
+
+def halved(words: np.ndarray) -> np.ndarray:
+    """Words of a bit array of half the length: the OR of each two neighbouring bits, packed."""
+    x = (words | words >> ONE) & np.uint64(0x5555555555555555)
+    for step, mask in ((1, 0x3333333333333333), (2, 0x0F0F0F0F0F0F0F0F), (4, 0x00FF00FF00FF00FF), (8, 0x0000FFFF0000FFFF), (16, 0x00000000FFFFFFFF)):
+        x = (x | x >> np.uint64(step)) & np.uint64(mask)
+    if len(x) % 2:
+        x = np.append(x, np.uint64(0))
+    return x[::2] | x[1::2] << np.uint64(32)
+
+
+def lanes(w: np.ndarray, ell: int) -> np.ndarray:
+    """Words whose bytes are the eight lowest fields of `ell` <= 8 bits: fields move apart by halves, quarters, eighths."""
+    for fields, lane in ((4, 32), (2, 16), (1, 8)):
+        low = (1 << fields * ell) - 1
+        keep = np.uint64(sum(low << at for at in range(0, 64, 2 * lane)))
+        w = (w & keep) | (w << np.uint64(lane - fields * ell) & np.uint64(sum(low << at + lane for at in range(0, 64, 2 * lane))))
+    return w
+
+
+BYTES, HIGH, PAIRS = np.uint64(0x0101010101010101), np.uint64(0x8080808080808080), np.uint64(0x00FF00FF00FF00FF)
+
+
+def smaller_lanes(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """The high bit of each byte of x that is smaller than the same byte of y."""
+    less = ((x | HIGH) - (y & ~HIGH)) ^ ((x ^ ~y) & HIGH)
+    return ((~x & y) | (~(x ^ y) & less)) & HIGH
+
+
+def summed_lanes(x: np.ndarray) -> np.ndarray:
+    """Sum of the eight bytes of each word."""
+    return (((x & PAIRS) + (x >> np.uint64(8) & PAIRS)) * np.uint64(0x0001000100010001) >> np.uint64(48)).astype(np.int64)
+
+
 class Work(dict):
     """Counts of elementary steps by name."""
 
@@ -51,6 +94,7 @@ class Bits:
             directory = np.concatenate([[0], np.cumsum(counts)])
         self.directory = np.asarray(directory, np.int64)
         self.n = int(self.directory[-1])
+        self.zeros: np.ndarray | None = None
 
     @classmethod
     def at(cls, positions: np.ndarray, m: int) -> "Bits":
@@ -76,20 +120,30 @@ class Bits:
         upto = np.cumsum(counts, 1)
         word = (upto <= left[:, None]).sum(1)
         left = left - np.where(word > 0, upto[np.arange(len(k)), np.maximum(word - 1, 0)], 0)
-        w = self.words[block * BLOCK_WORDS + word]
-        at = np.zeros(len(k), np.int64)
-        for half in (32, 16, 8, 4, 2, 1):
-            low = np.bitwise_count(w >> at.astype(np.uint64) & low_mask(half)).astype(np.int64)
-            up = left >= low
-            left, at = left - low * up, at + half * up
         if work is not None:
             work.add("selects", len(k))
             work.add("popcount_words", len(k) * 2)
-        return block * BLOCK + word * 64 + at
+        return block * BLOCK + word * 64 + in_word(self.words[block * BLOCK_WORDS + word], left)
+
+    def select0(self, k: np.ndarray, work: Work | None = None) -> np.ndarray:
+        """Position of the k-th zero, from 0; k must be below m - n."""
+        if self.zeros is None:
+            self.zeros = np.arange(len(self.directory), dtype=np.int64) * BLOCK - self.directory
+        block = np.searchsorted(self.zeros, k, "right") - 1
+        left = k - self.zeros[block]
+        words = ~self.words[(block * BLOCK_WORDS)[:, None] + np.arange(BLOCK_WORDS)]
+        upto = np.cumsum(np.bitwise_count(words).astype(np.int64), 1)
+        word = (upto <= left[:, None]).sum(1)
+        row = np.arange(len(k))
+        left = left - np.where(word > 0, upto[row, np.maximum(word - 1, 0)], 0)
+        if work is not None:
+            work.add("selects", len(k))
+            work.add("popcount_words", len(k) * 2)
+        return block * BLOCK + word * 64 + in_word(words[row, word], left)
 
     def size(self) -> tuple[int, int]:
         """Payload and directory bits."""
-        return self.m, 64 * (self.m // BLOCK + 1)
+        return self.m, 64 * (self.m // BLOCK + 2)
 
     def arrays(self) -> dict[str, np.ndarray]:
         return {"words": self.words, "directory": self.directory, "m": np.array([self.m])}
@@ -125,6 +179,20 @@ class Fields:
         high = np.where(off > 0, self.words[word + 1] << ((np.uint64(64) - off) & np.uint64(63)), np.uint64(0))
         return ((self.words[word] >> off | high) & low_mask(self.ell)).astype(np.int64)
 
+    def read(self, bit: np.ndarray) -> np.ndarray:
+        """The 64 bits from each place on; beyond the last field they are anything."""
+        word, off = bit >> 6, (bit & 63).astype(np.uint64)
+        last = len(self.words) - 1
+        high = np.where(off > 0, self.words[np.minimum(word + 1, last)] << ((np.uint64(64) - off) & np.uint64(63)), np.uint64(0))
+        return self.words[np.minimum(word, last)] >> off | high
+
+    def eight(self, i: np.ndarray) -> np.ndarray:
+        """Fields i to i + 7, of at most eight bits, as the bytes of a word; beyond the last field they are anything."""
+        return lanes(self.read(np.asarray(i, np.int64) * self.ell), self.ell)
+
+    def size(self) -> int:
+        return self.n * self.ell
+
     def arrays(self) -> dict[str, np.ndarray]:
         return {"words": self.words, "shape": np.array([self.ell, self.n])}
 

@@ -6,49 +6,68 @@ import numpy as np
 
 from symrank.functions import sizing
 
-from .bits import Bits, Fields, Work, nest, part
+from .bits import BYTES, Bits, Fields, Work, bits_at, halved, low_mask, nest, part, smaller_lanes, summed_lanes
 
 PROBES = ("linear", "binary", "wide", "two_level", "auto")
 BOUNDS = ("two_select", "select_scan")
 LANES, STRIDE = 8, 16
 
 
-def spread(lo: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(owner, index) of all indexes in the ranges [lo, lo + size)."""
-    of = np.repeat(np.arange(len(lo)), size)
-    return of, np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size) + lo[of]
-
-
 def below(lower: Fields, lo: np.ndarray, hi: np.ndarray, r: np.ndarray, probe: str, work: Work) -> np.ndarray:
     """How many of the sorted remainders lower[lo:hi] are smaller than r, for each request."""
-    size = hi - lo
     if probe == "auto":
         probe = sizing.probe_of(lower.ell)
     if probe in ("wide", "two_level") and lower.ell > 8:
         probe = "binary"  # lanes hold eight bits
     if probe == "binary":
-        a, b = lo.copy(), hi.copy()
-        while (open_ := a < b).any():
-            mid = (a + b) >> 1
-            less = lower.get(np.minimum(mid, max(0, lower.n - 1))) < r
-            work.add("compared", open_.sum())
-            a, b = np.where(open_ & less, mid + 1, a), np.where(open_ & ~less, mid, b)
-        return a - lo
-    start = lo
+        return by_halves(lower, lo, hi, r, work) - lo
+    if probe == "linear":
+        return one_by_one(lower, lo, hi - lo, r, 1, work)
+    start, end = lo, hi
     if probe == "two_level":
-        of, at = spread(lo, -(-size // STRIDE))
-        step = np.arange(len(at)) - np.repeat(np.cumsum(-(-size // STRIDE)) - -(-size // STRIDE), -(-size // STRIDE))
-        less = lower.get(lo[of] + step * STRIDE) < r[of] if len(of) else np.empty(0, bool)
-        passed = np.bincount(of[less], minlength=len(lo))
-        work.add("compared", np.minimum(passed + 1, -(-size // STRIDE)).sum())
+        # every STRIDE-th remainder until one isn't smaller, then what is between it and the one before
+        passed = one_by_one(lower, lo, -(-(hi - lo) // STRIDE), r, STRIDE, work)
         start = lo + np.maximum(passed - 1, 0) * STRIDE
-        size = np.minimum(hi - start, STRIDE)
-    of, at = spread(start, size)
-    less = lower.get(at) < r[of] if len(at) else np.empty(0, bool)
-    found = np.bincount(of[less], minlength=len(lo))
-    scanned = np.minimum(found + 1, size)  # a linear search stops at the first that isn't smaller
-    work.add("compared", scanned.sum() if probe == "linear" else (-(-scanned // LANES)).sum())
-    return found + (start - lo)
+        end = np.minimum(start + STRIDE, hi)
+    return by_lanes(lower, start, end, r, work) + (start - lo)
+
+
+def by_halves(lower: Fields, lo: np.ndarray, hi: np.ndarray, r: np.ndarray, work: Work) -> np.ndarray:
+    a, b = lo.copy(), hi.copy()
+    while (open_ := a < b).any():
+        mid = (a + b) >> 1
+        less = lower.get(np.minimum(mid, max(0, lower.n - 1))) < r
+        work.add("compared", open_.sum())
+        a, b = np.where(open_ & less, mid + 1, a), np.where(open_ & ~less, mid, b)
+    return a
+
+
+def one_by_one(lower: Fields, lo: np.ndarray, size: np.ndarray, r: np.ndarray, stride: int, work: Work) -> np.ndarray:
+    """Of `size` remainders, every stride-th from lo on, those smaller than r; each request stops at the first that isn't."""
+    found, live, k = np.zeros(len(lo), np.int64), np.flatnonzero(size > 0), 0
+    while len(live):
+        work.add("compared", len(live))
+        live = live[lower.get(lo[live] + k * stride) < r[live]]
+        k += 1
+        found[live] = k
+        live = live[size[live] > k]
+    return found
+
+
+def by_lanes(lower: Fields, lo: np.ndarray, hi: np.ndarray, r: np.ndarray, work: Work) -> np.ndarray:
+    """LANES remainders at a time, each in a byte of a word, compared with r in all bytes by one subtraction."""
+    found, live, k = np.zeros(len(lo), np.int64), np.flatnonzero(hi > lo), 0
+    wanted = r.astype(np.uint64) * BYTES
+    while len(live):
+        work.add("compared", len(live))
+        at = lo[live] + k
+        here = np.minimum(hi[live] - at, LANES)
+        less = smaller_lanes(lower.eight(at), wanted[live]) & low_mask(8 * here)
+        n = np.bitwise_count(less).astype(np.int64)
+        k += LANES
+        found[live] += n
+        live = live[(n == LANES) & (hi[live] - lo[live] > k)]
+    return found
 
 
 class Plain:
@@ -127,13 +146,8 @@ class EliasFano:
         return np.where(inside, found, self.n)
 
     def select(self, k, work):
-        # the k-th zero of the upper part: bisect over buckets
-        a, b = np.zeros(len(k), np.int64), np.full(len(k), self.upper.n - 1, np.int64)
-        while (a < b).any():
-            mid = (a + b) >> 1
-            upto = self.upper.select(mid, work) - mid
-            a, b = np.where((a < b) & (upto <= k), mid + 1, a), np.where((a < b) & (upto > k), mid, b)
-        return (a << self.ell) | self.lower.get(k)
+        # before the k-th zero of the upper part stand k zeros, and a one for each bucket before its own
+        return (self.upper.select0(k, work) - k << self.ell) | self.lower.get(k)
 
     def size(self):
         return self.n * self.ell + self.upper.m, self.upper.size()[1]
@@ -150,13 +164,12 @@ class EliasFano:
 
 
 def filled_by_width(x: np.ndarray, m: int) -> list[int]:
-    """Filled buckets at every width from 0: each level comes from the one before by joining neighbours."""
-    b, out = np.asarray(x, np.int64), []
+    """Filled buckets at every width from 0: each level's bits are the ORs of the one before's neighbours, word by word."""
+    words, out = bits_at(x, m), []
     for ell in range(sizing.word_bits(m) + 1):
         if ell:
-            b = b >> 1
-            b = b[np.concatenate([[True], b[1:] != b[:-1]])] if len(b) else b
-        out.append(len(b))
+            words = halved(words)
+        out.append(int(np.bitwise_count(words).sum(dtype=np.int64)))
     return out
 
 
@@ -231,7 +244,7 @@ class SplitUpper:
 
     kind = "pu"
 
-    def __init__(self, lower: Fields, upper: Bits, sizes: Fields, sums: np.ndarray, sample: int, m: int, probe: str = "auto"):
+    def __init__(self, lower: Fields, upper: Bits, sizes: Fields, sums: Fields, sample: int, m: int, probe: str = "auto"):
         self.lower, self.upper, self.sizes, self.sums, self.sample, self.m = lower, upper, sizes, sums, sample, m
         self.n, self.ell, self.probe = lower.n, lower.ell, probe
 
@@ -243,14 +256,23 @@ class SplitUpper:
         sample = sample or sizing.pu_sample(len(x), ell)
         starts = np.cumsum(count) - count
         sums = np.append(starts[::sample], len(x)) if len(starts) else np.zeros(1, np.int64)
-        return cls(Fields.pack(x & ((1 << ell) - 1), ell), Bits.at(filled, sizing.buckets(m, ell)), Fields.pack(count - 1, ell), sums, sample, m, probe)
+        return cls(Fields.pack(x & ((1 << ell) - 1), ell), Bits.at(filled, sizing.buckets(m, ell)), Fields.pack(count - 1, ell), Fields.pack(sums, sizing.word_bits(len(x) + 1)), sample, m, probe)
 
     def starts(self, j: np.ndarray, work: Work) -> np.ndarray:
-        """Members before the j-th filled bucket: the nearest stored sum and the sizes since."""
-        of, at = spread(j - j % self.sample, j % self.sample)
-        work.add("summed_sizes", len(at))
-        part = np.bincount(of, self.sizes.get(at) + 1, minlength=len(j)).astype(np.int64) if len(at) else 0
-        return self.sums[j // self.sample] + part
+        """Members before the j-th filled bucket: the nearest stored sum and the sizes since, eight in one step if they fit in bytes."""
+        first, left = j - j % self.sample, j % self.sample
+        out = self.sums.get(j // self.sample) + left
+        if self.ell > 8:
+            for k in range(int(left.max(initial=0))):
+                more = left > k
+                work.add("summed_sizes", more.sum())
+                out[more] += self.sizes.get(first[more] + k)
+            return out
+        for k in range(0, int(left.max(initial=0)), LANES):
+            more = np.flatnonzero(left > k)
+            work.add("summed_sizes", len(more))
+            out[more] += summed_lanes(self.sizes.eight(first[more] + k) & low_mask(8 * np.minimum(left[more] - k, LANES)))
+        return out
 
     def rank(self, i, work):
         if not self.n:
@@ -275,17 +297,17 @@ class SplitUpper:
         return (self.upper.select(a, work) << self.ell) | self.lower.get(k)
 
     def size(self):
-        return self.n * self.ell + self.upper.m + self.sizes.n * self.ell, self.upper.size()[1] + (len(self.sums) - 1) * int(np.ceil(np.log2(max(2, self.n))))
+        return self.lower.size() + self.upper.m + self.sizes.size(), self.upper.size()[1] + self.sums.size()
 
     def info(self):
         return {"ell": self.ell, "filled": self.upper.n}
 
     def arrays(self):
-        return nest("lower", self.lower.arrays()) | nest("upper", self.upper.arrays()) | nest("sizes", self.sizes.arrays()) | {"sums": self.sums, "head": np.array([self.sample, self.m])}
+        return nest("lower", self.lower.arrays()) | nest("upper", self.upper.arrays()) | nest("sizes", self.sizes.arrays()) | nest("sums", self.sums.arrays()) | {"head": np.array([self.sample, self.m])}
 
     @classmethod
     def of(cls, a, probe="auto", **_):
-        return cls(Fields.of(part("lower", a)), Bits.of(part("upper", a)), Fields.of(part("sizes", a)), a["sums"], int(a["head"][0]), int(a["head"][1]), probe)
+        return cls(Fields.of(part("lower", a)), Bits.of(part("upper", a)), Fields.of(part("sizes", a)), Fields.of(part("sums", a)), int(a["head"][0]), int(a["head"][1]), probe)
 
 
 #: Structure name: class and the options it implies.

@@ -7,7 +7,7 @@ from functools import lru_cache
 
 import numpy as np
 
-from .bits import Bits, Fields, Work, bits_at, nest, part
+from .bits import Bits, Fields, Work, bits_at, low_mask, nest, part
 
 RRR_BLOCK, RRR_SUPER = 15, 32
 
@@ -49,11 +49,13 @@ def rrr_offset_bits() -> np.ndarray:
 
 
 class RRR:
-    """Blocks of RRR_BLOCK bits as (number of ones, index among those with as many); counts per RRR_SUPER blocks."""
+    """Blocks of RRR_BLOCK bits as (number of ones, index among those with as many), the indexes in as few bits as their
+    class needs; counts, and where the indexes go on, per RRR_SUPER blocks."""
 
-    def __init__(self, m: int, kinds: np.ndarray, offsets: np.ndarray, ranks: np.ndarray):
-        self.m, self.kinds, self.offsets, self.ranks = m, kinds, offsets, ranks
-        self.n = int(ranks[-1])
+    def __init__(self, m: int, kinds: Fields, offsets: np.ndarray, ranks: Fields, places: Fields):
+        self.m, self.kinds, self.offsets, self.ranks, self.places = m, kinds, offsets, ranks, places
+        self.n = int(ranks.get(np.array([ranks.n - 1]))[0])
+        self.width = rrr_offset_bits()
 
     @classmethod
     def at(cls, positions: np.ndarray, m: int) -> "RRR":
@@ -62,32 +64,45 @@ class RRR:
         value = np.zeros(blocks, np.int64)
         p = np.asarray(positions, np.int64)
         np.bitwise_or.at(value, p // RRR_BLOCK, 1 << (p % RRR_BLOCK))
-        kinds = kind[value].astype(np.uint8)
-        ranks = np.concatenate([[0], np.cumsum(kinds.reshape(-1, RRR_SUPER).sum(1, dtype=np.int64))])
-        return cls(m, kinds, offset[value].astype(np.uint16), ranks)
+        kinds = kind[value]
+        ranks = np.concatenate([[0], np.cumsum(kinds.reshape(-1, RRR_SUPER).sum(1))])
+        bits = rrr_offset_bits()[kinds]
+        ends = np.cumsum(bits)
+        words, start, total = np.zeros((int(ends[-1]) >> 6) + 2, np.uint64), ends - bits, int(ends[-1])
+        word, off = start >> 6, (start & 63).astype(np.uint64)
+        v = offset[value].astype(np.uint64)
+        np.bitwise_or.at(words, word, v << off)
+        over = (start & 63) + bits > 64
+        np.bitwise_or.at(words, word[over] + 1, v[over] >> (np.uint64(64) - off[over]))
+        return cls(m, Fields.pack(kinds, 4), words, Fields.pack(ranks, (m + 1).bit_length()), Fields.pack(start[::RRR_SUPER], max(1, total.bit_length())))
 
     def rank(self, i: np.ndarray, work: Work | None = None) -> np.ndarray:
         block, inside = i // RRR_BLOCK, i % RRR_BLOCK
         sup = block // RRR_SUPER
-        at = (sup * RRR_SUPER)[:, None] + np.arange(RRR_SUPER)
-        upto = np.where(at < block[:, None], self.kinds[at], 0).sum(1, dtype=np.int64)
+        # the classes of a superblock are two words
+        two = self.kinds.words[(sup * 2)[:, None] + np.arange(2)]
+        kinds = (two[:, :, None] >> np.arange(0, 64, 4, dtype=np.uint64) & np.uint64(15)).reshape(len(i), RRR_SUPER).astype(np.int64)
+        before = np.arange(RRR_SUPER) < (block - sup * RRR_SUPER)[:, None]
+        upto = np.where(before, kinds, 0).sum(1)
+        kind = kinds[np.arange(len(i)), block - sup * RRR_SUPER]
+        start = self.places.get(sup) + np.where(before, self.width[kinds], 0).sum(1)
+        offset = Fields(self.offsets, 1, 0).read(start) & low_mask(self.width[kind])
         _, _, first, decode = rrr_tables()
-        value = decode[first[self.kinds[block].astype(np.int64)] + self.offsets[block]]
+        value = decode[first[kind] + offset.astype(np.int64)]
         if work is not None:
             work.add("summed_classes", (block - sup * RRR_SUPER + 1).sum())
-        return self.ranks[sup] + upto + np.bitwise_count((value & ((1 << inside) - 1)).astype(np.uint64)).astype(np.int64)
+        return self.ranks.get(sup) + upto + np.bitwise_count((value & ((1 << inside) - 1)).astype(np.uint64)).astype(np.int64)
 
     def size(self) -> tuple[int, int]:
-        """Bits of classes and offsets; of a count and an offset pointer per superblock."""
-        blocks = -(-self.m // RRR_BLOCK)
-        return 4 * blocks + int(rrr_offset_bits()[self.kinds[:blocks].astype(np.int64)].sum()), 128 * (blocks // RRR_SUPER + 1)
+        """Bits of classes and offsets; of counts and places."""
+        return self.kinds.size() + 64 * (len(self.offsets) - 1), self.ranks.size() + self.places.size()
 
     def arrays(self):
-        return {"kinds": self.kinds, "offsets": self.offsets, "ranks": self.ranks, "m": np.array([self.m])}
+        return nest("kinds", self.kinds.arrays()) | nest("ranks", self.ranks.arrays()) | nest("places", self.places.arrays()) | {"offsets": self.offsets, "m": np.array([self.m])}
 
     @classmethod
     def of(cls, a):
-        return cls(int(a["m"][0]), a["kinds"], a["offsets"], a["ranks"])
+        return cls(int(a["m"][0]), Fields.of(part("kinds", a)), a["offsets"], Fields.of(part("ranks", a)), Fields.of(part("places", a)))
 
 
 class Wavelet:
@@ -146,7 +161,9 @@ class Wavelet:
         return i
 
     def size(self):
-        return self.bits.size()
+        """Payload, and directory with the nodes' starts and the codes."""
+        payload, directory = self.bits.size()
+        return payload, directory + 64 * len(self.starts) + 8 * len("\n".join(self.codes))
 
     def arrays(self):
         return nest("bits", self.bits.arrays()) | {"starts": self.starts, "codes": np.frombuffer("\n".join(self.codes).encode() or b"\0", np.uint8), "head": np.array([self.n, isinstance(self.bits, RRR), len(self.codes)])}

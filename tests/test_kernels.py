@@ -6,7 +6,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from symrank.functions import sizing
-from symrank.kernels import vectors
+from symrank.kernels import bits, vectors
 from symrank.kernels.bits import Bits, Fields, Work, dump, load
 from symrank.kernels.shard import WAVELETS, ShardIndex, concatenated, inverse, suffix_order, transform
 from symrank.kernels.wavelet import RRR, Wavelet, huffman_codes
@@ -158,3 +158,51 @@ def test_bad_options():
         ShardIndex.build(["a"], "zs", "nope")
     with pytest.raises(ValueError):
         ShardIndex.build(["a"], "zs", "joined", "nope")
+
+
+def test_lanes_and_halving():
+    rng = np.random.default_rng(8)
+    for ell in range(1, 9):
+        f = rng.integers(0, 1 << ell, (50, 8))
+        w = np.array([sum(int(v) << k * ell for k, v in enumerate(row)) for row in f], np.uint64)
+        spread = bits.lanes(w, ell)
+        assert (spread.view(np.uint8).reshape(-1, 8) == f).all()
+        assert (bits.summed_lanes(spread) == f.sum(1)).all()
+        for r in range(1 << ell):
+            less = bits.smaller_lanes(spread, np.uint64(r) * bits.BYTES)
+            assert (np.bitwise_count(less) == (f < r).sum(1)).all()
+    for m in (1, 63, 64, 65, 1000):
+        x = np.flatnonzero(rng.random(m) < 0.2)
+        assert (bits.ones_of(bits.halved(bits.bits_at(x, m))) == np.unique(x >> 1)).all()
+
+
+def test_searches_take_the_steps_they_book():
+    lower = Fields.pack(np.arange(40), 6)
+    lo, hi = np.array([0]), np.array([40])
+    for r in (0, 1, 15, 16, 17, 33, 39):
+        steps = {}
+        for probe in ("linear", "wide", "two_level"):
+            work = Work()
+            assert vectors.below(lower, lo, hi, np.array([r]), probe, work)[0] == r
+            steps[probe] = work["compared"]
+        passed = -(-r // 16)
+        assert steps["linear"] == min(r + 1, 40) and steps["wide"] == min(r // 8 + 1, 5)
+        assert steps["two_level"] <= min(passed + 1, 3) + 2
+
+
+@pytest.mark.parametrize("structure", [*vectors.STRUCTURES, *WAVELETS])
+def test_sizes_are_what_is_stored(structure):
+    rng = random.Random(3)
+    words = ["".join(rng.choice("etaoinshrdlu") for _ in range(rng.randrange(2, 9))) for _ in range(400)]
+    texts = [" ".join(rng.choice(words) for _ in range(400)) for _ in range(60)]
+    ix = ShardIndex.build(texts, structure)
+    stored, said = 8 * len(ix.dump()), sum(ix.size())
+    assert abs(stored - said) <= 0.01 * stored + 12_000
+
+
+def test_select_of_zeros():
+    rng = np.random.default_rng(9)
+    for m in (1, 64, 511, 512, 513, 5000):
+        x = np.flatnonzero(rng.random(m) < 0.5)
+        zeros = np.setdiff1d(np.arange(m), x)
+        assert (Bits.at(x, m).select0(np.arange(len(zeros))) == zeros).all()
