@@ -9,6 +9,8 @@ import tempfile
 import time
 import uuid
 
+import numpy as np
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,6 +51,16 @@ def release(spark: SparkSession) -> None:
         time.sleep(0.4)
 
 
+def slices(batch, col: int, most: int):
+    """Parts of an Arrow batch whose texts in column `col` take `most` bytes together, or one row if that takes more."""
+    sizes = pc.fill_null(pc.binary_length(batch.column(col)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    ends, at = np.cumsum(sizes), 0
+    while at < len(batch):
+        end = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + most, "right")))
+        yield batch.slice(at, end - at)
+        at = end
+
+
 def ascii_lower(col) -> "F.Column":
     """Lower-cases A-Z only. Pure ASCII text takes the fast built-in; null stays null."""
     return F.when(F.length(col) == F.octet_length(col), F.lower(col)).otherwise(F.translate(col, UPPER, LOWER))
