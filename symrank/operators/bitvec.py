@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from symrank.functions import columns as C
 from symrank.functions import sizing
 
-from .prefix import exclusive, ordinal
+from .prefix import BLOCK_BITS, exclusive, ordinal, previous
 
 GROUP = 64
 
@@ -20,11 +20,16 @@ GROUP = 64
 def words(ones: DataFrame, by: list[str], x: str, length: int, owners: DataFrame) -> DataFrame:
     """(…by, word, bits, before): 64-bit words of the bit arrays, all of them up to `length`, with the ones before each."""
     held = ones.groupBy(*by, C.word_of(x).alias("word")).agg(F.bit_or(C.bit_of(x)).alias("bits"))
-    every = owners.select(*by, F.explode(F.sequence(F.lit(0).cast("long"), F.lit(length // 64).cast("long"))).alias("word"))
+    every = numbered(owners, by, "word", length // 64 + 1)
     full = every.join(held, [*by, "word"], "left").withColumn("bits", F.coalesce("bits", F.lit(0)))
     return exclusive(full.withColumn("_ones", F.bit_count("bits").cast("long")), by, "word", "_ones", "before").drop("_ones")
 
 
+def numbered(owners: DataFrame, by: list[str], name: str, n: int) -> DataFrame:
+    """Each owner with the numbers below n, made by as many tasks as there are; the owners, one for each vector, are broadcast."""
+    return owners.sparkSession.range(n).withColumnRenamed("id", name).join(F.broadcast(owners.select(*by))).select(*by, name)
+
+
 def owners_of(ones: DataFrame) -> DataFrame:
     return ones.select("bv").distinct()
 
@@ -46,6 +51,15 @@ class Plain:
         return r.select("r.req", "r.bv", "r.k", (F.col("word") * 64 + C.select_in_word("bits", F.col("k") - F.col("before"))).alias("x"))
 
 
+    def select0(self, requests: DataFrame) -> DataFrame:
+        """(req, bv, k, x): the k-th position that is no member, null if there is none below m."""
+        t = self.table.withColumn("zeros", F.col("word") * 64 - F.col("before")).withColumn("upto", F.col("zeros") + 64 - F.bit_count("bits")).where("upto > zeros")
+        t = t.withColumn("g", F.explode(F.sequence(F.shiftright("zeros", 6), F.shiftright(F.col("upto") - 1, 6))))
+        r = requests.withColumn("g", F.shiftright("k", 6)).alias("r").join(t.alias("t"), F.expr("r.bv = t.bv and r.g = t.g and k >= zeros and k < upto"), "left")
+        x = F.col("word") * 64 + C.select_in_word(F.bitwise_not("bits"), F.col("k") - F.col("zeros"))
+        return r.select("r.req", "r.bv", "r.k", F.when(x < self.m, x).alias("x"))
+
+
 class EliasFano:
     """Groups of GROUP buckets: members before the group, each bucket's size and sorted remainders."""
 
@@ -63,7 +77,7 @@ class EliasFano:
     def upper(self) -> DataFrame:
         """(bv, pos): the ones of the unary upper part, one after the members of each bucket."""
         size = self.split().groupBy("bv", "bucket").agg(F.count("*").alias("size"))
-        every = owners_of(self.ones).select("bv", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(self.buckets - 1).cast("long"))).alias("bucket"))
+        every = numbered(owners_of(self.ones), ["bv"], "bucket", self.buckets)
         full = every.join(size, ["bv", "bucket"], "left").withColumn("size", F.coalesce("size", F.lit(0)))
         return exclusive(full, ["bv"], "bucket", "size", "start").select("bv", (F.col("start") + F.col("size") + F.col("bucket")).alias("pos"))
 
@@ -79,7 +93,7 @@ class EliasFano:
     def groups(self) -> DataFrame:
         held = self.lower().select("bv", C.quotient("bucket", 6).alias("g"), F.struct((F.col("bucket") % GROUP).alias("b"), "rem").alias("e"), F.size("rem").alias("s"))
         held = held.groupBy("bv", "g").agg(F.map_from_entries(F.collect_list("e")).alias("rems"), F.sum("s").alias("s"))
-        every = owners_of(self.ones).select("bv", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(self.buckets // GROUP).cast("long"))).alias("g"))
+        every = numbered(owners_of(self.ones), ["bv"], "g", self.buckets // GROUP + 1)
         full = every.join(held, ["bv", "g"], "left").withColumn("s", F.coalesce("s", F.lit(0)))
         return exclusive(full, ["bv"], "g", "s", "start").drop("s")
 
@@ -136,10 +150,9 @@ def width_sweep(ones: DataFrame, m: int) -> DataFrame:
 def sweep_in_one_pass(ones: DataFrame, m: int) -> DataFrame:
     """The same from gaps: neighbours x < y share their bucket from the width of the highest bit in which they differ.
 
-    One sort of the set and a count per level, instead of a distinct per level.
+    One sort of the set, by blocks, and a count per level, instead of a distinct per level.
     """
-    over = Window.partitionBy("bv").orderBy("x")
-    gap = ones.select("bv", "x", F.lag("x").over(over).alias("y"))
+    gap = previous(ones.select("bv", "x", F.col("x").alias("member")), ["bv"], "x", "member", "y")
     # a member opens a bucket at every width below that of the highest bit that differs from the member before it
     top = F.when(F.col("y").isNull(), sizing.word_bits(m) + 1).otherwise(F.length(F.bin(F.col("x").bitwiseXOR(F.col("y")))))
     levels = gap.groupBy("bv", top.alias("top")).agg(F.count("*").alias("k"))
@@ -219,19 +232,27 @@ class SplitUpper:
         return C.pu_bits(F.lit(self.m), F.lit(self.n), "filled", F.lit(self.ell), F.lit(self.sample))
 
 
+def with_requests(ones: DataFrame, requests: DataFrame) -> DataFrame:
+    """(bv, p, x, one, req): members and requests as one table by position."""
+    asked = requests.select("bv", F.col("i").alias("p"), F.lit(None).cast("long").alias("x"), F.lit(0).alias("one"), "req")
+    return ones.select("bv", F.col("x").alias("p"), "x", F.lit(1).alias("one"), F.lit(None).cast("long").alias("req")).unionByName(asked)
+
+
 def reference_rank(ones: DataFrame, requests: DataFrame) -> DataFrame:
-    """Ranks by one running count over members and requests together."""
-    both = ones.select("bv", F.col("x").alias("p"), F.lit(1).alias("one"), F.lit(None).cast("long").alias("req")).unionByName(requests.select("bv", F.col("i").alias("p"), F.lit(0).alias("one"), "req"))
-    over = Window.partitionBy("bv").orderBy("p", "one").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn("rank", F.sum("one").over(over)).where("req is not null").select("req", "bv", F.col("p").alias("i"), "rank")
-
-
-def neighbours(ones: DataFrame, requests: DataFrame) -> DataFrame:
-    """(req, bv, i, predecessor, successor): nearest member at or before, and at or after, each request. As-of in both directions."""
-    both = ones.select("bv", F.col("x").alias("p"), F.col("x"), F.lit(None).cast("long").alias("req")).unionByName(requests.select("bv", F.col("i").alias("p"), F.lit(None).cast("long").alias("x"), "req"))
-    up, down = Window.partitionBy("bv").orderBy("p", F.col("req").asc_nulls_first()), Window.partitionBy("bv").orderBy(F.desc("p"), F.col("req").asc_nulls_first())
-    found = both.withColumns({"predecessor": F.last("x", True).over(up.rowsBetween(Window.unboundedPreceding, 0)), "successor": F.last("x", True).over(down.rowsBetween(Window.unboundedPreceding, 0))})
-    return found.where("req is not null").select("req", "bv", F.col("p").alias("i"), "predecessor", "successor")
+    """Ranks by one running count over members and requests together, in two levels."""
+    at = with_requests(ones, requests).groupBy("bv", "p").agg(F.sum("one").alias("one"))
+    told = exclusive(at, ["bv"], "p", "one", "rank").select("bv", F.col("p").alias("i"), "rank")
+    return requests.join(told, ["bv", "i"]).select("req", "bv", "i", "rank")
+
+
+def neighbours(ones: DataFrame, requests: DataFrame, bits: int = BLOCK_BITS) -> DataFrame:
+    """(req, bv, i, predecessor, successor): nearest member at or before, and at or after, each request. As-of in both
+    directions, in two levels; a member at the request itself is both. A block holds positions that agree but for their
+    lowest `bits`: more for sparse sets, so that blocks are few."""
+    at = with_requests(ones, requests).groupBy("bv", "p").agg(F.max("x").alias("x"))
+    told = previous(previous(at, ["bv"], "p", "x", "low", bits), ["bv"], "p", "x", "high", bits, back=True)
+    told = told.select("bv", F.col("p").alias("i"), F.coalesce("x", "low").alias("predecessor"), F.coalesce("x", "high").alias("successor"))
+    return requests.join(told, ["bv", "i"]).select("req", "bv", "i", "predecessor", "successor")
 
 
 def dense_buckets(ones: DataFrame, ell: int) -> DataFrame:

@@ -19,14 +19,18 @@ from symrank.kernels.bits import Work
 from symrank.kernels.shard import LAYOUTS, UNITS, WAVELETS, ShardIndex
 from symrank.kernels.vectors import BOUNDS, PROBES, STRUCTURES
 
+from symrank.session import durable
+
 from .prefix import exclusive
 
 #: Text of a shard, in bytes. The build needs some 100 bytes for each.
 SHARD_BYTES = 4 << 20
 #: Smaller shards aren't made for the sake of parallel tasks. Shards that a task builds, one after the other.
 LEAST_BYTES, TASK_SHARDS = 256 << 10, 16
-#: A pattern batch is broadcast up to this many; a larger one is counted in several batches.
+#: Patterns that are broadcast at a time; a larger batch is counted in several slices, by hash.
 BATCH = 1_000_000
+#: Requests for ranks that meet a shard's bytes in one row.
+ASKED = 100_000
 SHARD_SCHEMA = "shard long, docs long, n long, sigma long, payload_bits long, directory_bits long, info string, blob binary"
 
 
@@ -68,13 +72,15 @@ def assign_shards(docs: DataFrame, shard_bytes: int = SHARD_BYTES, shards: int |
         return exclusive(sized, [], "doc_id", "_bytes", "_at").withColumn("shard", F.expr(f"_at div {shard_bytes}")).drop("_bytes", "_at")
     if by != "hash":
         raise ValueError(f"unknown dealing {by!r}")
-    shards = shards or shard_count(docs, shard_bytes)
+    shards = shards or max(1, shard_count(docs, shard_bytes))
     return docs.withColumn("shard", F.pmod(F.xxhash64("doc_id"), F.lit(shards)))
 
 
 def shard_count(docs: DataFrame, shard_bytes: int = SHARD_BYTES) -> int:
-    """As many shards as the text's bytes ask for; of a small collection one for every task that could run, unless tiny."""
-    total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    """As many shards as the text's bytes ask for; of a small collection one for every task that could run, unless tiny; 0 for none."""
+    total, n = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count("*")).first()
+    if not n:
+        return 0
     wanted = min(2 * docs.sparkSession.sparkContext.defaultParallelism, -(-total // LEAST_BYTES))
     return max(1, -(-total // shard_bytes), wanted)
 
@@ -110,8 +116,9 @@ def dealt_by_shard(docs: DataFrame, shards: int) -> DataFrame:
 
 
 class Index:
-    def __init__(self, spec: IndexSpec, shards: DataFrame):
-        self.spec, self.shards = spec, shards
+    def __init__(self, spec: IndexSpec, shards: DataFrame, empty: bool = False):
+        """empty: nothing was there to be built."""
+        self.spec, self.shards, self.empty = spec, shards, empty
 
     @classmethod
     def build(cls, docs: DataFrame, spec: IndexSpec | None = None, shards: int | None = None) -> "Index":
@@ -119,23 +126,41 @@ class Index:
         spec = spec or IndexSpec()
         kept = docs.where("text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
         shards = shards or shard_count(kept, spec.shard_bytes)
+        if not shards:
+            return cls(spec, docs.sparkSession.createDataFrame([], SHARD_SCHEMA), True)
         dealt = dealt_by_shard(assign_shards(kept, spec.shard_bytes, shards), shards)
         return cls(spec, dealt.select("shard", "text").mapInArrow(_build(spec), SHARD_SCHEMA))
 
-    def count(self, patterns: list[str] | DataFrame) -> DataFrame:
-        """(pattern, n): how often each pattern occurs. A list or a DataFrame with a column pattern; repeats count once."""
-        return self.counted(patterns).groupBy("pattern").agg(F.sum("n").alias("n"))
-
-    def counted(self, patterns: list[str] | DataFrame) -> DataFrame:
-        """(pattern, n) with a row per task, not yet added up; rows of zero are left out but for each task's."""
-        spark = self.shards.sparkSession
+    def batch(self, patterns: list[str] | DataFrame) -> DataFrame:
+        """The distinct patterns, (pattern), of a list or of a DataFrame with such a column."""
         if isinstance(patterns, DataFrame):
-            rows = patterns.select("pattern").where("pattern is not null").distinct().limit(BATCH + 1).collect()
-            patterns = [r.pattern for r in rows]
-        batch = sorted(set(patterns))
-        if len(batch) > BATCH:
-            raise ValueError(f"count at most {BATCH} patterns at a time")
-        held, spec = spark.sparkContext.broadcast(batch), self.spec
+            return durable(patterns.select("pattern").where("pattern is not null").distinct(), "batch")
+        return self.shards.sparkSession.createDataFrame([(p,) for p in sorted(set(patterns))], "pattern string")
+
+    def count(self, patterns: list[str] | DataFrame) -> DataFrame:
+        """(pattern, n): how often each pattern occurs, 0 included. A list or a DataFrame with a column pattern; repeats count once.
+        An index built over no documents gives no rows."""
+        batch = self.batch(patterns)
+        if self.empty:
+            return batch.selectExpr("pattern", "0L as n").where("false")
+        found = self.counted(batch).groupBy("pattern").agg(F.sum("n").alias("n"))
+        return batch.join(found, "pattern", "left").select("pattern", F.coalesce("n", F.lit(0)).alias("n"))
+
+    def counted(self, batch: DataFrame) -> DataFrame:
+        """(pattern, n) with a row for each pattern that occurs in a task's shards, not yet added up.
+
+        batch: distinct patterns. What a task emits is bounded by the patterns that it meets, not by the batch.
+        """
+        slices = -(-batch.count() // BATCH)
+        out = None
+        for k in range(max(1, slices)):
+            part = batch if slices <= 1 else batch.where(F.pmod(F.xxhash64("pattern"), F.lit(slices)) == k)
+            found = self.counted_slice(sorted(r.pattern for r in part.collect()))
+            out = found if out is None else out.unionByName(found)
+        return out
+
+    def counted_slice(self, patterns: list[str]) -> DataFrame:
+        held, spec = self.shards.sparkSession.sparkContext.broadcast(patterns), self.spec
 
         def run(batches):
             total = None
@@ -145,11 +170,10 @@ class Index:
                     n = ix.count(held.value)
                     total = n if total is None else total + n
             if total is not None:
-                yield pa.record_batch([pa.array(held.value, pa.string()), pa.array(total, pa.int64())], ["pattern", "n"])
+                met = np.flatnonzero(total)
+                yield pa.record_batch([pa.array([held.value[k] for k in met.tolist()], pa.string()), pa.array(total[met], pa.int64())], ["pattern", "n"])
 
-        zero = spark.createDataFrame([(p, 0) for p in batch[:1]], "pattern string, n long")
-        found = self.shards.select("blob").mapInArrow(run, "pattern string, n long")
-        return found.unionByName(zero.where("false")) if batch else zero
+        return self.shards.select("blob").mapInArrow(run, "pattern string, n long")
 
     def work(self, patterns: list[str]) -> DataFrame:
         """(shard, measure, value): the elementary steps that a batch takes in each shard, CPU nanoseconds among them."""
@@ -183,23 +207,22 @@ class Index:
         """(req, shard, glyph, i, rank) from (req, shard, glyph, i): occurrences of a glyph among the first i symbols of a
         shard's transform; null beyond it or without the shard. Requests meet their shard's bytes once, by a join."""
         spec = self.spec
-        asked = requests.groupBy("shard").agg(F.collect_list(F.struct("req", "glyph", "i")).alias("asked"))
+        salts = 1 + requests.count() // ASKED
+        asked = requests.groupBy("shard", F.pmod(F.xxhash64("req"), F.lit(salts)).alias("salt")).agg(F.collect_list(F.struct("req", "glyph", "i")).alias("asked"))
 
         def run(batches):
             for b in batches:
-                for shard, blob, asked in zip(b.column(0).to_pylist(), b.column(1), b.column(2).to_pylist()):
-                    ix = ShardIndex.load(blob.as_buffer(), spec.structure, spec.layout, spec.unit, **spec.stored()) if blob.is_valid else None
-                    codes = ix.encode([a["glyph"] for a in asked])[0][:, -1] if ix else [-1] * len(asked)
-                    ranks = []
-                    for a, c in zip(asked, codes):
-                        if ix is None or not 0 <= a["i"] <= ix.n:
-                            ranks.append(None)
-                        elif c < 0:
-                            ranks.append(0)
-                        else:
-                            ranks.append(int(ix.before(np.array([c]), np.array([a["i"]]), Work())[0] - ix.c_before[c]))
-                    cols = [[a["req"] for a in asked], [shard] * len(asked), [a["glyph"] for a in asked], [a["i"] for a in asked], ranks]
-                    yield pa.record_batch([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64()))], ["req", "shard", "glyph", "i", "rank"])
+                for shard, blob, asked in zip(b.column(0).to_pylist(), b.column(1), b.column(2)):
+                    a = {f: asked.values.field(f) for f in ("req", "glyph", "i")}
+                    i, ranks = a["i"].to_numpy(), pa.nulls(len(asked), pa.int64())
+                    if blob.is_valid:
+                        ix = ShardIndex.load(blob.as_buffer(), spec.structure, spec.layout, spec.unit, **spec.stored())
+                        codes = ix.encode(a["glyph"].to_pylist())[0][:, -1]
+                        inside = (i >= 0) & (i <= ix.n)
+                        ok, found = inside & (codes >= 0), np.zeros(len(i), np.int64)
+                        found[ok] = ix.before(codes[ok], i[ok], Work()) - ix.c_before[codes[ok]]
+                        ranks = pa.array(found, mask=~inside)
+                    yield pa.record_batch([a["req"], pa.array([shard] * len(i), pa.int64()), a["glyph"], a["i"], ranks], ["req", "shard", "glyph", "i", "rank"])
 
         return asked.join(self.shards.select("shard", "blob"), "shard", "left").select("shard", "blob", "asked").mapInArrow(run, "req long, shard long, glyph string, i long, rank long")
 
@@ -249,5 +272,7 @@ class SplitIndex:
     def count(self, patterns: list[str]) -> DataFrame:
         if any(not 0 < len(p) <= self.longest for p in patterns):
             raise ValueError(f"patterns have 1 to {self.longest} characters")
-        more = self.overlaps.counted(patterns).select("pattern", (-F.col("n")).alias("n"))
-        return self.pieces.counted(patterns).unionByName(more).groupBy("pattern").agg(F.sum("n").alias("n"))
+        batch = self.pieces.batch(patterns)
+        more = self.overlaps.counted(batch).select("pattern", (-F.col("n")).alias("n"))
+        found = self.pieces.counted(batch).unionByName(more).groupBy("pattern").agg(F.sum("n").alias("n"))
+        return batch.join(found, "pattern", "left").select("pattern", F.coalesce("n", F.lit(0)).alias("n"))

@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from symrank.session import durable
 
+from .prefix import previous
+
 
 def explode_symbols(docs: DataFrame, unit: str = "char") -> DataFrame:
     """(doc_id, off, glyph): one row per symbol, then one for the terminator, whose glyph is the empty string."""
@@ -62,7 +64,7 @@ def by_suffix_sort(docs: DataFrame) -> DataFrame:
 def by_doubling(docs: DataFrame, q: int = 8) -> DataFrame:
     """(pos, doc_id, off, glyph): the same by rank doubling; every window is over one class of equal ranks.
 
-    The rank of a suffix is the number of suffixes that are smaller by their first h symbols; a round doubles h by
+    The rank of a suffix is the number of suffixes that are smaller by their first h symbols, first q; a round doubles h by
     joining each suffix with the one h further. Classes of one are done and only looked up. Each round is written to the
     shared folder.
     """
@@ -71,9 +73,19 @@ def by_doubling(docs: DataFrame, q: int = 8) -> DataFrame:
     t = t.select("doc_id", (F.col("i") - 1).cast("long").alias("off"), F.expr(f"substring(text, i, {q})").alias("key"), (F.length("text") - F.col("i") + 1 < q).alias("closed"), F.when(F.col("i") == 1, "").otherwise(F.expr("substring(text, i - 1, 1)")).alias("glyph"))
     # a key that reaches its terminator is decided by the document
     t = t.withColumn("tie", F.when(F.col("closed"), F.col("doc_id")))
-    keys = t.groupBy("key", "tie").agg(F.count("*").alias("size"))
-    smaller = Window.orderBy(F.col("key"), F.col("tie").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, -1)
-    keys = keys.withColumn("rank", F.coalesce(F.sum("size").over(smaller), F.lit(0)))
+    keys = durable(t.groupBy("key", "tie").agg(F.count("*").alias("size")), "keys")
+    keys = keys.withColumn("rank", F.lit(0).cast("long"))
+    # smaller keys: those with a smaller first symbol, and so on by longer prefixes; a window holds the prefixes that go on
+    # from one shorter prefix, and at the end the keys of one
+    before = ""
+    for n in (1, 2, 4, q - 1):
+        sums = keys.groupBy(F.substring("key", 1, n).alias("p")).agg(F.sum("size").alias("s"))
+        inside = Window.partitionBy(F.substring("p", 1, len(before))).orderBy("p").rowsBetween(Window.unboundedPreceding, -1)
+        less = sums.select(F.col("p").alias("q"), F.coalesce(F.sum("s").over(inside), F.lit(0)).alias("less"))
+        keys = keys.join(less, F.substring("key", 1, n) == F.col("q")).withColumn("rank", F.col("rank") + F.col("less")).drop("q", "less")
+        before = "x" * n
+    inside = Window.partitionBy(F.substring("key", 1, q - 1)).orderBy(F.col("key"), F.col("tie").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, -1)
+    keys = keys.withColumn("rank", F.col("rank") + F.coalesce(F.sum("size").over(inside), F.lit(0)))
     ranks = t.join(keys.withColumnsRenamed({"key": "key2", "tie": "tie2"}), F.expr("key = key2 and tie <=> tie2")).select("doc_id", "off", "glyph", "rank", "size")
     ranks, h = durable(ranks, "ranks"), q
     while not (open_ := ranks.where("size > 1")).isEmpty():
@@ -102,12 +114,12 @@ def joined(s: DataFrame, n: int) -> DataFrame:
 
 
 def runs(s: DataFrame, by: list[str], order: str, value: str) -> DataFrame:
-    """(…, runs): maximal runs of equal values."""
-    over = Window.partitionBy(*by).orderBy(order) if by else Window.orderBy(order)
-    return s.withColumn("_new", ~F.col(value).eqNullSafe(F.lag(value).over(over)) | (F.row_number().over(over) == 1)).groupBy(*by).agg(F.count_if("_new").alias("runs"))
+    """(…, runs): maximal runs of equal values, none of them null; orders are distinct."""
+    told = previous(s, by, order, value, "_before")
+    return told.groupBy(*by).agg(F.count_if(F.col("_before").isNull() | (F.col("_before") != F.col(value))).alias("runs"))
 
 
 def runs_of_ones(ones: DataFrame) -> DataFrame:
     """(bv, runs): runs of neighbouring members of each set."""
-    over = Window.partitionBy("bv").orderBy("x")
-    return ones.withColumn("_gap", F.col("x") - F.coalesce(F.lag("x").over(over), F.lit(-2))).groupBy("bv").agg(F.count_if(F.col("_gap") > 1).alias("runs"))
+    told = previous(ones.withColumn("_x", F.col("x")), ["bv"], "x", "_x", "_before")
+    return told.groupBy("bv").agg(F.count_if(F.col("_before").isNull() | (F.col("x") - F.col("_before") > 1)).alias("runs"))

@@ -46,9 +46,10 @@ RANKED = f"with {NAMES}, {REQ}, c as (select distinct i, (select count(*) from o
 BATCH = 50_000
 GRAMS = f"""
 chunk as (select doc_id, text, unnest(range(0, length(text) // 256 + 1)) as c from documents where text is not null),
-hashed as (select *, md5(doc_id || ':' || c) as h from chunk),
-drawn as (select h, doc_id, c, text, c * 256 + ('0x' || substr(h, 1, 4))::bigint % 256 as off from hashed),
-batch as (select distinct pattern from (select substring(text, off + 1, 20) as pattern from drawn where off + 20 <= length(text) order by h, doc_id, c limit {BATCH})),
+draw as (select doc_id, text, c, unnest(range(0, (select greatest(1, ceil({2 * BATCH}.0 / count(*)))::bigint from chunk))) as d from chunk),
+hashed as (select *, md5(doc_id || ':' || c || ':' || d) as h from draw),
+drawn as (select h, doc_id, c, d, text, c * 256 + ('0x' || substr(h, 1, 4))::bigint % 256 as off from hashed),
+batch as (select distinct pattern from (select substring(text, off + 1, 20) as pattern from drawn where off + 20 <= length(text) order by h, doc_id, c, d limit {BATCH})),
 part as (select substring(text, c * 256 + 1, 275) as t from chunk),
 gram as (select substring(t, j, 20) as pattern from part, unnest(range(1, least(256, length(t) - 19) + 1)) u(j) where length(t) >= 20)
 """
@@ -98,10 +99,10 @@ def _hk_sql(k: int) -> str:
     return f"select {k} as k, n::bigint as n, round(hk, 6) as hk from (select sum(fc) as n, sum(fc * log2(fc) - s) / sum(fc) as hk from (select ctx, sum(f)::double as fc, sum(f * log2(f)) as s from (select g, substring(g, 1, {k}) as ctx, count(*)::double as f from (select substring(t, j, {k + 1}) as g from (select substring(text, c * 256 + 1, {256 + k}) as t from (select text, unnest(range(0, length(text) // 256 + 1)) as c from documents where text is not null)), unnest(range(1, greatest(1, least(256, length(t) - {k}) + 1))) u(j) where length(t) > {k}) group by 1, 2) group by ctx))"
 
 
-@query("q_entropy_hk", " union all ".join(_hk_sql(k) for k in (1, 2)))
+@query("q_entropy_hk", " union all ".join(_hk_sql(k) for k in (1, 2, 3, 4)))
 def q_entropy_hk(spark, sf):
     docs, out = corpus(spark, sf, "all"), None
-    for k in (1, 2):
+    for k in (1, 2, 3, 4):
         part = T.hk(docs, k).select(F.lit(k).alias("k"), "n", r6("hk").alias("hk"))
         out = part if out is None else out.unionByName(part)
     return out
@@ -230,7 +231,7 @@ def q_neighbours_event_times(spark, sf):
     e = table(spark, sf, "events", "event_type", "ts").select(F.expr(f"cast(case event_type {_TYPE_SQL} end as bigint)").alias("bv"), F.unix_micros(F.col("ts").cast("timestamp")).alias("x"))
     first = e.agg(F.min("x")).first()[0]
     r = spark.range(300).select(F.col("id").alias("req"), (F.col("id") % 5).alias("bv"), (F.col("id") * 7_000_000_000 + first).alias("i"))
-    return B.neighbours(e, r)
+    return B.neighbours(e, r, 33)  # blocks of some two hours
 
 
 _POST = "post as (select distinct tok, doc_id as x from (select unnest(regexp_extract_all(lower(text), '[a-z]+')) as tok, doc_id from documents))"
@@ -247,12 +248,24 @@ _SQL_LISTS = f"with {_POST}, l as (select tok, list(x order by x) as xs, count(*
 
 @query("q_inverted_lists", _SQL_LISTS)
 def q_inverted_lists(spark, sf):
-    """Rank and neighbours on inverted lists, each stored as bytes by an aggregate and asked by functions on bytes."""
-    from symrank.functions import udfs
+    """Rank and neighbours on inverted lists of 20 documents or more, each stored as bytes and asked all its numbers at once."""
+    return _near_lists(spark, sf, "zs", F.lit(97).cast("long"))
 
-    lists = postings(spark, sf).groupBy("tok").agg(udfs.zs_pack("x").alias("blob")).withColumn("n", udfs.bv_count("blob")).where("n >= 20")
-    r = lists.withColumn("i", F.explode(F.transform(F.sequence(F.lit(0), F.lit(9)), lambda k: (k * 97).cast("long"))))
-    return r.select("tok", "n", "i", udfs.bv_rank("blob", "i").alias("rank"), udfs.bv_predecessor("blob", "i").alias("predecessor"), udfs.bv_successor("blob", "i").alias("successor"))
+
+def long_lists(spark: SparkSession, sf: str, least: int = 20) -> tuple[DataFrame, DataFrame]:
+    """((key, x), (key, n)): the inverted lists of `least` documents or more; what is shorter is left out before anything is packed."""
+    post = durable(postings(spark, sf).withColumnRenamed("tok", "key"), "postings")
+    sizes = post.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") >= least)
+    return post.join(sizes.select("key"), "key", "left_semi"), sizes
+
+
+def _near_lists(spark: SparkSession, sf: str, structure: str, step) -> DataFrame:
+    from symrank.operators.postings import Postings
+
+    sets, sizes = long_lists(spark, sf)
+    lists = Postings.build(sets, structure)
+    asked = sizes.select("key", F.explode(F.transform(F.sequence(F.lit(0), F.lit(9)), lambda k: k * step)).alias("i"))
+    return lists.near(asked).join(sizes, "key").select(F.col("key").alias("tok"), "n", "i", "rank", "predecessor", "successor")
 
 
 # ---------------------------------------------------------------- parts of the structures

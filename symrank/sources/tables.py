@@ -85,13 +85,25 @@ CHUNK = 256
 
 
 def patterns(docs: DataFrame, count: int, length: int = 20) -> DataFrame:
-    """(pid, pattern): substrings at places that a hash picks, one for each chunk of text, the `count` least hashes first.
+    """(pid, pattern): `count` substrings at places that hashes pick, the least hashes first.
 
-    The order is total and made of MD5 only, so any engine draws the same batch.
+    Every chunk of text has as many draws, about twice as many as are wanted; a place may be drawn twice. The order is
+    total and made of MD5 only, so any engine draws the same batch.
     """
-    chunks = docs.where("text is not null").select("doc_id", "text", F.explode(F.sequence(F.lit(0), F.floor(F.length("text") / CHUNK))).alias("c"))
-    h = F.md5(F.concat_ws(":", F.col("doc_id").cast("string"), F.col("c").cast("string")).cast("binary"))
-    drawn = chunks.withColumn("h", h).withColumn("off", F.col("c") * CHUNK + F.conv(F.substring("h", 1, 4), 16, 10).cast("bigint") % CHUNK)
-    drawn = drawn.where(F.col("off") + length <= F.length("text")).select("h", "doc_id", "c", F.expr(f"substring(text, int(off + 1), {length})").alias("pattern"))
-    top = drawn.orderBy("h", "doc_id", "c").limit(count)
+    cut = F.expr(f"transform(sequence(0, int(length(text) div {CHUNK})), c -> struct(c, substring(text, c * {CHUNK} + 1, {CHUNK + length - 1}) as t))")
+    texts = docs.where("text is not null")
+    sizes = texts.agg(F.sum(F.expr(f"length(text) div {CHUNK} + 1")).alias("n")).first()
+    draws = max(1, -(-2 * count // max(1, sizes.n or 0)))
+    drawn = texts.select("doc_id", F.explode(cut).alias("x")).select("doc_id", "x.c", "x.t").withColumn("d", F.explode(F.sequence(F.lit(0), F.lit(draws - 1))))
+    h = F.md5(F.concat_ws(":", F.col("doc_id").cast("string"), F.col("c").cast("string"), F.col("d").cast("string")).cast("binary"))
+    drawn = drawn.withColumn("h", h).withColumn("off", F.conv(F.substring("h", 1, 4), 16, 10).cast("int") % CHUNK)
+    drawn = drawn.where(F.col("off") + length <= F.length("t")).select("h", "doc_id", "c", "d", F.expr(f"substring(t, off + 1, {length})").alias("pattern"))
+    top = drawn.orderBy("h", "doc_id", "c", "d").limit(count)
     return top.select(F.conv(F.substring("h", 1, 15), 16, 10).cast("bigint").alias("pid"), "pattern")
+
+
+def read_patterns(spark: SparkSession, path: str, fmt: str = "text", col: str = "value") -> DataFrame:
+    """(pattern) from a path: the lines of text files, or a column of another format."""
+    if fmt not in FORMATS:
+        raise ValueError(f"unknown format {fmt!r}")
+    return spark.read.format(fmt).load(path).select(F.col(col).alias("pattern")).where("pattern is not null").distinct()
