@@ -102,6 +102,39 @@ class Plain:
         return cls(Bits.of(a))
 
 
+class SortedArray:
+    """The members themselves, searched by bisection."""
+
+    kind = "sorted"
+
+    def __init__(self, x: np.ndarray, m: int):
+        self.x, self.m, self.n = x, m, len(x)
+
+    @classmethod
+    def build(cls, x, m, **_):
+        return cls(np.asarray(x, np.int64), m)
+
+    def rank(self, i, work):
+        work.add("compared", len(i) * max(1, self.n.bit_length()))
+        return np.searchsorted(self.x, i)
+
+    def select(self, k, work):
+        return self.x[k]
+
+    def size(self):
+        return 64 * self.n, 0
+
+    def info(self):
+        return {"ell": 0, "filled": 0}
+
+    def arrays(self):
+        return {"x": self.x, "head": np.array([self.m])}
+
+    @classmethod
+    def of(cls, a, **_):
+        return cls(a["x"], int(a["head"][0]))
+
+
 class EliasFano:
     """Remainders in order, and bucket sizes in unary: a zero for each member, a one after each bucket."""
 
@@ -313,6 +346,7 @@ class SplitUpper:
 #: Structure name: class and the options it implies.
 STRUCTURES = {
     "plain": (Plain, {}),
+    "sorted": (SortedArray, {}),
     "ef_library": (EliasFano, {"trim": False, "width": "qfloor1", "probe": "linear", "bounds": "two_select"}),
     "ef_trimmed": (EliasFano, {"trim": True, "width": "qfloor1", "probe": "binary", "bounds": "select_scan"}),
     "zs": (ZeroSkip, {"width": "best"}),

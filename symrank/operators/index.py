@@ -116,14 +116,17 @@ def dealt_by_shard(docs: DataFrame, shards: int) -> DataFrame:
 
 
 class Index:
-    def __init__(self, spec: IndexSpec, shards: DataFrame, empty: bool = False):
-        """empty: nothing was there to be built."""
-        self.spec, self.shards, self.empty = spec, shards, empty
+    def __init__(self, spec: IndexSpec, shards: DataFrame, empty: bool = False, groups: DataFrame | None = None):
+        """empty: nothing was there to be built. groups: (shard, by), the group of documents that a shard holds."""
+        self.spec, self.shards, self.empty, self.groups = spec, shards, empty, groups
 
     @classmethod
-    def build(cls, docs: DataFrame, spec: IndexSpec | None = None, shards: int | None = None) -> "Index":
-        """docs: (doc_id, text), ids distinct. Null texts are left out, empty ones hold their terminator."""
+    def build(cls, docs: DataFrame, spec: IndexSpec | None = None, shards: int | None = None, by: str | None = None) -> "Index":
+        """docs: (doc_id, text), ids distinct. Null texts are left out, empty ones hold their terminator. With `by`, a column of
+        docs, a shard holds documents of one group only, so that counts can be asked by group and other shards left out."""
         spec = spec or IndexSpec()
+        if by is not None:
+            return cls.grouped(docs, spec, by)
         kept = docs.where("text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
         shards = shards or shard_count(kept, spec.shard_bytes)
         if not shards:
@@ -131,6 +134,45 @@ class Index:
         dealt = dealt_by_shard(assign_shards(kept, spec.shard_bytes, shards), shards)
         return cls(spec, dealt.select("shard", "text").mapInArrow(_build(spec), SHARD_SCHEMA))
 
+    @classmethod
+    def grouped(cls, docs: DataFrame, spec: IndexSpec, by: str) -> "Index":
+        kept = docs.where("text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col(by).cast("string").alias("by"))
+        sizes = kept.groupBy("by").agg(F.sum(F.octet_length("text")).alias("bytes"))
+        # a group's shards have consecutive numbers, as many as its bytes ask for
+        sizes = exclusive(sizes.withColumn("n", F.expr(f"1 + bytes div {spec.shard_bytes}")).withColumn("at", F.xxhash64("by")), [], "at", "n", "first", 48)
+        sizes = durable(sizes.select("by", "first", "n"), "groups")
+        count = sizes.agg(F.sum("n")).first()[0]
+        if not count:
+            return cls(spec, docs.sparkSession.createDataFrame([], SHARD_SCHEMA), True, sizes.selectExpr("first as shard", "by"))
+        dealt = kept.join(sizes.withColumnRenamed("by", "g"), F.expr("by <=> g")).withColumn("shard", F.col("first") + F.pmod(F.xxhash64("doc_id"), F.col("n")))
+        groups = sizes.select(F.explode(F.sequence("first", F.col("first") + F.col("n") - 1)).alias("shard"), "by")
+        rows = dealt_by_shard(dealt.select("shard", "doc_id", "text"), count).select("shard", "text").mapInArrow(_build(spec), SHARD_SCHEMA)
+        return cls(spec, rows, False, groups)
+
+    def only(self, groups: list) -> "Index":
+        """The index over these groups: the others' shards are not read."""
+        wanted = self.groups.where(F.col("by").isin(groups))
+        return Index(self.spec, self.shards.join(F.broadcast(wanted.select("shard")), "shard", "left_semi"), self.empty, wanted)
+
+    def count_by(self, patterns: list[str] | DataFrame) -> DataFrame:
+        """(by, pattern, n): how often each pattern occurs in the documents of each group, 0 included."""
+        batch = self.batch(patterns)
+        spec, held = self.spec, self.shards.sparkSession.sparkContext.broadcast(sorted(r.pattern for r in batch.limit(BATCH + 1).collect()))
+        if len(held.value) > BATCH:
+            raise ValueError(f"by groups, at most {BATCH} patterns can be counted at a time")
+
+        def run(batches):
+            for b in batches:
+                for shard, blob in zip(b.column(0).to_pylist(), b.column(1)):
+                    n = ShardIndex.load(blob.as_buffer(), spec.structure, spec.layout, spec.unit, **spec.stored()).count(held.value)
+                    met = np.flatnonzero(n)
+                    yield pa.record_batch([pa.array([shard] * len(met), pa.int64()), pa.array([held.value[k] for k in met.tolist()], pa.string()), pa.array(n[met], pa.int64())], ["shard", "pattern", "n"])
+
+        found = self.shards.select("shard", "blob").mapInArrow(run, "shard long, pattern string, n long")
+        found = found.join(self.groups, "shard").groupBy("by", "pattern").agg(F.sum("n").alias("n")).withColumnsRenamed({"by": "g", "pattern": "p"})
+        every = self.groups.select("by").distinct().join(F.broadcast(batch))
+        return every.join(found, F.expr("by <=> g and pattern = p"), "left").select("by", "pattern", F.coalesce("n", F.lit(0)).alias("n"))
+
     def batch(self, patterns: list[str] | DataFrame) -> DataFrame:
         """The distinct patterns, (pattern), of a list or of a DataFrame with such a column."""
         if isinstance(patterns, DataFrame):

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import sys
+import time
 from dataclasses import replace
 
 import numpy as np
@@ -10,6 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from symrank.functions import sizing
 from symrank.kernels.bits import Work
 from symrank.kernels.shard import ShardIndex, concatenated, suffix_order, transform
 from symrank.operators import bitvec as B
@@ -27,6 +29,7 @@ INDEXES = {
     "ef_trimmed joined two_level": IndexSpec("ef_trimmed", probe="two_level"),
     "ef_trimmed joined balanced": IndexSpec("ef_trimmed", width="balanced"),
     "ef_trimmed per_symbol": IndexSpec("ef_trimmed", "per_symbol", probe="auto"),
+    "sorted joined": IndexSpec("sorted"),
     "zs joined": IndexSpec("zs"),
     "zs per_symbol": IndexSpec("zs", "per_symbol"),
     "pu joined": IndexSpec("pu"),
@@ -51,14 +54,17 @@ def measure(docs: DataFrame, batch: list[str], specs: dict[str, IndexSpec] | Non
         texts = [t for _, t in sorted(zip(rows.column("doc_id").to_pylist(), rows.column("text").to_pylist()))]
         codes, alphabet, doc = concatenated(texts, unit)
         s = transform(codes, suffix_order(codes, doc, len(alphabet) + 1))
+        freq = np.bincount(s)
+        freq = freq[freq > 0]
+        h0_bits = float((freq * np.log2(len(s) / freq)).sum())
         out = []
         for name, spec in specs.items():
             ix, work = ShardIndex.of_transform(s, alphabet, spec.structure, spec.layout, unit, **spec.options()), Work()
             n = int(ix.count(held.value, work).sum())
             payload, directory = ix.size()
-            facts = dict(work)
-            for part in ix.info()[:1] if spec.layout == "joined" else []:
-                facts |= {"ell": part["ell"], "pct_filled": 100.0 * part["filled"] / max(1, -(-part["m"] >> part["ell"] << 0) if part["ell"] == 0 else -(-part["m"] // (1 << part["ell"])))}
+            facts = dict(work) | {"stored_bits": 8 * len(ix.dump()), "h0_bits": h0_bits}
+            if parts := ix.info():
+                facts |= {"ell": parts[0]["ell"], "filled": sum(p["filled"] for p in parts), "buckets": sum(sizing.buckets(p["m"], p["ell"]) for p in parts)}
             out += [(key[0].as_py(), name, ix.n, payload, directory, len(held.value), n, m, float(v)) for m, v in facts.items()]
         types = [pa.int64(), pa.string(), *[pa.int64()] * 5, pa.string(), pa.float64()]
         return pa.table([pa.array(c, t) for c, t in zip(zip(*out), types)], names=[c.split()[0] for c in MEASURES.split(", ")])
@@ -67,14 +73,28 @@ def measure(docs: DataFrame, batch: list[str], specs: dict[str, IndexSpec] | Non
     return dealt.groupBy("shard").applyInArrow(run, MEASURES)
 
 
+STEPS = ("ranks", "requests", "selects", "scanned_bits", "compared", "popcount_words", "summed_sizes", "summed_classes", "levels")
+#: The index that query times are set against.
+AGAINST = "wt_huffman"
+
+
 def summary(measured: DataFrame) -> DataFrame:
-    """(index, bits_per_symbol, directory_per_symbol, occurrences, and each measure per pattern and shard)."""
+    """A row per index: bits per symbol as payload, with directories, as stored, and beyond the entropy; width and share of
+    buckets that are filled (joined: of the one vector; per symbol: of all); occurrences; steps and CPU time per pattern and
+    shard, and how many times faster than AGAINST, if that was measured."""
     size = measured.groupBy("index", "shard").agg(F.first("n").alias("n"), F.first("payload_bits").alias("p"), F.first("directory_bits").alias("d"), F.first("occurrences").alias("o"), F.first("patterns").alias("k"))
-    size = size.groupBy("index").agg((F.sum("p") / F.sum("n")).alias("bits_per_symbol"), (F.sum("d") / F.sum("n")).alias("directory_per_symbol"), F.sum("o").alias("occurrences"), F.sum("k").alias("k"))
-    steps = measured.groupBy("index").pivot("measure", ["ranks", "requests", "selects", "scanned_bits", "compared", "popcount_words", "summed_sizes", "summed_classes", "levels", "cpu_ns"]).agg(F.sum("value"))
-    out = size.join(steps, "index")
-    per = [(F.coalesce(F.col(c), F.lit(0.0)) / F.col("k")).alias(c) for c in ("ranks", "requests", "selects", "scanned_bits", "compared", "popcount_words", "summed_sizes", "summed_classes", "levels")]
-    return out.select("index", "bits_per_symbol", "directory_per_symbol", "occurrences", *per, (F.coalesce("cpu_ns", F.lit(0.0)) / F.col("k") / 1000).alias("cpu_us"))
+    size = size.groupBy("index").agg((F.sum("p") / F.sum("n")).alias("bits_per_symbol"), (F.sum("d") / F.sum("n")).alias("directory_per_symbol"), F.sum("o").alias("occurrences"), F.sum("k").alias("k"), F.sum("n").alias("n"))
+    steps = measured.groupBy("index").pivot("measure", [*STEPS, "cpu_ns", "stored_bits", "h0_bits", "filled", "buckets"]).agg(F.sum("value"))
+    widths = measured.where("measure = 'ell'").groupBy("index").agg(F.min("value").cast("int").alias("ell"))
+    out = size.join(steps, "index").join(widths, "index", "left").withColumn("cpu_us", F.coalesce("cpu_ns", F.lit(0.0)) / F.col("k") / 1000)
+    against = F.broadcast(out.where(F.col("index") == AGAINST).groupBy().agg(F.max("cpu_us").alias("against")))
+    per = [(F.coalesce(F.col(c), F.lit(0.0)) / F.col("k")).alias(c) for c in STEPS]
+    return out.join(against).select(
+        "index", "n", "bits_per_symbol", "directory_per_symbol", (F.col("stored_bits") / F.col("n")).alias("stored_per_symbol"),
+        (F.col("h0_bits") / F.col("n")).alias("h0"), (F.col("bits_per_symbol") - F.col("h0_bits") / F.col("n")).alias("over_h0"),
+        "ell", F.when(F.col("filled") > 0, 100 * F.col("filled") / F.col("buckets")).alias("pct_filled"),
+        "occurrences", *per, "cpu_us", (F.col("against") / F.col("cpu_us")).alias("times_faster"),
+    )
 
 
 def compare(spark: SparkSession, sf: str, names: list[str], count: int | None = None, specs: dict[str, IndexSpec] | None = None) -> DataFrame:
@@ -82,7 +102,7 @@ def compare(spark: SparkSession, sf: str, names: list[str], count: int | None =
     for name in names:
         docs = corpus(spark, sf, name)
         batch = [r.pattern for r in patterns(docs, BATCH if count is None else count).collect()]
-        part = summary(measure(docs, batch, specs)).withColumn("corpus", F.lit(name))
+        part = summary(durable(measure(docs, batch, specs), "measured")).withColumn("corpus", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -126,17 +146,17 @@ def alphabets(spark: SparkSession, sf: str) -> DataFrame:
     specs = {k: INDEXES[k] for k in ("ef_trimmed joined", "zs joined", "pu joined", "wt_balanced", "wt_huffman")}
     for unit in ("byte", "char", "token"):
         batch = [r.pattern for r in (phrases(docs, BATCH) if unit == "token" else patterns(docs, BATCH)).collect()]
-        part = summary(measure(docs, batch, specs, unit)).withColumn("unit", F.lit(unit))
+        part = summary(durable(measure(docs, batch, specs, unit), "measured")).withColumn("unit", F.lit(unit))
         out = part if out is None else out.unionByName(part)
     return out
 
 
 def scale_out(spark: SparkSession, sf: str, counts: tuple[int, ...] = (1, 2, 7)) -> DataFrame:
-    """(shards, bits_per_symbol, occurrences): the same counts from any number of shards, at what size."""
+    """(shards, bits_per_symbol, stored_per_symbol, occurrences, cpu_us): the same counts from any number of shards, at what cost."""
     docs, out = corpus(spark, sf, "conv"), None
     batch = [r.pattern for r in patterns(docs, BATCH).collect()]
     for k in counts:
-        part = summary(measure(docs, batch, {"zs joined": INDEXES["zs joined"]}, shards=k)).select(F.lit(k).alias("shards"), "bits_per_symbol", "occurrences")
+        part = summary(durable(measure(docs, batch, {"zs joined": INDEXES["zs joined"]}, shards=k), "measured")).select(F.lit(k).alias("shards"), "bits_per_symbol", "stored_per_symbol", "occurrences", "cpu_us")
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -166,6 +186,42 @@ def width_sweep(spark: SparkSession, sf: str, name: str) -> DataFrame:
     return swept.join(F.broadcast(best)).withColumn("is_best", F.col("ell") == F.col("best")).drop("best")
 
 
+def exchanges(df: DataFrame) -> list[dict]:
+    """Runs df and tells of each shuffle in its final plan: bytes and records written, and partitions."""
+    df.collect()
+    out, open_ = [], [df._jdf.queryExecution().executedPlan()]
+    while open_:
+        node = open_.pop()
+        name = node.getClass().getSimpleName()
+        if name == "AdaptiveSparkPlanExec":
+            open_.append(node.executedPlan())
+            continue
+        if name.endswith("QueryStageExec"):
+            open_.append(node.plan())
+            continue
+        if name == "ShuffleExchangeExec":
+            value = lambda k: node.metrics().get(k).get().value()  # noqa: B023, E731
+            out.append({"bytes": value("shuffleBytesWritten"), "records": value("shuffleRecordsWritten"), "partitions": value("numPartitions")})
+        children = node.children()
+        open_ += [children.apply(k) for k in range(children.size())]
+    return out
+
+
+def costs(spark: SparkSession, sf: str, name: str = "all") -> DataFrame:
+    """(index, documents, text_bytes, shuffles, shuffle_bytes, shuffle_records, build_s, index_bytes) of building each index once."""
+    docs, rows = durable(corpus(spark, sf, name), "corpus"), []
+    n, size = docs.agg(F.count("*"), F.sum(F.octet_length("text"))).first()
+    for label in ("ef_library joined", "ef_trimmed joined", "zs joined", "zs per_symbol", "pu joined", "wt_huffman"):
+        began = time.perf_counter()
+        built = Index.build(docs, INDEXES[label]).shards.select(F.octet_length("blob").alias("b")).agg(F.sum("b").alias("b"))
+        moved = [e for e in exchanges(built) if e["records"]]
+        took = time.perf_counter() - began
+        # the last, smallest exchange adds up the shards' sizes
+        deal = max(moved, key=lambda e: e["bytes"])
+        rows.append((label, n, size, len(moved), deal["bytes"], deal["records"], took, built.first().b))
+    return spark.createDataFrame(rows, "index string, documents long, text_bytes long, shuffles long, shuffle_bytes long, shuffle_records long, build_s double, index_bytes long")
+
+
 def main() -> None:
     """python -m symrank.plans.experiments SF_DIR [CORPUS…]: the comparison tables as text."""
     spark = SparkSession.builder.getOrCreate()

@@ -47,18 +47,23 @@ def q_experiment_agreement(spark, sf):
 def q_experiment_ablation(spark, sf):
     """Trimming, bounds of a bucket, and searches inside it, on the joined layout."""
     specs = {f"{s} {b} {p}": IndexSpec(s, bounds=b, probe=p) for s in ("ef_library", "ef_trimmed") for b in ("two_select", "select_scan") for p in ("linear", "binary", "wide", "two_level")}
-    return X.compare(spark, sf, ["conv"], specs=specs).select("corpus", "index", "bits_per_symbol", "selects", "scanned_bits", "compared", "cpu_us", "occurrences")
+    return X.compare(spark, sf, X.ROLES, specs=specs).select("corpus", "index", "bits_per_symbol", "selects", "scanned_bits", "compared", "cpu_us", "occurrences")
 
 
 @query("q_experiment_layouts")
 def q_experiment_layouts(spark, sf):
-    specs = {f"{s} {lay}": IndexSpec(s, lay) for s in ("ef_library", "ef_trimmed", "zs", "pu") for lay in ("joined", "per_symbol")}
-    return X.compare(spark, sf, ["conv", "pages"], specs=specs).select("corpus", "index", "bits_per_symbol", "directory_per_symbol", "compared", "cpu_us", "occurrences")
+    """Joined against per symbol; there each vector of the trimmed form picks its search by its own width."""
+    specs = {f"{s} {lay}": IndexSpec(s, lay, probe="auto" if (s, lay) == ("ef_trimmed", "per_symbol") else None) for s in ("ef_library", "ef_trimmed", "zs", "pu") for lay in ("joined", "per_symbol")}
+    return X.compare(spark, sf, X.ROLES, specs=specs).select("corpus", "index", "bits_per_symbol", "directory_per_symbol", "over_h0", "compared", "cpu_us", "occurrences")
 
 
 @query("q_experiment_widths")
 def q_experiment_widths(spark, sf):
-    return X.width_sweep(spark, sf, "conv")
+    out = None
+    for name in X.ROLES:
+        part = X.width_sweep(spark, sf, name).withColumn("corpus", F.lit(name))
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 query("q_experiment_alphabets")(X.alphabets)
@@ -94,12 +99,9 @@ _PHRASES = ("tion", " the ", "ment", "lich", "ción")
 
 @query("q_phrase_by_lang", "select lang, p as pattern, coalesce(sum(len(list_filter(range(1, greatest(1, length(t) - length(p) + 2)), lambda i: i <= 256 and substring(t, i, length(p)) = p))), 0)::bigint as n from (select lang, p, substring(text, c * 256 + 1, 255 + length(p)) as t from (select lang, text, unnest(range(0, length(text) // 256 + 1)) as c from documents), (values ('tion'), (' the '), ('ment'), ('lich'), ('ción')) v(p)) group by all")
 def q_phrase_by_lang(spark, sf):
-    """Counts per language from one index per language."""
-    docs, out = table(spark, sf, "documents", "doc_id", "text", "lang"), None
-    for lang in [r.lang for r in docs.select("lang").distinct().orderBy("lang").collect()]:
-        part = Index.build(docs.where(F.col("lang") == lang), IndexSpec("pu")).count(list(_PHRASES)).withColumn("lang", F.lit(lang))
-        out = part if out is None else out.unionByName(part)
-    return out
+    """Counts per language from one index whose shards hold one language each."""
+    docs = table(spark, sf, "documents", "doc_id", "text", "lang")
+    return Index.build(docs, IndexSpec("pu"), by="lang").count_by(list(_PHRASES)).withColumnRenamed("by", "lang")
 
 
 @query("q_line_repeats", "select md5(line) as line, count(*) as n, count(distinct doc_id) as docs from (select doc_id, unnest(string_split(text, chr(10))) as line from documents) where length(line) >= 10 group by 1 having count(*) > 1")
@@ -304,7 +306,7 @@ def _local(df):
 def q_stream_dedup(spark, sf):
     """Every event twice in a stream, once in the result."""
     e = event_stream(spark, sf)
-    return streams.drain(streams.replayed(e.union(event_stream(spark, sf))).select("event_id")).agg(F.count_distinct("event_id").alias("n"))
+    return streams.drain(streams.replayed(e.union(event_stream(spark, sf))).select("event_id")).agg(F.count("*").alias("n"))
 
 
 @query("q_stream_static_join", "select event_type, count(*) as n from events where event_type in ('click', 'view') group by 1")

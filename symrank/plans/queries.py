@@ -393,7 +393,15 @@ def q_overheads_published(spark, sf):
     return spark.createDataFrame(rows, "corpus string, rule string, trim boolean, ell int, overhead double")
 
 
-@query("q_overheads_standins")
+def _standins_sql() -> str:
+    texts = {"all": "select text from documents", "pages": "select html as text from pages", "conv": "select text from conversations", "events": "select string_agg(substring(event_type, 1, 1), '') as text from events group by user_id"}
+    rows = " union all ".join(f"select '{c}' as corpus, sum(f)::double as n, count(*)::double * sum(f) as m from (select ch, count(*) as f from (select unnest(string_split(text, '')) as ch from ({t}) union all select '' from ({t}) where text is not null) where ch is not null group by ch)" for c, t in texts.items())
+    return f"""with b as (select *, ceil(log2(m)) as w, (lgamma(m + 1) - lgamma(n + 1) - lgamma(m - n + 1)) / ln(2) as least from ({rows})),
+    r as (select corpus, 'q144' as rule, false as trim, w - ceil(log2(1.44 * n)) as ell, * exclude (corpus) from b union all select corpus, 'qfloor1', false, w - floor(log2(n)) - 1, * exclude (corpus) from b union all select corpus, 'qfloor1', true, w - floor(log2(n)) - 1, * exclude (corpus) from b union all select corpus, 'balanced', true, round(log2(m * ln(2) / n)), * exclude (corpus) from b)
+    select corpus, rule, trim, ell::int as ell, round((n * ell + n + (case when trim then ceil(m / pow(2, ell)) else pow(2, w - ell) end) - least) / n, 4) as overhead from r"""
+
+
+@query("q_overheads_standins", _standins_sql())
 def q_overheads_standins(spark, sf):
     """The same four combinations on the stand-in corpora."""
     out = None
@@ -426,10 +434,11 @@ def q_patterns(spark, sf):
     return patterns(corpus(spark, sf, "all"), BATCH).select("pattern").distinct()
 
 
-for _s in ("ef_library", "ef_trimmed", "zs", "pu", "plain"):
+for _s in ("ef_library", "ef_trimmed", "zs", "pu", "plain", "sorted"):
     for _l in ("joined", "per_symbol"):
-        if _s != "plain" or _l == "joined":
-            query(f"q_count_{_s}_{_l}", COUNTED)(counted(IndexSpec(_s, _l)))
+        if _s not in ("plain", "sorted") or _l == "joined":
+            # vectors of one symbol each pick the search that suits their width
+            query(f"q_count_{_s}_{_l}", COUNTED)(counted(IndexSpec(_s, _l, probe="auto" if (_s, _l) == ("ef_trimmed", "per_symbol") else None)))
 for _s in ("wt_balanced", "wt_huffman", "wt_rrr"):
     query(f"q_count_{_s}", COUNTED)(counted(IndexSpec(_s)))
 query("q_count_ef_wide", COUNTED)(counted(IndexSpec("ef_trimmed", probe="wide")))

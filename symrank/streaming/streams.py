@@ -15,12 +15,45 @@ from symrank.operators.index import SHARD_SCHEMA, Index, IndexSpec
 from symrank.session import shared_dir
 
 
-def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Runs a stream over all that is there and returns what its sink holds then."""
-    spark, name = stream.sparkSession, f"drain_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{shared_dir(spark)}/{name}").trigger(availableNow=True).start()
+def drain(stream: DataFrame, mode: str = "append", processing: bool = False) -> DataFrame:
+    """Runs a stream over all that is there and returns what it gave: in complete mode the last result, else all rows.
+
+    Each micro-batch is a folder of the shared directory, so nothing is gathered on the driver and a replayed batch
+    replaces itself. The trigger takes what is available and ends, or runs by processing time until all is done.
+    """
+    spark = stream.sparkSession
+    path = f"{shared_dir(spark)}/drain-{uuid.uuid4().hex}"
+    last = [-1]
+
+    def add(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/out/batch={batch_id}")
+        last[0] = batch_id
+
+    writer = stream.writeStream.foreachBatch(add).outputMode(mode).option("checkpointLocation", f"{path}/checkpoint")
+    q = (writer.trigger(processingTime="0 seconds") if processing else writer.trigger(availableNow=True)).start()
+    if processing:
+        q.processAllAvailable()
+        q.stop()
     q.awaitTermination()
-    return spark.table(name)
+    if last[0] < 0:
+        return spark.createDataFrame([], stream.schema)
+    reader = spark.read.schema(stream.schema)
+    return reader.parquet(f"{path}/out/batch={last[0]}") if mode == "complete" else reader.option("recursiveFileLookup", "true").parquet(f"{path}/out")
+
+
+def deltas(events: DataFrame, size: str = "1 hour") -> DataFrame:
+    """(start, event_type, n): counts of the windows that each micro-batch touches, to be added up. What comes late is one more
+    correction instead of being dropped, and no state is kept."""
+    spark = events.sparkSession
+    path = f"{shared_dir(spark)}/deltas-{uuid.uuid4().hex}"
+
+    def add(batch: DataFrame, batch_id: int) -> None:
+        part = batch.groupBy(F.window("ts", size), "event_type").agg(F.count("*").alias("n"))
+        part.select(F.col("window.start").alias("start"), "event_type", "n").write.mode("overwrite").parquet(f"{path}/out/batch={batch_id}")
+
+    events.writeStream.foreachBatch(add).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    found = spark.read.schema("start timestamp, event_type string, n long").option("recursiveFileLookup", "true").parquet(f"{path}/out")
+    return found.groupBy("start", "event_type").agg(F.sum("n").alias("n"))
 
 
 def tumbling(events: DataFrame, size: str = "1 hour", late: str = "30 minutes") -> DataFrame:

@@ -1,5 +1,5 @@
 """Registered queries of the index methods."""
 
-from symrank.plans.more_queries import ORACLE_SQL, QUERIES
+from symrank.plans.extra_queries import ORACLE_SQL, QUERIES
 
 __all__ = ["ORACLE_SQL", "QUERIES"]
