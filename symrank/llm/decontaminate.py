@@ -9,8 +9,6 @@ similarity of the weighted shingles, their multiplicities being the weights, dec
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,8 +17,8 @@ from .common import durable
 SHINGLE, SIMILARITY = 5, 0.8
 #: Bits that fingerprints may differ in. At similarity 0.8 some 10 of 64 do, give or take 3.
 RADIUS = 20
-#: Broadcast up to this many rows of a few dozen bytes, shuffle beyond.
-BROADCAST_ROWS = 500_000
+#: Broadcast up to so many bytes, shuffle beyond.
+BROADCAST_BYTES = 24 << 20
 #: Broadcast up to this many places of shingles.
 BROADCAST_PLACES = 2_000_000
 
@@ -60,9 +58,9 @@ def window_starts(places: str, m: str, d: str, need: str) -> str:
     return f"case when {d} <= {m} then array(0) when size({places}) < {need} then cast(array() as array<int>) else array_distinct(flatten(transform({runs}, i -> sequence({lo}, {hi})))) end"
 
 
-def small(df: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
-    """df, to be broadcast if its counted rows allow it. df must be cheap to read twice."""
-    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+def small(df: DataFrame, size: str) -> DataFrame:
+    """df, to be broadcast if its rows' sizes in bytes, an SQL expression, add up to little. df must be cheap to read twice."""
+    return F.broadcast(df) if (df.selectExpr(f"sum({size})").first()[0] or 0) <= BROADCAST_BYTES else df
 
 
 def benchmark_matches(spark: SparkSession, docs: DataFrame, items: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY, radius: int = RADIUS) -> DataFrame:
@@ -85,7 +83,7 @@ def benchmark_matches(spark: SparkSession, docs: DataFrame, items: DataFrame, *,
     grams_of = lambda c: F.expr(f"if(size({c}) < k, array({c}[0]), transform(sequence(0, size({c}) - k), i -> concat_ws(' ', slice({c}, i + 1, k))))")
     index = durable(spark, parts.withColumns({"ifp": simhash("ih"), "b": grams_of("iw")}), "items")
     sizes = sorted(r.k for r in index.select("k").distinct().collect())  # at most `shingle` values
-    grams = small(durable(spark, index.selectExpr("item", "k", "m", "posexplode(ih) as (q, h)"), "grams"))
+    grams = small(durable(spark, index.selectExpr("item", "k", "m", "posexplode(ih) as (q, h)"), "grams"), "60 + length(string(item))")
     text = docs.select(F.col(id_col).alias("id"), words(F.col(text_col)).alias("w"))
 
     found = None
@@ -110,19 +108,20 @@ def benchmark_matches(spark: SparkSession, docs: DataFrame, items: DataFrame, *,
         part = both.selectExpr("id", f"explode(flatten(transform(filter(asked, a -> a.k = {k}), a -> transform({starts}, s -> struct(a.m as m, s as start, slice(w, s + 1, a.m + {k - 1}) as ww))))) as x")
         part = part.selectExpr("id", f"{k} as k", "x.m", "x.start", "x.ww").withColumn("wh", shingle_hashes("ww", k))
         windows = part if windows is None else windows.unionByName(part)
-    windows = windows.dropDuplicates(["id", "k", "m", "start", "ww"]).withColumns({"wfp": simhash("wh"), "a": grams_of("ww")}).drop("ww", "wh")
-    windows = durable(spark, windows, "windows")  # else each use of a fingerprint makes it anew
-    keyed = index.select("item", "k", "m", "b", "ifp", F.explode(block_keys("ifp", radius + 1)).alias("key"))
-    keyed = small(durable(spark, keyed, "blocks"))
-    near = windows.withColumn("key", F.explode(block_keys("wfp", radius + 1))).join(keyed, ["k", "m", "key"])
+    windows = windows.dropDuplicates(["id", "k", "m", "start", "ww"]).withColumns({"wfp": simhash("wh"), "a": grams_of("ww"), "window": F.monotonically_increasing_id()}).drop("ww", "wh")
+    windows = durable(spark, windows, "windows")  # else each use of a fingerprint makes it anew, and each number is another
+    keyed = durable(spark, index.select("item", "k", "m", "ifp", F.explode(block_keys("ifp", radius + 1)).alias("key")), "blocks")
+    # only fingerprints go through the blocks
+    near = windows.select("window", "k", "m", "wfp", F.explode(block_keys("wfp", radius + 1)).alias("key")).join(small(keyed, "80 + length(string(item))"), ["k", "m", "key"])
     near = near.withColumn("bits", F.expr("bit_count(wfp ^ ifp)")).where(F.col("bits") <= radius)
     # a pair within the radius is met once for each equal block; the first of them counts
     first = " ".join(f"when (wfp & {hex_mask(a, n)}) = (ifp & {hex_mask(a, n)}) then {i}" for i, (a, n) in enumerate(blocks(radius + 1)))
-    near = near.where(F.expr(f"key.block = case {first} end"))
+    near = near.where(F.expr(f"key.block = case {first} end")).select("window", "item", "bits")
+    near = near.join(windows.select("window", "id", "start", "a"), "window").join(small(index.select("item", "b"), "60 + length(string(item)) + length(concat_ws(' ', b))"), "item")
     shared = "if(size(array_distinct(b)) = size(b), size(array_intersect(a, b)), aggregate(array_distinct(a), 0, (x, g) -> x + least(size(filter(a, y -> y = g)), size(filter(b, y -> y = g)))))"
     near = near.withColumn("both", F.expr(shared)).withColumn("similarity", F.expr("both / (size(a) + size(b) - both)"))
     near = near.where(F.col("similarity") >= F.lit(similarity) - 1e-12)
-    best = near.groupBy("id", "item").agg(F.max(F.struct("similarity", (-F.col("bits")).alias("bits"), (-F.col("start")).alias("start"))).alias("best"), F.count("*").alias("n_windows"))
+    best = near.groupBy("id", "item").agg(F.max(F.struct("similarity", (-F.col("start")).alias("start"), (-F.col("bits")).alias("bits"))).alias("best"), F.count("*").alias("n_windows"))
     return best.selectExpr(f"id as {id_col}", f"item as {item_id}", "best.similarity", "-best.bits as bits", "cast(-best.start as bigint) as first_word", "n_windows")
 
 
@@ -133,8 +132,3 @@ def hex_mask(first: int, width: int) -> str:
 
 def schema(docs: DataFrame, items: DataFrame, id_col: str, item_id: str) -> str:
     return f"{id_col} {docs.schema[id_col].dataType.simpleString()}, {item_id} {items.schema[item_id].dataType.simpleString()}, similarity double, bits int, first_word bigint, n_windows bigint"
-
-
-def smallest_need(m: int, similarity: float = SIMILARITY) -> int:
-    """Shingles of an item of m that any window at the similarity holds."""
-    return math.ceil(m * similarity - 1e-9)

@@ -46,7 +46,7 @@ def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return decontaminate.benchmark_matches(spark, table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark"))
+    return decontaminate.benchmark_matches(spark, table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark")).drop("bits")
 
 
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -74,7 +74,32 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {f.__name__: f for f in (op1_language_id, op2_warc, op3_licenses, op4_token_counts, op5_bpe, op6_decontaminate, op7_exact_dedup, op8_suffix_dedup, op9_html, op10_simhash, pipeline)}
 
 _LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_WORDS = r"regexp_extract_all(lower(coalesce(text, '')), '[\p{L}\p{N}]+')"
 ORACLE_SQL = {
+    "op6_decontaminate": f"""
+        with d as (select doc_id, {_WORDS} as w from documents),
+        j as (select item_id, iw, least(5, len(iw)) as k, len(iw) - least(5, len(iw)) + 1 as m from (select item_id, {_WORDS} as iw from benchmark) where len(iw) > 0),
+        ig as (select item_id, k, m, g, count(*) as ci from (select item_id, k, m, unnest(list_transform(range(1, m + 1), lambda p: array_to_string(iw[p:p + k - 1], ' '))) as g from j) group by all),
+        dg as (select doc_id, k, n, unnest(range(0, n)) as p, unnest(list_transform(range(1, n + 1), lambda p: array_to_string(w[p:p + k - 1], ' '))) as g from (select doc_id, w, k, len(w) - k + 1 as n from d, (select distinct k from j)) where n > 0),
+        hit as (select doc_id, item_id, m, n, p, g, ci from dg join ig using (k, g)),
+        pair as (select doc_id, item_id, m, n from hit group by all having count(*) >= 0.8 * m - 1e-9),
+        win as (select *, unnest(range(0, greatest(1, n - m + 1))) as s from pair),
+        met as (select doc_id, item_id, win.m, win.n, s, g, least(count(*), max(ci)) as x from win join hit using (doc_id, item_id) where p >= s and p < s + win.m group by all),
+        sim as (select doc_id, item_id, s, sum(x) / (least(m, n) + m - sum(x)) as similarity from met group by doc_id, item_id, s, m, n)
+        select doc_id, item_id, max(similarity) as similarity, arg_max(s, (similarity, -s))::bigint as first_word, count(*) as n_windows from sim where similarity >= 0.8 - 1e-12 group by doc_id, item_id
+    """,
+    "op8_suffix_dedup": """
+        with t as (select doc_id, hex(encode(coalesce(text, ''))) as hx from documents),
+        g as (select doc_id, s, substr(hx, 2 * s + 1, 100) as g from (select doc_id, hx, unnest(range(0, length(hx) // 2 - 49)) as s from t)),
+        f as (select g, min(doc_id) as first_id from g group by g),
+        late as (select doc_id, s, coalesce(s > lag(s) over (partition by doc_id order by s) + 50, true) as new from g join f using (g) where doc_id > first_id),
+        isl as (select doc_id, min(s) as a, max(s) + 50 as b from (select doc_id, s, sum(new::int) over (partition by doc_id order by s) as k from late) group by doc_id, k),
+        cut as (select doc_id, a, b, coalesce(lag(b) over (partition by doc_id order by a), 0) as pb from isl),
+        kept as (select doc_id, sum(b - a)::bigint as n_removed, count(*) as n_spans, string_agg(substr(hx, 2 * pb + 1, 2 * (a - pb)), '' order by a) || max(substr(hx, 2 * last + 1)) as k
+            from cut join t using (doc_id) join (select doc_id, max(b) as last from isl group by doc_id) using (doc_id) group by doc_id)
+        select doc_id, (length(hx) // 2)::bigint as n_bytes, coalesce(n_removed, 0)::bigint as n_removed, coalesce(n_spans, 0)::bigint as n_spans, sha256(unhex(coalesce(k, hx))) as kept_sha256
+        from t left join kept using (doc_id)
+    """,
     "op2_warc": """
         with p as (select page_id, encode(coalesce(html, '')) as raw, sha256(coalesce(html, '')) as payload_digest from pages),
         f as (select payload_digest, min(page_id) as first_id from p where octet_length(raw) >= 100 group by 1)
