@@ -9,13 +9,15 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import ascii_lower, durable
 
 #: Counters of a summary: digests with more than rows / COUNTERS rows are sure to be found.
 COUNTERS = 1024
+#: Digests of several rows are broadcast up to this many, each with its winner: some 100 bytes.
+BROADCAST_ROWS = 300_000
 
 
 def misra_gries(pairs, counters: int) -> dict:
@@ -66,19 +68,27 @@ def exact_duplicates(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc
     null id stays only in a group without other ids. Extra columns are ignored; an empty table gives no rows.
     """
     text = ascii_lower(F.coalesce(F.col(text_col), F.lit("")))
-    rows = durable(spark, docs.select(F.col(id_col).alias("id"), F.unhex(F.sha2(text.cast("binary"), 256)).alias("digest")), "digests")
+    digests = docs.select(F.col(id_col).alias("id"), F.unhex(F.sha2(text.cast("binary"), 256)).alias("digest"))
+    # written with a number for each row, so that of repeated rows one can be told
+    rows = durable(spark, digests.withColumn("row", F.monotonically_increasing_id()), "digests")
+    best = F.max(F.struct(F.col("id").isNotNull().alias("has_id"), "id", "row")).alias("best")
     candidates = heavy_candidates(rows.select("digest"), counters)
     # verified winners: exact counts of at most `counters` digests
-    winners = F.broadcast(durable(spark, rows.join(F.broadcast(candidates), "digest").groupBy("digest").agg(F.max("id").alias("keep_id"), F.count("*").alias("group_size")), "winners"))
-    tagged = rows.join(winners, "digest", "left")
-    by_digest = Window.partitionBy("digest")
-    cold = tagged.where("group_size is null").drop("keep_id", "group_size")
-    cold = cold.withColumns({"keep_id": F.max("id").over(by_digest), "group_size": F.count("*").over(by_digest), "rn": F.row_number().over(by_digest.orderBy(F.col("id").desc_nulls_last()))})
-    hot = tagged.where("group_size is not null")
-    losers = hot.where(~F.col("id").eqNullSafe(F.col("keep_id"))).withColumn("rn", F.lit(2))
-    firsts = hot.where(F.col("id").eqNullSafe(F.col("keep_id"))).withColumn("rn", F.row_number().over(Window.partitionBy("digest").orderBy("id")))
-    out = None
-    for part in (cold, losers, firsts):
-        part = part.select(F.col("id").alias(id_col), "keep_id", "group_size", (F.col("rn") == 1).alias("kept"), F.lower(F.hex("digest")).alias("text_sha256"))
-        out = part if out is None else out.unionByName(part)
-    return out
+    winners = durable(spark, rows.join(F.broadcast(candidates), "digest").groupBy("digest").agg(best, F.count("*").alias("group_size")), "winners")
+    # of the other digests those with more than one row, added up where they are read
+    others = rows.join(F.broadcast(winners.select("digest")), "digest", "left_anti").groupBy("digest").agg(best, F.count("*").alias("group_size")).where("group_size > 1")
+    others = durable(spark, others, "others")
+    if others.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        tagged = rows.join(F.broadcast(winners.unionByName(others)), "digest", "left")
+    else:
+        hot = rows.join(F.broadcast(winners), "digest")
+        cold = rows.join(F.broadcast(winners.select("digest")), "digest", "left_anti")
+        tagged = hot.unionByName(cold.join(others, "digest", "left"))
+    alone = F.col("best").isNull()
+    return tagged.select(
+        F.col("id").alias(id_col),
+        F.when(alone, F.col("id")).otherwise(F.col("best.id")).alias("keep_id"),
+        F.coalesce("group_size", F.lit(1).cast("long")).alias("group_size"),
+        (alone | (F.col("row") == F.col("best.row"))).alias("kept"),
+        F.lower(F.hex("digest")).alias("text_sha256"),
+    )
