@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
-import gc
+import ctypes
 import os
 import re
 import tempfile
-import time
 import uuid
+import weakref
 
 import numpy as np
+import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -23,32 +24,51 @@ def table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; one of our own only where that setting is unset (local tests)."""
+    """The folder of spark.checkpoint.dir; one of our own only where that setting is unset and everything runs in one process."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not found:
-        found = os.path.join(tempfile.gettempdir(), "checkpoints")
-        if not spark.sparkContext.master.startswith("local"):
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
             raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        found = os.path.join(tempfile.gettempdir(), "checkpoints")
     return f"{found.rstrip('/')}/symrank"
 
 
-def durable(spark: SparkSession, df: DataFrame, what: str) -> DataFrame:
-    """df, written to the shared folder and read back: cuts lineage, survives lost executors."""
-    path = f"{shared_dir(spark)}/{re.sub(r'[^a-z0-9_]', '', what)}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
+#: Lets Spark remove the files of a query's shuffles when the query ends.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+_written: "weakref.WeakKeyDictionary[DataFrame, str]" = weakref.WeakKeyDictionary()
 
-def release(spark: SparkSession) -> None:
-    """Lets Spark delete the shuffle files of finished jobs now instead of at its next garbage collection.
 
-    The driver's handles are dropped by a thread of their own, and so are the files, hence the short waits.
-    """
-    for _ in range(2):
-        gc.collect()
-        time.sleep(0.4)
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.4)
+def durable(spark: SparkSession, df: DataFrame, what: str) -> DataFrame:
+    """df, written to the shared folder and read back: cuts lineage, survives lost executors. Its shuffles' files go then."""
+    path = f"{shared_dir(spark)}/{re.sub(r'[^a-z0-9_]', '', what)}-{uuid.uuid4().hex}"
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    _written[out] = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Deletes what durable wrote for these frames, once nothing that isn't written itself depends on them."""
+    for df in frames:
+        if path := _written.pop(df, None):
+            jvm, spark = df.sparkSession._jvm, df.sparkSession
+            where = jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def tidy() -> None:
+    """Gives memory that a worker no longer uses back to the system: the worker may live on beside others."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not every C library has it
+        pass
 
 
 def slices(batch, col: int, most: int):
@@ -84,7 +104,8 @@ def components(spark: SparkSession, edges: DataFrame, a: str, b: str) -> DataFra
         large = large.where("u <> v").distinct()
         down = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(down, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
-        edges = durable(spark, small.where("u <> v").distinct(), "edges")
+        old, edges = edges, durable(spark, small.where("u <> v").distinct(), "edges")
+        discard(old)
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == state:
             break

@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, durable
+from .common import components, durable, slices, tidy
 
 SHINGLE, SEED, RADIUS = 3, 42, 2
 #: (rotation to the left, bits on top) of each layout of the trie.
@@ -25,6 +25,8 @@ BLOCKS = ((0, 22), (22, 21), (43, 21))
 SUBTRIE, DEEPER = 20_000, 8
 #: Node pairs with at most this many pairs of fingerprints are compared outright.
 LEAF = 16
+#: Bytes of text that are taken apart together.
+TEXT_BYTES = 4 << 20
 
 
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
@@ -46,8 +48,10 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
 
 def _fingerprints(batches):
     for b in batches:
-        out = np.array([fingerprint(t) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
-        yield pa.record_batch([b.column(0).cast(pa.int64()), pa.array(out)], ["id", "fp"])
+        for part in slices(b, 1, TEXT_BYTES):
+            out = np.array([fingerprint(t) for t in part.column(1).to_pylist()], np.uint64).view(np.int64)
+            yield pa.record_batch([part.column(0).cast(pa.int64()), pa.array(out)], ["id", "fp"])
+    tidy()
 
 
 def close_pairs(values: np.ndarray, pairs: np.ndarray, depth: int, radius: int) -> tuple[np.ndarray, np.ndarray]:
