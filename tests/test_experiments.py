@@ -33,3 +33,23 @@ def test_contamination_counts_whole_items(spark, tmp_path):
     texts = [item[:42] + " and goes on", f"x {item} y {item}", "changed" + item[7:]]
     spark.createDataFrame([(k, t, "en") for k, t in enumerate(texts)], "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
     assert {(r.item_id, r.n) for r in QUERIES["q_contamination_items"](spark, str(tmp_path)).collect()} == {(1, 2), (2, 0)}
+
+
+def test_summaries_tell_what_the_comparison_is_about(spark, sf, monkeypatch):
+    monkeypatch.setattr(X, "BATCH", 300)
+    rows = {r["index"]: r for r in X.compare(spark, sf, ["en"], specs={k: X.INDEXES[k] for k in ("zs joined", "pu joined", "pu per_symbol", "ef_trimmed joined", "ef_trimmed joined two_select", "ef_library joined", "wt_huffman", "wt_rrr")}).collect()}
+    assert len({r.occurrences for r in rows.values()}) == 1 and len({r.n for r in rows.values()}) == 1
+    for r in rows.values():
+        assert r.over_h0 == pytest.approx(r.bits_per_symbol - r.h0) and r.stored_per_symbol >= r.bits_per_symbol and r.times_faster > 0
+    assert rows["wt_huffman"].times_faster == 1 and rows["wt_rrr"].bits_per_symbol < rows["wt_huffman"].bits_per_symbol
+    # the order of sizes and steps that is published for texts
+    assert rows["pu joined"].bits_per_symbol < rows["ef_trimmed joined"].bits_per_symbol <= rows["ef_library joined"].bits_per_symbol
+    assert rows["ef_trimmed joined"].selects < rows["ef_trimmed joined two_select"].selects
+    assert rows["ef_trimmed joined"].compared < rows["ef_library joined"].compared
+    assert 0 < rows["zs joined"].pct_filled < 100 and rows["pu joined"].pct_filled == pytest.approx(rows["pu joined"].pct_filled)
+    assert rows["wt_huffman"].over_h0 < 1 < rows["ef_trimmed joined"].over_h0
+
+
+def test_costs_tell_one_shuffle_of_the_text(spark, sf):
+    for r in X.costs(spark, sf, "conv").collect():
+        assert r.shuffle_records == r.documents and r.shuffles <= 2 and 0 < r.shuffle_bytes < 2 * r.text_bytes + 100_000

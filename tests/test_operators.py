@@ -152,3 +152,50 @@ def test_bucketed_table(spark):
     Index.build(docs(spark), IndexSpec("zs"), 3).save_table("ix_bucketed", 4)
     assert Index(IndexSpec("zs"), spark.table("ix_bucketed")).count(["ab"]).first().n == 3
     spark.sql("drop table ix_bucketed")
+
+
+def test_groups_have_shards_of_their_own(spark):
+    rows = [(1, "abab", "x"), (2, "ab", "y"), (3, None, "x"), (4, "abc", None)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    ix = Index.build(frame, IndexSpec("zs"), by="lang")
+    assert {(r.by, r.pattern): r.n for r in ix.count_by(["ab", "c"]).collect()} == {("x", "ab"): 2, ("x", "c"): 0, ("y", "ab"): 1, ("y", "c"): 0, (None, "ab"): 1, (None, "c"): 1}
+    assert {(r.by, r.n) for r in ix.only(["y"]).count_by(["ab"]).collect()} == {("y", 1)}
+    assert Index.build(frame.where("false"), by="lang").count_by(["ab"]).collect() == []
+
+
+def test_batches_beyond_a_broadcast_are_sliced(spark, monkeypatch):
+    from symrank.operators import index
+
+    monkeypatch.setattr(index, "BATCH", 3)
+    asked = ["a", "b", "ab", "ba", "aa", "zz", "abab", ""]
+    whole = {p: brute(p) for p in asked}
+    assert {r.pattern: r.n for r in Index.build(docs(spark), IndexSpec("pu"), 2).count(asked).collect()} == whole
+
+
+def brute(p):
+    texts = [t for _, t in TEXTS if t is not None]
+    return sum(sum(t.startswith(p, k) for k in range(len(t) - len(p) + 1)) for t in texts) if p else sum(len(t) + 1 for t in texts)
+
+
+def test_stored_sets(spark):
+    from symrank.operators.postings import Postings
+
+    sets = {"a": [0, 5, 6, 300, 301], "b": [7], "c": list(range(0, 1000, 3))}
+    rows = spark.createDataFrame([(k, x) for k, xs in sets.items() for x in xs + xs[:1]], "key string, x long")
+    asked = [(k, i) for k in (*sets, "none") for i in (0, 1, 5, 6, 299, 300, 999, 5000)]
+    for structure in ("ef_library", "ef_trimmed", "zs", "pu", "plain", "sorted"):
+        p = Postings.build(rows, structure, bits=6)
+        near = {(r.key, r.i): (r.rank, r.predecessor, r.successor) for r in p.near(spark.createDataFrame(asked, "key string, i long")).collect()}
+        assert near == {(k, i): (sum(x < i for x in sets[k]), max((x for x in sets[k] if x <= i), default=None), min((x for x in sets[k] if x >= i), default=None)) for k, i in asked if k in sets}
+        found = {(r.key, r.k): r.x for r in p.select(spark.createDataFrame([(k, j) for k in sets for j in (0, 1, 4, 333, 334)], "key string, k long")).collect()}
+        assert found == {(k, j): xs[j] for k, xs in sets.items() for j in (0, 1, 4, 333, 334) if j < len(xs)}
+        assert {r.key: r.n for r in p.sizes().collect()} == {k: len(xs) for k, xs in sets.items()}
+
+
+def test_previous_values(spark):
+    from symrank.operators.prefix import previous
+
+    rows = [(0, 5, 1), (0, 70_000, None), (0, 200_000, 3), (0, 200_001, None), (1, 9, 4), (1, 900_000, None)]
+    df = spark.createDataFrame(rows, "g int, o long, v int")
+    assert {(r.g, r.o): r.p for r in previous(df, ["g"], "o", "v", "p").collect()} == {(0, 5): None, (0, 70_000): 1, (0, 200_000): 1, (0, 200_001): 3, (1, 9): None, (1, 900_000): 4}
+    assert {(r.g, r.o): r.p for r in previous(df, ["g"], "o", "v", "p", back=True).collect()} == {(0, 5): 3, (0, 70_000): 3, (0, 200_000): None, (0, 200_001): None, (1, 9): None, (1, 900_000): None}

@@ -4,6 +4,7 @@ import os
 
 import pytest
 
+from symrank.plans import experiments
 from symrank.workloads import ORACLE_SQL, QUERIES
 
 from .conftest import SF, rows_of, shown
@@ -23,7 +24,9 @@ def duck():
 
 
 @pytest.mark.parametrize("name", sorted(QUERIES))
-def test_query(spark, sf, duck, name):
+def test_query(spark, sf, duck, name, monkeypatch):
+    if name.startswith("q_experiment"):  # the whole batch of 50,000 is for the tables at hand; see test_experiments
+        monkeypatch.setattr(experiments, "BATCH", 500)
     df = QUERIES[name](spark, sf)
     cols, rows = rows_of(df)
     if name not in ORACLE_SQL:
