@@ -24,6 +24,8 @@ LEAST = 100
 #: An archive is closed at this size; ranges of one read are this long at most unless a record is longer, and may skip so many bytes.
 ARCHIVE, READ, GAP = 256 << 20, 4 << 20, 64 << 10
 LEVEL = 3
+#: Compressed bytes that a task reads at least, unless that makes too many tasks.
+TASK, MOST_TASKS = 4 << 20, 100_000
 BROADCAST_ROWS = 500_000
 INDEX = "page_id long, url string, archive string, offset long, length long, payload_bytes long, payload_digest string, record_type string, refers_to long"
 
@@ -174,8 +176,11 @@ def records(rows: list[tuple]) -> pa.RecordBatch:
 def read_records(spark: SparkSession, index: DataFrame) -> DataFrame:
     """The records of the given index rows (any subset): headers and, for responses, the payload, its digest checked."""
     places = index.select("archive", "offset", "length")
+    # the index is small, but each of its rows stands for bytes of an archive: as many tasks as those ask for
+    total = places.agg(F.sum("length")).first()[0] or 0
+    tasks = max(1, -(-total // max(TASK, -(-total // MOST_TASKS))))
     # by slices of an archive, so that one large archive is read by several tasks
-    dealt = places.repartition("archive", F.expr(f"offset div {ARCHIVE // 8}")).sortWithinPartitions("archive", "offset")
+    dealt = places.repartition(tasks, "archive", F.expr(f"offset div {TASK}")).sortWithinPartitions("archive", "offset")
     return dealt.mapInArrow(_reader, _RECORD)
 
 
