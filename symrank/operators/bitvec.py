@@ -15,6 +15,8 @@ from symrank.functions import sizing
 from .prefix import BLOCK_BITS, exclusive, ordinal, previous
 
 GROUP = 64
+#: Words, buckets or groups are numbered 2^PART_BITS at a time, in so many tasks at most.
+PART_BITS, MOST_PARTS = 16, 10_000
 
 
 def words(ones: DataFrame, by: list[str], x: str, length: int, owners: DataFrame) -> DataFrame:
@@ -26,8 +28,11 @@ def words(ones: DataFrame, by: list[str], x: str, length: int, owners: DataFrame
 
 
 def numbered(owners: DataFrame, by: list[str], name: str, n: int) -> DataFrame:
-    """Each owner with the numbers below n, made by as many tasks as there are; the owners, one for each vector, are broadcast."""
-    return owners.sparkSession.range(n).withColumnRenamed("id", name).join(F.broadcast(owners.select(*by))).select(*by, name)
+    """Each owner with the numbers below n, made in parts by as many tasks as those ask for."""
+    last = max(0, n - 1) >> PART_BITS
+    parts = owners.select(*by, F.explode(F.sequence(F.lit(0).cast("long"), F.lit(last).cast("long"))).alias("_part"))
+    parts = parts.repartition(min(last + 1, MOST_PARTS), *by, "_part")
+    return parts.select(*by, F.explode(F.expr(f"sequence(_part << {PART_BITS}, least({max(0, n - 1)}L, (_part + 1 << {PART_BITS}) - 1))")).alias(name))
 
 
 def owners_of(ones: DataFrame) -> DataFrame:
