@@ -22,13 +22,14 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import slices, tidy
+
 #: White space of the normalizer's pattern; Arrow also splits on U+001C to U+001F.
 SPACE = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 SPACES = re.compile(f"[{SPACE}]+")
-#: Words held in a worker's table at once; beyond it the table starts anew.
-TABLE = 500_000
-#: Bytes of text that are encoded together.
-BATCH = 16_000_000
+#: Bytes that a worker's tables of pieces of text, of words and of pairs of tokens may take together; what an entry costs
+#: beside its letters; the text that is encoded together is a BATCH_PART of the tables.
+MEMORY, ENTRY, PAIR, BATCH_PART = 136 << 20, 250, 100, 16
 
 
 def byte_letters() -> list[str]:
@@ -45,10 +46,44 @@ def newer_letters() -> frozenset[str]:
     return frozenset(c for c in regex.findall(r"[\p{L}\p{N}]", everything) if unicodedata.category(c) == "Cn")
 
 
+class Table(dict):
+    """A dict in two generations within a byte budget: once the younger is full it becomes the older one, which is dropped.
+    What is still asked for moves to the younger in time."""
+
+    def __init__(self, budget: int):
+        super().__init__()
+        self.budget, self.held, self.older = budget // 2, 0, {}
+
+    def put(self, key, value, size: int) -> None:
+        self[key] = value
+        self.held += size + ENTRY
+
+    def missing(self, keys: set) -> set:
+        """Those of the keys that neither generation has; those of the older one move."""
+        new = keys - self.keys()
+        if self.older:
+            for k in new & self.older.keys():
+                value = self.older[k]
+                self.put(k, value, 2 * len(k) + (len(value[0]) + len(value[1])))
+            new -= self.keys()
+        return new
+
+    def turn(self) -> None:
+        """Between two uses: starts a generation if this one is full."""
+        if self.held > self.budget:
+            self.older = dict(self)
+            self.clear()
+            self.held = 0
+
+    def forget(self) -> None:
+        self.clear()
+        self.older, self.held = {}, 0
+
+
 class Codec:
     """Encoder and decoder for a tokenizers file with a BPE model whose last symbol of a word carries a suffix."""
 
-    def __init__(self, spec: str | dict):
+    def __init__(self, spec: str | dict, memory: int = MEMORY):
         spec = json.loads(spec) if isinstance(spec, str) else spec
         model = spec["model"]
         self.suffix = model["end_of_word_suffix"] or ""
@@ -59,26 +94,34 @@ class Codec:
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.cut_special = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.words = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"])
-        self.named = {t: str(i) for t, i in self.vocab.items()}
         self.by_id = {i: t for t, i in self.vocab.items()} | {i: t for t, i in self.special.items()}
-        # reachable tokens: those within a word, and those that end one, without their suffix
-        self.inner: set[str] = {t for t in self.vocab if len(t) == 1}
-        self.final: set[str] = {t[0] for t in self.vocab if t[1:] == self.suffix}
+        # ids of reachable tokens: those within a word, and those that end one, without their suffix
+        self.inner: dict[str, int] = {t: i for t, i in self.vocab.items() if len(t) == 1}
+        self.final: dict[str, int] = {t[0]: i for t, i in self.vocab.items() if t[1:] == self.suffix}
         self.halves: dict[str, tuple[str, str]] = {}  # the pair whose merge completes a token
         for t in dict.fromkeys(a + b for a, b in merges):
             if t in self.vocab and self.merge(self.symbols(t)) == [t]:
                 ends = self.suffix and t.endswith(self.suffix)
-                (self.final if ends else self.inner).add(t[: -len(self.suffix)] if ends else t)
+                (self.final if ends else self.inner)[t[: -len(self.suffix)] if ends else t] = self.vocab[t]
         self.inner_sizes, self.final_sizes = self.sizes(self.inner), self.sizes(self.final)
-        self.follows: dict[tuple[str, str], bool] = {}
+        self.step = 1 + max(self.by_id, default=0)
+        self.follows: dict[int, bool] = {}  # by left * step + right
         self.grown: dict[str, list] = {}
         self.starts: dict[str, list] = {}
-        self.known: dict[str, str] = {}  # ids of a piece, joined
-        self.spelt: dict[str, str] = {}  # tokens of a piece, joined
-        self.coded: dict[str, tuple[str, str]] = {}  # both of a word
+        self.known = Table(memory // 4)  # a piece's ids, joined, and its tokens, joined
+        self.coded = Table(memory * 3 // 8)  # the same of a word
+        self.pairs = memory * 3 // 8
+
+    def forget(self) -> None:
+        """Drops what was learnt of words; the vocabulary stays."""
+        self.known.forget()
+        self.coded.forget()
+        self.follows.clear()
+        self.grown.clear()
+        self.starts.clear()
 
     @staticmethod
-    def sizes(tokens: set[str]) -> dict[str, list[int]]:
+    def sizes(tokens: dict[str, int]) -> dict[str, list[int]]:
         """Lengths of the tokens by their last two letters, longest first."""
         out: dict[str, set[int]] = {}
         for t in tokens:
@@ -113,13 +156,15 @@ class Codec:
         out.append((-1, token))
         return out[::-1]
 
-    def may_follow(self, left: str, right: str) -> bool:
-        """Does plain BPE leave this pair as it is? It does if no merge across the border ever comes first."""
-        key = (left, right)
+    def may_follow(self, left: int, right: int) -> bool:
+        """Does plain BPE leave this pair of ids as it is? It does if no merge across the border ever comes first."""
+        key = left * self.step + right
         if (ok := self.follows.get(key)) is None:
-            if len(self.follows) > TABLE:
+            if len(self.follows) * PAIR > self.pairs:
                 self.follows.clear()
-            ok = self.follows[key] = self.border_holds(left, right)
+                self.grown.clear()
+                self.starts.clear()
+            ok = self.follows[key] = self.border_holds(self.by_id[left], self.by_id[right])
         return ok
 
     def border_holds(self, left: str, right: str) -> bool:
@@ -142,12 +187,12 @@ class Codec:
                 j += 1
 
     def encode_sorted(self, words: list[str]):
-        """Yields each word's tokens; sorted words share the states of common prefixes.
+        """Yields the ids of each word's tokens; sorted words share the states of common prefixes.
 
         A state is the last token of a prefix: of the tokens that end there the one that may follow the last token of
         what is before it.
         """
-        suffix, follows, may_follow = self.suffix, self.follows, self.may_follow
+        follows, may_follow, step = self.follows, self.may_follow, self.step
         before, last, size = "", [], []  # the last token of each prefix within a word, and its length
         for w in words:
             n, whole = 0, len(w)
@@ -159,19 +204,17 @@ class Codec:
                 ends_word = end == whole
                 tokens, sizes = (self.final, self.final_sizes) if ends_word else (self.inner, self.inner_sizes)
                 for k in sizes.get(w[end - 2 : end] if end > 1 else w[0], ()) or (1,):
-                    if k > end or (t := w[end - k : end]) not in tokens:
+                    if k > end or (t := tokens.get(w[end - k : end])) is None:
                         continue
-                    if ends_word:
-                        t += suffix
                     if k == end:
                         break
-                    pair = (last[end - k - 1], t)
-                    ok = follows.get(pair)
-                    if may_follow(*pair) if ok is None else ok:
+                    left = last[end - k - 1]
+                    ok = follows.get(left * step + t)
+                    if may_follow(left, t) if ok is None else ok:
                         break
                 else:  # a letter by itself is a token too
-                    t, k = w[end - 1] + suffix * ends_word, 1
-                    if w[end - 1] not in tokens or end > 1 and not may_follow(last[end - 2], t):
+                    t, k = tokens.get(w[end - 1]), 1
+                    if t is None or end > 1 and not may_follow(last[end - 2], t):
                         raise ValueError(f"a symbol outside the vocabulary: {w[end - 1]!r}")
                 if not ends_word:
                     last.append(t)
@@ -184,21 +227,31 @@ class Codec:
             yield out
             before = w
 
-    def learn(self, pieces: set[str]) -> None:
-        """Puts white-space separated pieces of text into the table: their ids and tokens, ready to be joined."""
-        of = {p: self.split(p) for p in pieces}
-        coded, named = self.coded, self.named
-        if len(coded) > TABLE:
-            coded.clear()
-        new = sorted({w for ws in of.values() for w in ws} - coded.keys())
+    def learn(self, pieces: dict[str, bool]) -> dict[str, tuple[str, str]]:
+        """Ids and tokens, ready to be joined, of white-space separated pieces of text. Those marked go into the table, as do
+        their words: what is met once in a batch is seldom met again soon, and would crowd the others out."""
+        coded, known, by_id = self.coded, self.known, self.by_id
+        coded.turn()
+        out = {}
+        if known.older:
+            for p in pieces:
+                if (value := known.older.get(p)) is not None:
+                    out[p] = value
+        of = {p: self.split(p) for p in pieces if p not in out}
+        new = sorted(coded.missing({w for ws in of.values() for w in ws}))
         for w, tokens in zip(new, self.encode_sorted(new)):
-            coded[w] = (" ".join([named[t] for t in tokens]), " ".join(tokens))
+            ids, spelt = " ".join(map(str, tokens)), " ".join([by_id[t] for t in tokens])
+            coded.put(w, (ids, spelt), len(ids) + len(spelt) + 2 * len(w))
         for p, ws in of.items():
             if len(ws) == 1:
-                self.known[p], self.spelt[p] = coded[ws[0]]
+                out[p] = coded[ws[0]]
             else:
-                self.known[p] = " ".join([coded[w][0] for w in ws])
-                self.spelt[p] = " ".join([coded[w][1] for w in ws])
+                both = [coded[w] for w in ws]
+                out[p] = " ".join([x[0] for x in both]), " ".join([x[1] for x in both])
+        for p, value in out.items():
+            if pieces[p]:
+                known.put(p, value, 2 * len(p) + len(value[0]) + len(value[1]))
+        return out
 
     def split(self, piece: str) -> list[str]:
         """Spelt words of a piece. Plain letters, maybe with a full stop or comma, need no pattern."""
@@ -231,35 +284,39 @@ class Codec:
 
     def encode(self, texts: list[str | None]) -> list[tuple[int, str, str]]:
         """For each text: its number of tokens, its ids joined by one space, its decoded text."""
-        n, ids, tokens = self.encode_array(pa.array([t or "" for t in texts], pa.string()))
+        n, ids, tokens = self.encode_array(pa.array([t or "" for t in texts], pa.string()), lambda joined: joined)
         return list(zip(n.to_pylist(), ids.to_pylist(), tokens.to_pylist()))
 
-    def encode_array(self, texts: pa.Array) -> tuple[pa.Array, pa.Array, pa.Array]:
-        """The same for an Arrow array without nulls. Only distinct pieces are looked at here; splitting, looking up and
-        joining are Arrow's."""
+    def encode_array(self, texts: pa.Array, made) -> tuple[pa.Array, pa.Array, pa.Array]:
+        """Numbers of tokens, and what `made` makes of the arrays of joined ids and of decoded texts, one after the other, for an
+        Arrow array without nulls. Only distinct pieces are looked at here; splitting, looking up and joining are Arrow's."""
         odd = pc.match_substring_regex(texts, "[\x1c-\x1f]|" + "|".join(map(re.escape, self.special))) if self.special else pc.match_substring_regex(texts, "[\x1c-\x1f]")
         rest = {int(k): self.encode_odd(texts[int(k)].as_py()) for k in np.flatnonzero(odd.to_numpy(zero_copy_only=False))}
         split = pc.utf8_split_whitespace(pc.utf8_trim_whitespace(pc.if_else(odd, "", texts)))
-        coded = split.flatten().dictionary_encode()
-        pieces = coded.dictionary.to_pylist()
-        if len(self.known) > TABLE:
-            self.known.clear()
-            self.spelt.clear()
-        if new := set(pieces) - self.known.keys() - {""}:
-            self.learn(new)
-        joined: list[pa.Array] = []
-        for table in (self.known, self.spelt):
-            values = pa.array([table[p] if p else "" for p in pieces], pa.string())
-            lists = pa.ListArray.from_arrays(split.offsets, values.take(coded.indices))
-            out = pc.binary_join(lists, " ")
+        offsets, coded = split.offsets, split.flatten().dictionary_encode()
+        del split
+        pieces, at = coded.dictionary.to_pylist(), coded.indices
+        often = (np.bincount(at.to_numpy(), minlength=len(pieces)) > 1).tolist()
+        del coded
+        known = self.known
+        known.turn()
+        new = self.learn({p: k for p, k in zip(pieces, often) if p and p not in known})
+        both = [(new[p] if p in new else known[p]) if p else ("", "") for p in pieces]
+        del pieces, new
+        n, out = None, []
+        for k in (0, 1):
+            values = pa.array([x[k] for x in both], pa.string())
+            joined = pc.binary_join(pa.ListArray.from_arrays(offsets, values.take(at)), " ")
             if rest:
-                fixed = out.to_pylist()
-                for k, r in rest.items():
-                    fixed[k] = r[len(joined)]
-                out = pa.array(fixed, pa.string())
-            joined.append(out)
-        n = pc.if_else(pc.equal(joined[0], ""), 0, pc.add(pc.count_substring(joined[0], " "), 1))
-        return n.cast(pa.int64()), joined[0], joined[1]
+                fixed = joined.to_pylist()
+                for j, r in rest.items():
+                    fixed[j] = r[k]
+                joined = pa.array(fixed, pa.string())
+            if n is None:
+                n = pc.if_else(pc.equal(joined, ""), 0, pc.add(pc.count_substring(joined, " "), 1)).cast(pa.int64())
+            out.append(made(joined))
+            del joined, values
+        return n, *out
 
     def encode_odd(self, text: str) -> tuple[str, str]:
         """(ids, tokens) of a text with special tokens or with characters that only some take for white space."""
@@ -270,10 +327,10 @@ class Codec:
                 tokens.append(x)
                 continue
             pieces = [p for p in SPACES.split(x) if p]
-            if new := set(pieces) - self.known.keys():
-                self.learn(new)
-            ids += map(self.known.__getitem__, pieces)
-            tokens += map(self.spelt.__getitem__, pieces)
+            new = self.learn(dict.fromkeys(pieces, False))
+            for p in pieces:
+                ids.append(new[p][0])
+                tokens.append(new[p][1])
         return " ".join(ids), " ".join(tokens)
 
     def decode(self, ids: list[int]) -> str:
@@ -289,36 +346,43 @@ def read_spec(path: str) -> str:
         return f.read()
 
 
-def encode_documents(spark: SparkSession, docs: DataFrame, spec: str, *, id_col: str = "doc_id", text_col: str = "text", output: str = "digests") -> DataFrame:
-    """Encodes and decodes every whole text; spec is the JSON of the tokenizer (a fixed file, broadcast).
+def encode_documents(spark: SparkSession, docs: DataFrame, spec: str, *, id_col: str = "doc_id", text_col: str = "text", output: str = "digests", memory: int = MEMORY) -> DataFrame:
+    """Encodes and decodes every whole text; spec is the JSON of the tokenizer (a fixed file, broadcast). With less memory for
+    a worker's tables more words are encoded anew; the result is the same.
 
     output='digests': (doc_id, n_tokens, ids_sha256, decoded_sha256), 'tokens': (doc_id, n_tokens, ids array, decoded).
-    Null and empty texts have no tokens. Repeated rows give repeated rows, extra columns are ignored. Texts are
-    taken in batches of a few MB, so a worker holds one batch and a table of at most TABLE words.
+    Null and empty texts have no tokens. Repeated rows give repeated rows, extra columns are ignored, an empty table gives
+    no rows. A worker holds the vocabulary, a small part of `memory` as text or one longer text, and tables within `memory`,
+    which it drops at the end of its task.
     """
     if output not in ("digests", "tokens"):
         raise ValueError(f"unknown output {output!r}")
     held = spark.sparkContext.broadcast(spec)
-    key = hash(spec)
+    key = hash((spec, memory))
     digest = lambda texts: pa.array([hashlib.sha256(t.as_buffer()).hexdigest() for t in texts], pa.string())
 
     def run(batches):
-        codec = _codecs.get(key) or _codecs.setdefault(key, Codec(held.value))
+        codec = _codecs.get(key)
+        if codec is None:
+            _codecs.clear()  # one vocabulary in a worker
+            codec = _codecs.setdefault(key, Codec(held.value, memory))
+        collecting = gc.isenabled()
         gc.disable()  # the tables hold no cycles, and walking through them takes a fifth of the time
-        for b in batches:
-            texts = pc.fill_null(b.column(1), "")
-            ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False).astype(np.int64))
-            at = 0
-            while at < len(texts):
-                end = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + BATCH, "right")))
-                n, ids, tokens = codec.encode_array(texts.slice(at, end - at))
-                names = b.column(0).slice(at, end - at)
-                if output == "digests":
-                    yield pa.record_batch([names, n, digest(ids), digest(tokens)], ["id", "n_tokens", "ids_sha256", "decoded_sha256"])
-                else:
-                    lists = pa.array([[int(x) for x in i.split()] for i in ids.to_pylist()], pa.list_(pa.int64()))
-                    yield pa.record_batch([names, n, lists, tokens], ["id", "n_tokens", "ids", "decoded"])
-                at = end
+        try:
+            for b in batches:
+                for part in slices(b, 1, memory // BATCH_PART):
+                    n, ids, tokens = codec.encode_array(pc.fill_null(part.column(1), ""), digest if output == "digests" else lambda joined: joined)
+                    pa.default_memory_pool().release_unused()
+                    if output == "digests":
+                        yield pa.record_batch([part.column(0), n, ids, tokens], ["id", "n_tokens", "ids_sha256", "decoded_sha256"])
+                    else:
+                        lists = pa.array([[int(x) for x in i.split()] for i in ids.to_pylist()], pa.list_(pa.int64()))
+                        yield pa.record_batch([part.column(0), n, lists, tokens], ["id", "n_tokens", "ids", "decoded"])
+        finally:
+            codec.forget()
+            if collecting:
+                gc.enable()
+            tidy()
 
     kept = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     more = "ids_sha256 string, decoded_sha256 string" if output == "digests" else "ids array<long>, decoded string"

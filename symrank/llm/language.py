@@ -15,7 +15,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, slices
+from .common import durable, slices, tidy
 
 #: The fit takes about so many documents of a language, chosen by hash, and about so many of their most frequent words.
 SAMPLE_DOCS, SAMPLE_WORDS = 400, 5_000
@@ -275,7 +275,8 @@ def identify(spark: SparkSession, docs: DataFrame, model: Model, *, id_col: str
                     langs, sure = m.score(part.column(1).to_pylist())
                     yield pa.record_batch([part.column(0), pa.array(langs, pa.string()), pa.array(sure, pa.float64())], ["id", "lang_pred", "score"])
         finally:
-            m.forget()  # the worker may live on
+            m.forget()
+            tidy()
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
     return rows.mapInArrow(run, "id long, lang_pred string, score double").withColumnRenamed("id", id_col)
