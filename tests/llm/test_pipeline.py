@@ -68,3 +68,94 @@ def test_query(spark, sf, name):
     names = [d[0] for d in r.description]
     assert sorted(names) == cols
     assert sorted(shown(tuple(x[names.index(c)] for c in cols)) for x in r.fetchall()) == rows
+
+
+def edge_rows():
+    long = "the quick brown fox jumps over the lazy dog and runs away from the old house at night " * 800
+    some = "it was a long way to the village and nobody in the house had heard of the old man who lived there"
+    return [(1, None), (2, ""), (3, " \n "), (None, some), (4, some), (4, some), (5, some + " indeed"), (6, long), (7, long + "x"), (None, None), (8, "12 34"), (9, some.upper())]
+
+
+@pytest.mark.parametrize("written", [False, True])
+def test_stages_on_edges(spark, sf, tmp_path, written):
+    import corpus_pipeline as P
+    from pyspark.sql import functions as F
+
+    docs = spark.createDataFrame([(i, t, "en", "src", 0) for i, t in edge_rows()], "doc_id long, text string, lang string, source string, n_chars long")
+    docs = docs.withColumns({n: F.lit("clash") for n in ("row_id", "keep_id", "kept", "id", "gone_id", "component_id", "item", "score", "key", "_metadata2")})
+    if written:
+        docs.write.parquet(str(tmp_path / "docs"))
+        docs = spark.read.parquet(str(tmp_path / "docs"))
+    rows = lambda df: sorted(((r.doc_id, r.text) for r in df.collect()), key=str)
+    every = rows(docs)
+    some = edge_rows()[3][1]
+    got = {name: stage(spark, docs, sf) for name, stage in P.STAGES}
+    assert all(df.columns == docs.columns for name, df in got.items() if name != "bpe")
+    letters = [r for r in every if any(c.isalpha() for c in r[1] or "")]
+    # a few documents of one language only: what has letters is of it
+    assert rows(got["language_id"]) == letters
+    # null, empty and blank texts: null is empty; blanks are a text of their own; upper case is equal
+    assert rows(got["exact_dedup"]) == sorted([(2, ""), (3, " \n "), (9, some.upper()), (5, some + " indeed"), *[r for r in every if r[0] in (6, 7, 8)]], key=str)
+    prints = {t: brute_print(t) for _, t in every}
+    comp = brute_components(dict(enumerate(prints[t] for _, t in every)))
+    groups = {}
+    for k, row in enumerate(every):
+        groups.setdefault(comp[k], []).append(row)
+    least = sorted([min(g, key=lambda r: (r[0] is None, r[0] or 0))[0] for g in groups.values()], key=str)
+    assert sorted([r[0] for r in rows(got["simhash_near_dedup"])], key=str) == least
+    assert rows(got["benchmark_decontamination"]) == every
+    assert got["bpe"].count() == len(every) and {r.n_tokens for r in got["bpe"].where("doc_id in (1, 2, 3)").collect()} == {0}
+
+
+def test_stages_on_empty_tables(spark, sf, tmp_path):
+    import corpus_pipeline as P
+
+    docs = table(spark, sf, "documents").limit(0)
+    assert all(stage(spark, docs, sf).count() == 0 for _, stage in P.STAGES)
+    table(spark, sf, "benchmark").limit(0).write.parquet(str(tmp_path / "benchmark.parquet"))
+    some = table(spark, sf, "documents").where("doc_id < 20")
+    assert P.clean(spark, some, str(tmp_path)).count() == some.count()
+
+
+def test_a_repeated_item_is_found_in_every_row(spark, sf):
+    import corpus_pipeline as P
+
+    item = table(spark, sf, "benchmark").orderBy("item_id").first().text
+    docs = spark.createDataFrame([(1, item), (1, item), (None, item), (2, "clean")], "doc_id long, text string")
+    assert [r.doc_id for r in P.clean(spark, docs, sf).collect()] == [2]
+
+
+@pytest.mark.parametrize("name", ["op3_licenses", "op4_token_counts", "op6_decontaminate", "op8_suffix_dedup", "op9_html", "op10_simhash"])
+def test_registered_queries_equal_brute_force(spark, sf, name):
+    from symrank.llm import licenses, viterbi
+
+    from .test_text_operators import brute_phrases, brute_repeats, brute_windows
+
+    docs = [(r.doc_id, r.text) for r in table(spark, sf, "documents").collect()]
+    rows = Q.QUERIES[name](spark, sf).collect()
+    if name == "op3_licenses":
+        scanner = licenses.Scanner()
+        assert len(rows) == len(docs)
+        texts = dict(docs)
+        for r in rows:
+            assert (r.n_words, r.n_base, r.first_word, r.last_word, r.base_labels) == brute_phrases(texts[r.doc_id])
+            assert r.labels == scanner.scan(texts[r.doc_id])["labels"] and set(r.base_labels.split(",")) <= set(r.labels.split(","))
+    elif name == "op4_token_counts":
+        from tokenizers import Tokenizer, models, pre_tokenizers
+
+        lib = Tokenizer(models.Unigram(viterbi.vocabulary_of(Q.vocabulary(Q.PIECES)), 0, True))
+        lib.pre_tokenizer = pre_tokenizers.Metaspace(replacement="▁", prepend_scheme="always", split=True)
+        assert {r.doc_id: r.n_tokens for r in rows} == {i: len(e.ids) for (i, _), e in zip(docs, lib.encode_batch([t or "" for _, t in docs], add_special_tokens=False))}
+    elif name == "op6_decontaminate":
+        items = [(r.item_id, r.text) for r in table(spark, sf, "benchmark").collect()]
+        expected = brute_windows(docs, items)
+        assert {(r.doc_id, r.item_id): (round(r.similarity, 9), r.n_windows) for r in rows} == {k: (round(max(w.values()), 9), len(w)) for k, w in expected.items()}
+        assert all(expected[r.doc_id, r.item_id][r.first_word] == pytest.approx(r.similarity) for r in rows)
+    elif name == "op8_suffix_dedup":
+        assert {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in rows} == brute_repeats(docs)
+    elif name == "op9_html":
+        pages = {r.page_id: r for r in table(spark, sf, "pages").collect()}
+        assert {r.page_id for r in rows} == set(pages) and all(r.n_chars == len(r.text) and r.url == pages[r.page_id].url for r in rows)
+    else:
+        first = brute_components({i: brute_print(t) for i, t in docs})
+        assert {r.doc_id: (r.fingerprint, r.component_id) for r in rows} == {i: (f"{brute_print(t):016x}", first[i]) for i, t in docs}

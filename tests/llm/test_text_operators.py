@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -184,7 +185,11 @@ def brute_repeats(rows, size=50):
     return out
 
 
-def test_repeats_on_documents(spark, sf):
+@pytest.mark.parametrize("all_hot", [False, True])
+def test_repeats_on_documents(spark, sf, monkeypatch, all_hot):
+    if all_hot:  # every key of several documents is dealt over tasks
+        monkeypatch.setattr(suffix_dedup, "SAMPLE", 1)
+        monkeypatch.setattr(suffix_dedup, "HOT_PART", 10**9)
     docs = documents(spark, sf)
     expected = brute_repeats([(r.doc_id, r.text) for r in docs.collect()])
     for r in suffix_dedup.remove_repeats(spark, docs).collect():
@@ -213,6 +218,20 @@ def test_repeats_on_periodic_and_cut_texts(spark, monkeypatch):
         assert (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) == expected[r.doc_id], texts[r.doc_id]
 
 
+def test_a_passage_with_many_surroundings(spark, monkeypatch):
+    monkeypatch.setattr(suffix_dedup, "SAMPLE", 1)
+    monkeypatch.setattr(suffix_dedup, "CHUNK", 2_000)
+    rng, passage = random.Random(9), prose(random.Random(2), 30)
+    rows = [(k, prose(rng, 5) + passage[rng.randrange(8) :] + prose(rng, 5)) for k in range(80)]
+    expected = brute_repeats(rows)
+    hot = []
+    keys = suffix_dedup.hot_keys
+    monkeypatch.setattr(suffix_dedup, "hot_keys", lambda *a: hot.append(keys(*a)) or hot[-1])
+    for r in suffix_dedup.remove_repeats(spark, spark.createDataFrame(rows, "doc_id long, text string")).collect():
+        assert (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) == expected[r.doc_id]
+    assert len(hot) == 2 and hot[0] and hot[1]
+
+
 # ---------------------------------------------------------------- BPE and token counts
 
 def test_repeats_at_the_largest_threshold(spark):
@@ -278,6 +297,14 @@ def test_bpe_rows(spark, edges):
         bpe.encode_documents(spark, edges, spec, output="nope")
 
 
+def test_token_count_rows(spark, edges):
+    counter = viterbi.Counter(viterbi.vocabulary_of(P.path("piece_bpe_32k.model")))
+    rows = viterbi.count_tokens(spark, edges, viterbi.vocabulary_of(P.path("piece_bpe_32k.model"))).collect()
+    expected = [(r.doc_id, *counter.count([r.text])[0]) for r in edges.collect()]
+    assert sorted(map(str, expected)) == sorted(str((r.doc_id, r.n_tokens, r.best_score)) for r in rows)
+    assert {r.n_tokens for r in rows if r.doc_id in (0, 1)} == {0}
+
+
 def test_counts_equal_the_library(spark, sf):
     from tokenizers import Tokenizer, models, pre_tokenizers
 
@@ -318,11 +345,58 @@ def brute_word(word, pieces, prob, outside):
 def test_forward_sums_all_segmentations():
     model = language.fit(["▁", "a", "b", "ab", "ba", "▁a", "aba", "é"], {"x": {"ab": 5, "aba": 2, "éa": 1}, "y": {"ba": 7, "b": 1}})
     words = ["ab", "abab", "ba", "zq", "é", "a" * 90]
-    model.learn(words)
-    for w in words:
+    for w, row in zip(words, model.learn(words)):
         for c in range(2):
             expected = brute_word("▁" + w, model.pieces, model.prob[:, c], language.OUTSIDE)
-            assert model.rows[model.table[w], c] == pytest.approx(np.log(expected), rel=1e-9)
+            assert row[c] == pytest.approx(np.log(expected), rel=1e-9)
+
+
+def test_long_words_are_fitted_whole():
+    rng = np.random.default_rng(3)
+    model = language.fit(["▁", "a", "b", "ab", "ba", "aba"], {"x": {"abba": 5, "babab": 2}})
+    prob = model.prob[:, 0]
+    word = "".join(rng.choice(["a", "b"], 45))
+    grid = model.grid(["▁" + word])
+    a, _ = model.forward(["▁" + word], np.ones((8, 1)), grid)
+    share = np.zeros(8)
+    language.long_word(grid[0], prob, share, 3.0)
+    # every letter lies in one piece of each segmentation
+    sizes = np.array([len(p) for p in model.pieces] + [0, 1])
+    assert (share * sizes).sum() == pytest.approx(3.0 * 46)
+    # expected uses are the derivative of the word's log-probability
+    score = lambda p: (lambda r: float(np.log(r[0][0, -1, 0]) + r[1][0, 0]))(model.forward(["▁" + word], p[:, None], grid))
+    for k in range(6):
+        more = prob.copy()
+        more[k] *= 1 + 1e-6
+        assert share[k] == pytest.approx(3.0 * (score(more) - score(prob)) / 1e-6, rel=1e-3, abs=1e-6)
+
+
+def test_language_takes_letters_only(spark):
+    model = language.fit(["▁", "a", "b", "ab"], {"x": {"ab": 5}})
+    texts = ["² ½ ① Ⅷ ٣ 12 _", "ab²ab", "abab", "ab ab"]
+    assert [language.letters(t) for t in texts] == [[], ["ab", "ab"], ["abab"], ["ab", "ab"]]
+    rows = language.identify(spark, spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), model).orderBy("doc_id").collect()
+    assert [r.lang_pred for r in rows] == ["und", "x", "x", "x"]
+
+
+def test_small_word_tables_change_nothing(spark, sf, monkeypatch):
+    texts = [r.text for r in documents(spark, sf).orderBy("doc_id").limit(60).collect()]
+    model = language.fit(language.pieces_of(P.path("piece_bpe_32k.model")), {"x": {"the": 5, "of": 2}, "y": {"der": 4}})
+    whole = model.score(texts)
+    monkeypatch.setattr(language, "TABLE_BYTES", 20_000)
+    model.forget()
+    assert [model.score([t]) for t in texts] == [([a], [pytest.approx(b)]) for a, b in zip(*whole)]
+    spec = bpe.read_spec(P.path("word_bpe_49k.json"))
+    whole = bpe.Codec(spec).encode(texts)
+    codec = bpe.Codec(spec, 80_000)
+    assert [codec.encode([t])[0] for t in texts] == whole and codec.known.held < 3_000_000
+
+
+def test_sample_is_a_share_of_each_language(spark):
+    rows = [(i, f"word{'abcdefghij'[i % 10]} common", "en") for i in range(3000)] + [(i, "autre", "fr") for i in range(20)] + [(None, "noch", "de")] * 5
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language.train(spark, docs, ["▁", "w", "o", "r", "d", "c", "m", "n"], sample_docs=100, sample_words=3)
+    assert model.languages == ["de", "en", "fr"] and language.train(spark, docs.limit(0), ["▁"]).languages == []
 
 
 def test_language_held_out(spark, sf):
@@ -363,6 +437,27 @@ def brute_matches(docs, items, size=5, least=0.8):
     return out
 
 
+def brute_windows(docs, items, size=5, least=0.8):
+    """For documents and items, the starts of the windows that pass, with their similarity. Items that share too few shingles
+    with the whole document can't pass anywhere."""
+    words = lambda t: [w for w in re.split(r"[\W_]+", (t or "").lower()) if w]
+    grams = lambda w, k: [tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))]
+    out, wanted = {}, [(i, iw, min(size, len(iw)), Counter(grams(iw, min(size, len(iw))))) for i, t in items if (iw := words(t))]
+    for d, text in docs:
+        w = words(text)
+        every = {k: grams(w, k) for k in {x[2] for x in wanted}} if w else {}
+        have = {k: Counter(g) for k, g in every.items()}
+        for i, iw, k, b in wanted if w else ():
+            if (have[k] & b).total() < least * b.total():
+                continue
+            for s in range(max(1, len(w) - len(iw) + 1)):
+                a = Counter(grams(w[s : s + len(iw)], k))
+                both = (a & b).total()
+                if both / (a.total() + b.total() - both) >= least - 1e-12:
+                    out.setdefault((d, i), {})[s] = both / (a.total() + b.total() - both)
+    return out
+
+
 def test_decontamination(spark):
     rng = random.Random(9)
     items = [(k, prose(rng, n)) for k, n in enumerate((3, 5, 12, 30, 45, 45))] + [(6, None), (7, ""), (8, prose(rng, 30))]
@@ -381,6 +476,20 @@ def test_decontamination(spark):
     assert all(found[k] == pytest.approx(expected[k]) for k in found)
 
 
+def test_decontamination_rows(spark):
+    """Repeated rows count once, a null id is a document, windows tie on the first, clashing names are left alone."""
+    item = " ".join(f"w{k}" for k in range(20))
+    noise = " ".join(f"n{k}" for k in range(30))
+    docs = spark.createDataFrame([(1, f"{noise} {item} {noise}"), (1, f"{noise} {item} {noise}"), (None, item.upper()), (3, None), (4, ""), (5, f"{item} {noise} {item}")], "doc_id long, text string")
+    docs = docs.withColumns({n: F.lit("clash") for n in ("id", "item", "k", "m", "window", "start", "bits", "w")})
+    items = spark.createDataFrame([(7, item, "clash"), (8, "", "clash"), (9, None, "clash")], "item_id long, text string, k string")
+    rows = {r.doc_id: r for r in decontaminate.benchmark_matches(spark, docs, items).collect()}
+    assert set(rows) == {1, None, 5} and all(r.item_id == 7 and r.similarity == 1.0 and r.bits == 0 for r in rows.values())
+    assert (rows[1].first_word, rows[None].first_word, rows[5].first_word) == (30, 0, 0)
+    expected = brute_windows([(1, f"{noise} {item} {noise}"), (None, item), (5, f"{item} {noise} {item}")], [(7, item)])
+    assert {d: r.n_windows for d, r in rows.items()} == {d: len(w) for (d, _), w in expected.items()}
+
+
 def test_decontamination_of_reordered_items(spark):
     rng = random.Random(4)
     w = [f"w{k}" for k in range(50)]
@@ -539,6 +648,21 @@ def test_html_pages(spark, sf):
         assert r.text == "\n\n".join(b for b in blocks if b) and r.n_chars == len(r.text)
 
 
+def test_html_rows(spark):
+    """Repeated rows give repeated rows, null pages and URLs are no matter, and slots that tie are taken in page order."""
+    page = lambda k: f"<html><body><div class='menu'>Menu</div><div class='c'><p>{'story ' * 30}{k} one.</p></div><div class='d'><p>{'story ' * 30}{k} two.</p></div></body></html>"
+    rows = [(k, f"http://h.example/{k}", page(k)) for k in range(5)] + [(2, "http://h.example/2", page(2)), (9, None, None), (10, "http://h.example/x", ""), (None, "http://h.example/y", page(7))]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").withColumns({n: F.lit("clash") for n in ("host", "page", "text", "classes", "token", "n", "salt")})
+    found = html_text.extract(spark, pages).collect()
+    assert len(found) == len(rows)
+    by = {}
+    for r in found:
+        by.setdefault(r.page_id, set()).add(r.text)
+    assert all(len(v) == 1 for v in by.values()) and by[9] == by[10] == {""}
+    one, two = (f"{'story ' * 30}2 {x}." for x in ("one", "two"))
+    assert by[2] == {f"{one}\n\n{two}"} and all(r.n_chars == len(r.text) for r in found)
+
+
 def test_html_template_without_article(spark):
     page = lambda k: f'<html><body><div class="top"><span>My site</span></div><div class="wrap"><div class="left"><p>Links {k % 2}</p></div><div class="mid"><h2>Title {k}</h2><p>{"Body text of page number %d. " % k * 20}</p></div></div><div class="end"><p>Imprint</p></div></body></html>'
     rows = [(k, f"https://host.example/{k}", page(k)) for k in range(8)] + [(100, None, None), (101, "odd", page(3))]
