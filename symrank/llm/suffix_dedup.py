@@ -1,9 +1,10 @@
-"""Removal of byte strings that an earlier document holds too, by distributed prefix doubling on sampled suffixes.
+"""Removal of byte strings that an earlier document holds too, by rounds of growing prefixes on sampled suffixes.
 
 Sorting all positions of all documents by growing prefixes would move dozens of bytes for every byte of text. A
 sample of positions is enough: of each threshold-long window the position whose ANCHOR-byte prefix has the least hash
 (its anchor). Equal windows have equal anchors at equal offsets, so every repeat is found from there, and a twentieth
-of the positions are moved. Rounds, each one a Spark sort or aggregate over the ranks that are left:
+of the positions are moved. As in prefix doubling, each round is a Spark sort of the positions that are left, by a longer
+prefix than before, until they are unique or the threshold is reached; names of strings are hashes here, not ranks:
 
 1. rank by the first ANCHOR bytes: an anchor that no other document has is unique and leaves;
 2. rank by the pair (anchor, whole neighbourhood that the anchor answers for): equal ones are repeats at once, in all
@@ -21,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import durable, release
+from .common import discard, durable
 
 THRESHOLD, ANCHOR = 50, 20
 #: Bytes of text that are hashed at a time (arrays of some words a byte should stay in the cache), and settled together.
@@ -30,6 +31,9 @@ HASHED, CHUNK = 150_000, 6_000_000
 ROWS = 2_000
 #: Ids of documents are broadcast up to this many.
 BROADCAST_ROWS = 500_000
+#: Keys that hold more than a HOT_PART of all rows, as far as every SAMPLE-th document tells, at most so many. They are dealt
+#: over many tasks; which ones are found changes no result.
+SAMPLE, HOT_PART, HOT_KEYS = 64, 20_000, 4_096
 _POS = np.uint64(0xFFFFFF)
 _DUMMY = np.int64(-1) << np.int64(63)
 
@@ -127,8 +131,13 @@ def _anchors(threshold: int):
     return run
 
 
-def _ranked(batches):
-    """Rows sorted by (h, c, id): repeats, and what must be looked at closer."""
+def _ranked(hot: list[int]):
+    """On rows sorted by (h, c, id): repeats, and what must be looked at closer. A hot h is dealt over several tasks, and
+    taken to have several neighbourhoods."""
+    return lambda batches: ranked_rows(batches, np.array(hot, np.int64))
+
+
+def ranked_rows(batches, hot: np.ndarray):
     carry = [np.empty(0, np.int64)] * 4
     for b in batches:
         h, c, ids, place = (np.concatenate([x, b.column(k).to_numpy()]) for k, x in enumerate(carry))
@@ -140,6 +149,8 @@ def _ranked(batches):
         first = ids[starts][np.cumsum(run) - 1]
         runs = np.bincount(g[starts])
         many = runs[g] > 1
+        if len(hot):
+            many |= np.isin(h, hot)
         mine = place != _DUMMY
         marked = (place < 0) & mine
         repeat = ((ids > first) | marked) & mine
@@ -147,7 +158,7 @@ def _ranked(batches):
         # the last group may go on
         last = g == g[-1]
         tail = last & (ids == first) & ~marked
-        if runs[-1] > 1:
+        if many[-1]:
             carry = [np.array([h[-1]] * 2), np.array([~c[-1], c[-1]]), np.array([first[-1]] * 2), np.array([_DUMMY] * 2)]
         else:
             carry = [x[tail] for x in (h, c, ids, place)]
@@ -188,8 +199,32 @@ def _sides(threshold: int):
     return run
 
 
-def _shared(batches):
-    """Of rows sorted by (k, id) those whose k has more than one id."""
+def _shared(hot: list[int]):
+    """Of rows sorted by (k, id) those whose k has more than one id, as every hot k has; those are dealt over several tasks."""
+
+    def run(batches):
+        if not hot:
+            yield from shared_rows(batches)
+            return
+        among, straight = np.array(hot, np.int64), []
+
+        def rest():
+            for b in batches:
+                known = np.isin(b.column(0).to_numpy(), among)
+                if known.any():
+                    straight.append(b.filter(pa.array(known)))
+                yield b.filter(pa.array(~known))
+
+        for b in shared_rows(rest()):
+            yield from straight
+            straight.clear()
+            yield b
+        yield from straight
+
+    return run
+
+
+def shared_rows(batches):
     held: list[pa.RecordBatch] = []  # rows of the last k while it has one id
     last = None  # (k, its first id, more than one id?)
     for b in batches:
@@ -296,6 +331,22 @@ def _cut(batches):
         yield pa.record_batch([b.column(0), *(pa.array([o[k] for o in out], t) for k, t in ((0, pa.int64()), (1, pa.int64()), (2, pa.string())))], ["id", "n_removed", "n_spans", "kept_sha256"])
 
 
+def hot_keys(rows: DataFrame, key: str) -> list[int]:
+    """Keys of a sample's rows (key, id), of more than one id, with more than a HOT_PART of them."""
+    counts = durable(rows.sparkSession, rows.groupBy(key).agg(F.count("*").alias("n"), F.min("id").alias("least"), F.max("id").alias("most")).where("n > 3 and least < most"), "sampled")
+    total = rows.count()
+    found = counts.where(F.col("n") * HOT_PART > total).orderBy(F.desc("n"), key).limit(HOT_KEYS)
+    out = [r[0] for r in found.select(key).collect()]
+    discard(counts)
+    return out
+
+
+def dealt(rows: DataFrame, key: str, other: str, hot: list[int]) -> DataFrame:
+    """rows by key, hot ones by key and other, sorted by both and the id."""
+    by = F.when(F.col(key).isin(hot), F.xxhash64(key, other)).otherwise(F.col(key)) if hot else F.col(key)
+    return rows.repartition(by).sortWithinPartitions(*dict.fromkeys((key, other, "id")))
+
+
 def repeated_spans(spark: SparkSession, texts: DataFrame, *, threshold: int = THRESHOLD) -> DataFrame:
     """Spans (id, a, b) of bytes, overlapping, that lie in `threshold`-byte strings also in a text with a smaller id.
 
@@ -303,22 +354,20 @@ def repeated_spans(spark: SparkSession, texts: DataFrame, *, threshold: int = TH
     """
     if not 50 <= threshold <= 80:
         raise ValueError("anchors and places are laid out for thresholds of 50 to 80 bytes")
-    anchors = texts.mapInArrow(_anchors(threshold), "h long, c long, id long, place long")
-    ranked = anchors.repartition("h").sortWithinPartitions("h", "c", "id").mapInArrow(_ranked, "id long, place long, again boolean")
+    schema, some = "h long, c long, id long, place long", F.pmod(F.xxhash64("id"), F.lit(SAMPLE)) == 0
+    hot = hot_keys(texts.where(some).mapInArrow(_anchors(threshold), schema), "h")
+    anchors = texts.mapInArrow(_anchors(threshold), schema)
+    ranked = dealt(anchors, "h", "c", hot).mapInArrow(_ranked(hot), "id long, place long, again boolean")
     ranked = durable(spark, ranked, "ranked")
-    del anchors
-    release(spark)
     asked = ranked.where("not again").groupBy("id").agg(F.collect_list("place").alias("places"))
-    joined = texts.join(asked, "id").select("id", "raw", "places")
-    sides = joined.mapInArrow(_sides(threshold), "k long, id long, place long, raw binary")
-    shared = sides.repartition("k").sortWithinPartitions("k", "id").mapInArrow(_shared, "k long, id long, place long, raw binary")
+    schema = "k long, id long, place long, raw binary"
+    sides = lambda part: part.join(asked, "id").select("id", "raw", "places").mapInArrow(_sides(threshold), schema)
+    hot = hot_keys(sides(texts.where(some)).select("k", "id"), "k")
+    shared = dealt(sides(texts), "k", "id", hot).mapInArrow(_shared(hot), schema)
     shared = durable(spark, shared, "shared")
-    del joined, sides
-    release(spark)
     windows = shared.mapInArrow(_windows(threshold), "k1 long, k2 long, id long, s long").repartition("k1").sortWithinPartitions("k1", "k2", "id")
     late = durable(spark, windows.mapInArrow(_late(threshold), "id long, a long, b long"), "late")
-    del windows
-    release(spark)
+    discard(shared)
     return ranked.where("again").selectExpr("id", "shiftright(place, 16) as a", f"shiftright(place, 16) + (shiftright(place, 8) & 255) - 1 + {threshold} as b").unionByName(late)
 
 
@@ -332,13 +381,15 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, *, id_col: str = "doc_i
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.encode(F.coalesce(F.col(text_col), F.lit("")), "UTF-8").alias("raw"))
     sizes = durable(spark, rows.select("id", F.length("raw").cast("long").alias("n_bytes"), F.unhex(F.sha2("raw", 256)).alias("sha")), "sizes")
     firsts = sizes.where("id is not null").groupBy("sha").agg(F.min("id").alias("keep"), F.count("*").alias("n")).where("n > 1").select("sha", "keep")
+    firsts = durable(spark, firsts, "firsts")
+    if firsts.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:  # a text with very many copies needn't meet in one task
+        firsts = F.broadcast(firsts)
     copies = durable(spark, sizes.join(firsts, "sha").where("id > keep").select("id").distinct(), "copies")
     few = copies.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
     texts = rows.where(f"id is not null and length(raw) >= {threshold}").join(F.broadcast(copies) if few else copies, "id", "left_anti")
 
     spans = repeated_spans(spark, texts, threshold=threshold).groupBy("id").agg(F.collect_list(F.struct("a", "b")).alias("spans"))
     spans = durable(spark, spans, "spans")
-    release(spark)
     some = spans.select("id")
     if some.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:  # most texts needn't be moved
         texts = texts.join(F.broadcast(some), "id", "left_semi")
