@@ -249,8 +249,8 @@ def templates(pages: DataFrame) -> DataFrame:
 
 def slot_of(classes: list[dict], tokens: list[str] | None = None) -> str | None:
     """The template token whose slots hold the host's articles: of tokens that stand once in each page, nested properly
-    (a token's parent is a token of the template too), the innermost above at least half of all text. With the tokens of a
-    page only those count, so that each layout of a host has its own slot."""
+    (a token's parent is a token of the template too), the innermost above more than half of all text, so that of slots that
+    tie all are taken. With the tokens of a page only those count, so that each layout of a host has its own slot."""
     here = None if tokens is None else set(tokens)
     once = {t for c in classes if c["once"] for t in c["tokens"] if here is None or t in here}
     nested = {t for t in once if t.rpartition("/")[0] in once or t.count("/") == 1}
@@ -260,7 +260,7 @@ def slot_of(classes: list[dict], tokens: list[str] | None = None) -> str | None:
     holders = [t for t in nested if t.rpartition("/")[2].partition(".")[0] not in LEAVES]
     for t in sorted(holders, key=lambda t: (t.count("/"), t)):
         held = sum(n for p, n in chars.items() if p == t or p.startswith(t + "/"))
-        if total and 2 * held >= total and (best is None or t.startswith(best + "/")):
+        if 2 * held > total and (best is None or t.startswith(best + "/")):
             best = t
     return best
 
