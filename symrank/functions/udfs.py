@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pandas as pd
 import pyarrow as pa
@@ -72,34 +70,37 @@ def pu_pack(c):
 
 
 def _asked(ask):
+    """A function on (stored set, number). ask: the set and all its numbers in a batch -> answers, -1 for none."""
+
     def run(blob: pd.Series, at: pd.Series) -> pd.Series:
-        out = np.empty(len(blob), object)
-        held, last = None, None
-        for k, (b, i) in enumerate(zip(blob, at)):
-            if b is None or pd.isna(i):
-                out[k] = None
-                continue
-            if b is not last:
-                name, _, body = bytes(b).partition(b"\0")
-                held, last = vectors.restore(name.decode(), load(body)), b
-            out[k] = ask(held, int(i))
-        return pd.Series(out, dtype="Int64")
+        out, places = np.full(len(blob), -1, np.int64), {}
+        known = np.flatnonzero((blob.notna() & at.notna()).to_numpy())
+        for k in known.tolist():
+            places.setdefault(bytes(blob.iat[k]), []).append(k)
+        for raw, ks in places.items():
+            name, _, body = raw.partition(b"\0")
+            v = vectors.restore(name.decode(), load(body))
+            out[ks] = ask(v, at.iloc[ks].to_numpy(np.int64))
+        return pd.Series(out, dtype="Int64").mask(out < 0)
 
     run.__annotations__ = {"blob": pd.Series, "at": pd.Series, "return": pd.Series}
     return F.pandas_udf(run, "long")
 
 
-def _one(f, v, i):
-    r = int(f(v, np.array([i], np.int64), Work())[0])
-    return None if r < 0 else r
+def _where(ok: np.ndarray, found) -> np.ndarray:
+    """Answers to the requests that are ok, -1 for the others."""
+    out = np.full(len(ok), -1, np.int64)
+    if ok.any():
+        out[ok] = found(ok)
+    return out
 
 
 def _rank(v, i):
-    return int(v.rank(np.array([min(max(i, 0), v.m)], np.int64), Work())[0])
+    return v.rank(np.clip(i, 0, v.m), Work())
 
 
 def _select(v, k):
-    return int(v.select(np.array([k], np.int64), Work())[0]) if 0 <= k < v.n else None
+    return _where((k >= 0) & (k < v.n), lambda ok: v.select(k[ok], Work()))
 
 
 def bv_rank(blob, i):
@@ -109,7 +110,7 @@ def bv_rank(blob, i):
 
 def bv_count(blob):
     """Members of a stored set."""
-    return _asked(lambda v, _: v.n)(blob, F.lit(0))
+    return _asked(lambda v, i: np.full(len(i), v.n))(blob, F.lit(0))
 
 
 def bv_select(blob, k):
@@ -118,11 +119,11 @@ def bv_select(blob, k):
 
 
 def bv_predecessor(blob, i):
-    return _asked(lambda v, x: _one(vectors.predecessor, v, x) if x >= 0 else None)(blob, i)
+    return _asked(lambda v, x: _where(x >= 0, lambda ok: vectors.predecessor(v, x[ok], Work())))(blob, i)
 
 
 def bv_successor(blob, i):
-    return _asked(lambda v, x: _one(vectors.successor, v, max(x, 0)) if x < v.m else None)(blob, i)
+    return _asked(lambda v, x: _where(x < v.m, lambda ok: vectors.successor(v, np.maximum(x[ok], 0), Work())))(blob, i)
 
 
 @F.udtf(returnType="start: long")
@@ -147,7 +148,3 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("zs_pack", packed("zs"))
     spark.udf.register("pu_pack", packed("pu"))
     spark.udtf.register("occurrences", Occurrences)
-
-
-def finite(x: float) -> bool:
-    return math.isfinite(x)

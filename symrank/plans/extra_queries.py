@@ -89,6 +89,23 @@ for _s in PACKED:
     query(f"q_select_{_s}_orderkeys", _SELECTS)(_selected(_s))
     query(f"q_near_{_s}_orderkeys", _FLAG_NEAR)(_flag_near(_s))
 
+_BV = "with o as (select s_nationkey::varchar as key, list(s_suppkey order by s_suppkey) as xs from supplier group by 1), r as (select key, xs, unnest(range(0, 20)) * 7 as i from o) select key, len(xs)::bigint as n, i, len(list_filter(xs, lambda v: v < i))::bigint as rank, xs[i + 1] as kth, list_max(list_filter(xs, lambda v: v <= i)) as predecessor, list_min(list_filter(xs, lambda v: v >= i)) as successor from r"
+
+
+def _functions(pack: str):
+    def run(spark, sf):
+        from symrank.functions import udfs
+
+        sets = table(spark, sf, "supplier", "s_suppkey", "s_nationkey").groupBy(F.col("s_nationkey").cast("string").alias("key")).agg(getattr(udfs, pack)("s_suppkey").alias("blob"))
+        r = sets.select("key", "blob", F.explode(F.transform(F.sequence(F.lit(0), F.lit(19)), lambda k: (k * 7).cast("long"))).alias("i"))
+        return r.select("key", udfs.bv_count("blob").alias("n"), "i", udfs.bv_rank("blob", "i").alias("rank"), udfs.bv_select("blob", "i").alias("kth"), udfs.bv_predecessor("blob", "i").alias("predecessor"), udfs.bv_successor("blob", "i").alias("successor"))
+
+    return run
+
+
+for _p in ("ef_pack", "zs_pack", "pu_pack"):
+    query(f"q_functions_{_p}", _BV)(_functions(_p))
+
 # ---------------------------------------------------------------- widths, untrimmed parts and zeros of the relational forms
 
 for _w in ("q144", "qfloor", "balanced", 3, 9):

@@ -322,7 +322,7 @@ def q_stream_stream_join(spark, sf):
 
 @query("q_stream_state_rank", "with x as (select distinct event_type, epoch_us(ts) // 60000000 as x from events) select event_type, count(*) as n, count(distinct x // 64) as words, max(x) as last_minute from x group by 1")
 def q_stream_state_rank(spark, sf):
-    return streams.drain(streams.running_bits(event_stream(spark, sf)), "update")
+    return streams.whole_bits(streams.drain(streams.running_bits(event_stream(spark, sf)), "update"))
 
 
 @query("q_stream_append_count", COUNTED)

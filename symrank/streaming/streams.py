@@ -85,13 +85,17 @@ def followed(first: DataFrame, second: DataFrame, within: str = "10 minutes", la
     return a.join(b, F.expr(f"user_a = user_b and ts_b > ts_a and ts_b <= ts_a + interval {within}")).select("id_a", "id_b")
 
 
+#: Minutes of a part of a running bit string: 64 words.
+STATE_BITS = 12
+
+
 def running_bits(events: DataFrame) -> DataFrame:
-    """(event_type, n, words, last_rank): each type's bit string of minutes grows as words in state; the last row of a type
-    tells its members, the words in use, and the rank of its latest minute."""
+    """(event_type, part, n, words, last_minute): each type's bit string of minutes grows as words in state, a part of 64 words
+    by itself, so a trigger rewrites only parts that it meets. A part's last row tells its members, its words in use and its
+    latest minute; see whole_bits."""
 
     def step(key, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         words = dict(zip(*state.get)) if state.exists else {}
-        top = -1
         for b in batches:
             for x in b["minute"].tolist():
                 words[x >> 6] = words.get(x >> 6, 0) | 1 << (x & 63)
@@ -100,10 +104,16 @@ def running_bits(events: DataFrame) -> DataFrame:
         state.update((places, [signed(words[p] & (1 << 64) - 1) for p in places]))
         counts = [bin(words[p] & (1 << 64) - 1).count("1") for p in places]
         top = places[-1] * 64 + (words[places[-1]] & (1 << 64) - 1).bit_length() - 1
-        yield pd.DataFrame({"event_type": [key[0]], "n": [int(np.sum(counts))], "words": [len(places)], "last_minute": [top]})
+        yield pd.DataFrame({"event_type": [key[0]], "part": [key[1]], "n": [int(np.sum(counts))], "words": [len(places)], "last_minute": [top]})
+
+    minutes = events.select("event_type", F.expr("unix_micros(ts) div 60000000").alias("minute")).withColumn("part", F.shiftright("minute", STATE_BITS))
+    return minutes.groupBy("event_type", "part").applyInPandasWithState(step, "event_type string, part long, n long, words long, last_minute long", "places array<long>, words array<long>", "update", GroupStateTimeout.NoTimeout)
+
 
-    minutes = events.select("event_type", F.expr("unix_micros(ts) div 60000000").alias("minute"))
-    return minutes.groupBy("event_type").applyInPandasWithState(step, "event_type string, n long, words long, last_minute long", "places array<long>, words array<long>", "update", GroupStateTimeout.NoTimeout)
+def whole_bits(rows: DataFrame) -> DataFrame:
+    """(event_type, n, words, last_minute) from the rows that running_bits gave so far; a part's numbers only grow."""
+    last = rows.groupBy("event_type", "part").agg(F.max("n").alias("n"), F.max("words").alias("words"), F.max("last_minute").alias("last_minute"))
+    return last.groupBy("event_type").agg(F.sum("n").alias("n"), F.sum("words").alias("words"), F.max("last_minute").alias("last_minute"))
 
 
 def grow_index(docs: DataFrame, path: str, spec: IndexSpec | None = None) -> None:
