@@ -16,9 +16,9 @@ from pyspark.sql import functions as F
 
 #: Phrases and their labels.
 PHRASES = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
-#: Opening or marking sentences of public licenses.
+#: Opening or marking sentences of public licenses, and the whole bodies of short ones.
 NOTICES = {
-    "mit": ["Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software", "Released under the MIT License"],
+    "mit": ["Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software", "Released under the MIT License", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."],
     "apache": ["Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0", "Licensed under the Apache License, Version 2.0"],
     "gpl": ["This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.", "This work is licensed under the GNU General Public License, version 3"],
     "lgpl": ["This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation"],
@@ -27,7 +27,11 @@ NOTICES = {
     "cc-by-nc": ["This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License", "Licensed under CC BY-NC 4.0"],
     "cc-by-sa": ["This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License", "Licensed under CC BY-SA 4.0"],
     "cc0": ["To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work"],
-    "bsd": ["Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met"],
+    "bsd": ["Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", "Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution."],
+    "isc": ["Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies."],
+    "zlib": ["This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions"],
+    "unlicense": ["This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means."],
+    "boost": ["Permission is hereby granted, free of charge, to any person or organization obtaining a copy of the software and accompanying documentation covered by this license (the \"Software\") to use, reproduce, display, distribute, execute, and transmit the Software, and to prepare derivative works of the Software, and to permit third-parties to whom the Software is furnished to do so"],
     "mpl": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0"],
 }
 #: Matches of fewer words start no chain; a chain may skip so many words of a document; it counts from this part of its notice on.
@@ -48,6 +52,7 @@ class Automaton:
         self.next: list[dict[int, int]] = [{}]
         self.link, self.size = [-1], [0]
         self.ends: list[list[tuple[int, int]]] = [[]]
+        self.lost: dict[tuple[int, int], list[tuple[int, int]]] = {}
         for k, s in enumerate(strings):
             last = 0
             for at, token in enumerate(s):
@@ -86,24 +91,48 @@ class Automaton:
             self.link[new] = q if self.size[q] == self.size[p] + 1 else self.split(p, q, token)
         return new
 
-    def matches(self, tokens: list[int], least: int):
-        """(last word, words, state) of the longest matches that the next word doesn't lengthen."""
+    def left_behind(self, v: int, to: int) -> list[tuple[int, int]]:
+        """Where the strings of state v end in notices that don't go on to state `to`."""
+        lost = self.lost.get((v, to))
+        if lost is None:
+            on = set(self.ends[to])
+            lost = self.lost[v, to] = [(k, at) for k, at in self.ends[v] if (k, at + 1) not in on]
+        return lost
+
+    def walk(self, tokens: list[int]):
+        """(state, words of its string that match, state and words after the next word) at every word."""
         v = size = 0
-        for i, t in enumerate(tokens):
+        for t in tokens:
+            before = v, size
             to = self.next[v].get(t)
-            if to is None and size >= least:
-                yield i - 1, size, v
             while to is None and v:
                 v = self.link[v]
                 size = self.size[v]
                 to = self.next[v].get(t)
-            if to is None:
-                size = 0
-            else:
-                v, size = to, size + 1
+            v, size = (0, 0) if to is None else (to, size + 1)
+            yield *before, v, size
+
+    def matches(self, tokens: list[int], least: int):
+        """(last word, words, state) of the longest matches that the next word doesn't lengthen."""
+        v = size = 0
+        for i, (v0, n0, v, size) in enumerate(self.walk(tokens)):
+            if n0 >= least and size != n0 + 1:
+                yield i - 1, n0, v0
         if size >= least:
             yield len(tokens) - 1, size, v
 
+    def ended(self, tokens: list[int], least: int):
+        """(last word, words, ends in notices) of the same for each notice by itself: a match that goes on in one notice may be
+        at its end in another."""
+        v = size = 0
+        for i, (v0, n0, v, size) in enumerate(self.walk(tokens)):
+            if n0 >= least:
+                ends = self.ends[v0] if size != n0 + 1 else self.left_behind(v0, v)
+                if ends:
+                    yield i - 1, n0, ends
+        if size >= least:
+            yield len(tokens) - 1, size, self.ends[v]
+
 
 class Scanner:
     def __init__(self, notices: dict[str, list[str]] | None = None):
@@ -149,9 +178,9 @@ class Scanner:
         for a, b in zip(edge[::2].tolist(), edge[1::2].tolist()):
             if b - a < LEAST:
                 continue
-            for end, size, v in self.automaton.matches(ids[a:b].tolist(), LEAST):
+            for end, size, ended in self.automaton.ended(ids[a:b].tolist(), LEAST):
                 first, last = a + end - size + 1, a + end
-                for k, stop in self.automaton.ends[v]:
+                for k, stop in ended:
                     if k in live:
                         _, before, reached, covered = live[k]
                         # an overlap counts once; what goes back in the notice starts a new chain

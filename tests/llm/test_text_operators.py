@@ -596,6 +596,29 @@ def test_matching_statistics_are_longest_matches():
             assert {(k, e) for k, s in enumerate(strings) for e in range(len(s)) if tuple(s[e - n + 1 : e + 1]) == tuple(t[i - n + 1 : i + 1]) and e - n + 1 >= 0} == set(a.ends[v])
 
 
+def test_matches_end_for_each_notice_by_itself():
+    rng = random.Random(6)
+    strings = [[rng.randrange(4) for _ in range(n)] for n in (12, 9, 15)] + [[0, 1, 2], [0, 1, 2, 3], [1, 2]]
+    a = licenses.Automaton(strings)
+    inside = {tuple(s[i:j]) for s in strings for i in range(len(s)) for j in range(i + 1, len(s) + 1)}
+    for _ in range(60):
+        t = [rng.randrange(5) for _ in range(30)]
+        expected = set()
+        for i in range(len(t)):
+            n = max((k for k in range(1, i + 2) if tuple(t[i - k + 1 : i + 1]) in inside), default=0)
+            for k, s in enumerate(strings):
+                for e in range(n - 1, len(s)):
+                    if n and s[e - n + 1 : e + 1] == t[i - n + 1 : i + 1] and (i + 1 == len(t) or e + 1 == len(s) or s[e + 1] != t[i + 1]):
+                        expected.add((i, n, k, e))
+        assert {(i, n, k, e) for i, n, ends in a.ended(t, 1) for k, e in ends} == expected
+
+
+def test_a_notice_inside_another_is_found():
+    s = licenses.Scanner({"short": ["licensed under the x license"], "long": ["licensed under the x license and no other one at all"]})
+    assert s.scan("licensed under the x license and that is it")["labels"] == "short"
+    assert s.scan("so licensed under the x license and no other one at all")["labels"] == "long,short"
+
+
 def test_license_chains():
     s = licenses.Scanner()
     for label, notices in licenses.NOTICES.items():
@@ -607,6 +630,18 @@ def test_license_chains():
     assert s.scan("permission is hereby granted to use the software")["labels"] == ""
 
 
+def test_bodies_of_licenses_are_one_span():
+    scanner = licenses.Scanner()
+    for label in ("mit", "bsd", "isc", "zlib", "unlicense", "boost"):
+        for body in licenses.NOTICES[label]:
+            text = f"Copyright (c) 2001 Some Body.\n\n{body.replace(' the ', '  the' + chr(10) + ' * ')}\n\nint main() {{ return 0; }}"
+            found = scanner.scan(text)
+            n = len(licenses.words(body))
+            assert label in found["labels"].split(",") and {"gpl", "apache"}.isdisjoint(found["labels"].split(","))
+            assert any(s["label"] == label and s["last"] - s["first"] + 1 >= 0.95 * n and s["covered"] >= 0.95 for s in found["spans"])
+    assert scanner.scan("Permission is granted to nobody. " * 3)["labels"] == ""
+
+
 def test_license_spans_of_all_copies(spark):
     mit, bsd = licenses.NOTICES["mit"][0], licenses.NOTICES["bsd"][0]
     n, filler = len(licenses.words(mit)), " ".join(f"code{k}" for k in range(30))
