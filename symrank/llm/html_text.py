@@ -209,7 +209,7 @@ def host_of(url) -> "F.Column":
 
 def _tokens(batches):
     for b in batches:
-        host, page, token, n, first, chars, mark = [], [], [], [], [], [], []
+        host, page, token, n, first, chars = [], [], [], [], [], []
         for h, i, text in zip(*(c.to_pylist() for c in b.columns)):
             blocks, tokens = walk(text or "")
             seen: dict[str, list[int]] = {"": [1, 0, 0, 0]}
