@@ -206,3 +206,24 @@ def test_select_of_zeros():
         x = np.flatnonzero(rng.random(m) < 0.5)
         zeros = np.setdiff1d(np.arange(m), x)
         assert (Bits.at(x, m).select0(np.arange(len(zeros))) == zeros).all()
+
+
+def peak_per_symbol(structure, texts):
+    """Bytes of memory a symbol that a build takes at most."""
+    import tracemalloc
+
+    tracemalloc.start()
+    ix = ShardIndex.build(texts, structure)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    return peak / ix.n
+
+
+def long_texts():
+    rng = random.Random(5)
+    words = ["".join(rng.choices("etaoinshrdlu", k=rng.randrange(2, 9))) for _ in range(3000)]
+    return [" ".join(rng.choices(words, k=400)) for _ in range(130)]
+
+
+def test_a_build_takes_few_bytes_a_symbol():
+    assert peak_per_symbol("sorted", long_texts()) < 65

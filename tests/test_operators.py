@@ -199,3 +199,16 @@ def test_previous_values(spark):
     df = spark.createDataFrame(rows, "g int, o long, v int")
     assert {(r.g, r.o): r.p for r in previous(df, ["g"], "o", "v", "p").collect()} == {(0, 5): None, (0, 70_000): 1, (0, 200_000): 1, (0, 200_001): 3, (1, 9): None, (1, 900_000): 4}
     assert {(r.g, r.o): r.p for r in previous(df, ["g"], "o", "v", "p", back=True).collect()} == {(0, 5): 3, (0, 70_000): 3, (0, 200_000): None, (0, 200_001): None, (1, 9): None, (1, 900_000): None}
+
+
+@pytest.mark.parametrize("structure", ["sorted", "plain", "zs"])
+def test_an_index_that_is_not_stored_is_counted_where_it_is_built(spark, tmp_path, structure):
+    docs = spark.createDataFrame([(k, "ab" * (k % 3) + "ba", str(k % 2)) for k in range(9)], "doc_id long, text string, g string")
+    index = Index.build(docs, IndexSpec(structure), shards=3)
+    # one pass of Python over the texts: no index goes through the JVM
+    assert index.counted(index.batch(["ab"]))._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 1
+    stored = Index.build(docs, IndexSpec(structure), shards=3).save(str(tmp_path / "ix"))
+    for ask in (lambda ix: ix.count(["ab", "ba", "zz"]), lambda ix: ix.locality(["ab"]), lambda ix: ix.work(["ab"]).where("measure <> 'cpu_ns'")):
+        assert sorted(ask(index).collect()) == sorted(ask(stored).collect())
+    groups = Index.build(docs, IndexSpec(structure), by="g")
+    assert {(r.by, r.n) for r in groups.count_by(["ba"]).collect()} == {("0", 7), ("1", 5)}
