@@ -212,3 +212,17 @@ def test_an_index_that_is_not_stored_is_counted_where_it_is_built(spark, tmp_pat
         assert sorted(ask(index).collect()) == sorted(ask(stored).collect())
     groups = Index.build(docs, IndexSpec(structure), by="g")
     assert {(r.by, r.n) for r in groups.count_by(["ba"]).collect()} == {("0", 7), ("1", 5)}
+
+
+@pytest.mark.parametrize("parts", [0, 3])
+def test_a_table_of_parts_is_streamed_whole(spark, tmp_path, parts):
+    from symrank.plans.extra_queries import q_stream_pattern_counts
+
+    rows = [(k, 0, "user", "tion the action" if k % 2 else "no match") for k in range(6)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    at = str(tmp_path / "conversations.parquet")
+    if parts:
+        df.repartition(parts).write.parquet(at)
+    else:
+        df.toPandas().to_parquet(at)
+    assert {(r.pattern, r.n) for r in q_stream_pattern_counts(spark, str(tmp_path)).collect()} == {("tion", 6), ("the ", 3), ("zzqx", 0)}
