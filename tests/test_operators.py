@@ -226,3 +226,8 @@ def test_a_table_of_parts_is_streamed_whole(spark, tmp_path, parts):
     else:
         df.toPandas().to_parquet(at)
     assert {(r.pattern, r.n) for r in q_stream_pattern_counts(spark, str(tmp_path)).collect()} == {("tion", 6), ("the ", 3), ("zzqx", 0)}
+
+
+def test_joined_places_outgrow_four_bytes(spark):
+    s = spark.createDataFrame([(77, 5), (0, 6)], "sym int, pos long")
+    assert sorted(r.x for r in T.joined(s, 28_000_000).collect()) == [6, 77 * 28_000_000 + 5]
