@@ -227,3 +227,8 @@ def long_texts():
 
 def test_a_build_takes_few_bytes_a_symbol():
     assert peak_per_symbol("sorted", long_texts()) < 65
+
+
+@pytest.mark.parametrize("structure", ["plain", "wt_huffman", "wt_rrr"])
+def test_bits_are_filled_by_parts(structure):
+    assert peak_per_symbol(structure, long_texts()) < 85
