@@ -13,10 +13,10 @@ from pyspark.sql import functions as F
 
 from symrank.functions import sizing
 from symrank.kernels.bits import Work
-from symrank.kernels.shard import ShardIndex, concatenated, suffix_order, transform
+from symrank.kernels.shard import Asked, ShardIndex, concatenated, suffix_order, transform
 from symrank.operators import bitvec as B
 from symrank.operators import text as T
-from symrank.operators.index import Index, IndexSpec, assign_shards
+from symrank.operators.index import Index, IndexSpec, assign_shards, dealt_by_shard, shard_count, texts_by_shard
 from symrank.session import durable
 from symrank.sources.tables import corpus, patterns
 
@@ -40,37 +40,67 @@ INDEXES = {
 }
 #: Patterns of a batch; a corpus of fewer chunks of text (see patterns) gives one for each.
 BATCH = 50_000
+#: Text of a shard at most where the number of shards is what is compared.
+SCALED_BYTES = 4 << 20
 #: Stand-ins for the four roles of the published corpora.
 ROLES = ["events", "en", "all", "pages"]
 MEASURES = "shard long, index string, n long, payload_bits long, directory_bits long, patterns long, occurrences long, measure string, value double"
 
 
 def measure(docs: DataFrame, batch: list[str], specs: dict[str, IndexSpec] | None = None, unit: str = "char", shards: int | None = None) -> DataFrame:
-    """Long table of MEASURES: every index over the same shards and patterns. A shard's transform is made once for all."""
+    """Long table of MEASURES: every index over the same shards and patterns. A shard's transform is made once for all, and the
+    rounds of distinct requests too; each index answers all of them. A task holds the text of one shard, and one index."""
     specs = {k: replace(v, unit=unit) for k, v in (INDEXES if specs is None else specs).items()}
     held = docs.sparkSession.sparkContext.broadcast(sorted(set(batch)))
 
-    def run(key, rows):
-        texts = [t for _, t in sorted(zip(rows.column("doc_id").to_pylist(), rows.column("text").to_pylist()))]
-        codes, alphabet, doc = concatenated(texts, unit)
-        s = transform(codes, suffix_order(codes, doc, len(alphabet) + 1))
+    def measured(shard, texts):
+        s, alphabet = transformed(texts, unit)
         freq = np.bincount(s)
         freq = freq[freq > 0]
         h0_bits = float((freq * np.log2(len(s) / freq)).sum())
-        out = []
+        out, asked = [], Asked()
         for name, spec in specs.items():
             ix, work = ShardIndex.of_transform(s, alphabet, spec.structure, spec.layout, unit, **spec.options()), Work()
-            n = int(ix.count(held.value, work).sum())
+            n = int(ix.count(held.value, work, asked=asked).sum())
             payload, directory = ix.size()
             facts = dict(work) | {"stored_bits": 8 * len(ix.dump()), "h0_bits": h0_bits}
             if parts := ix.info():
                 facts |= {"ell": parts[0]["ell"], "filled": sum(p["filled"] for p in parts), "buckets": sum(sizing.buckets(p["m"], p["ell"]) for p in parts)}
-            out += [(key[0].as_py(), name, ix.n, payload, directory, len(held.value), n, m, float(v)) for m, v in facts.items()]
+            out += [(shard, name, ix.n, payload, directory, len(held.value), n, m, float(v)) for m, v in facts.items()]
         types = [pa.int64(), pa.string(), *[pa.int64()] * 5, pa.string(), pa.float64()]
-        return pa.table([pa.array(c, t) for c, t in zip(zip(*out), types)], names=[c.split()[0] for c in MEASURES.split(", ")])
+        return pa.record_batch([pa.array(c, t) for c, t in zip(zip(*out), types)], names=[c.split()[0] for c in MEASURES.split(", ")])
+
+    def run(batches):
+        for shard, texts in texts_by_shard(batches):
+            yield measured(shard, texts)
+
+    return sharded(docs, shards).mapInArrow(run, MEASURES)
+
+
+def sharded(docs: DataFrame, shards: int | None = None) -> DataFrame:
+    """(shard, text) of texts that aren't null, sorted by shard and id."""
+    kept = docs.where("text is not null").select("doc_id", "text")
+    shards = shards or max(1, shard_count(kept))
+    return dealt_by_shard(assign_shards(kept, shards=shards), shards).select("shard", "text")
+
+
+def transformed(texts: list[str], unit: str) -> tuple[np.ndarray, np.ndarray]:
+    """(transform, alphabet) of a shard; what else the sort needs is gone by then."""
+    codes, alphabet, doc = concatenated(texts, unit)
+    return transform(codes, suffix_order(codes, doc, len(alphabet) + 1)), alphabet
+
+
+def stored_sizes(docs: DataFrame, specs: dict[str, IndexSpec]) -> DataFrame:
+    """(shard, index, n, said_bits, held_bits): the sizes that each index tells, and those of its bytes; one transform a shard."""
+
+    def run(batches):
+        for shard, texts in texts_by_shard(batches):
+            s, alphabet = transformed(texts, "char")
+            for name, spec in specs.items():
+                ix = ShardIndex.of_transform(s, alphabet, spec.structure, spec.layout, **spec.options())
+                yield pa.record_batch([pa.array([shard]), pa.array([name]), pa.array([ix.n]), pa.array([sum(ix.size())]), pa.array([8 * len(ix.dump())])], ["shard", "index", "n", "said_bits", "held_bits"])
 
-    dealt = assign_shards(docs.where("text is not null").select("doc_id", "text"), shards=shards)
-    return dealt.groupBy("shard").applyInArrow(run, MEASURES)
+    return sharded(docs).mapInArrow(run, "shard long, index string, n long, said_bits long, held_bits long")
 
 
 STEPS = ("ranks", "requests", "selects", "scanned_bits", "compared", "popcount_words", "summed_sizes", "summed_classes", "levels")

@@ -53,3 +53,41 @@ def test_summaries_tell_what_the_comparison_is_about(spark, sf, monkeypatch):
 def test_costs_tell_one_shuffle_of_the_text(spark, sf):
     for r in X.costs(spark, sf, "conv").collect():
         assert r.shuffle_records == r.documents and r.shuffles <= 2 and 0 < r.shuffle_bytes < 2 * r.text_bytes + 100_000
+
+
+def test_indexes_share_the_rounds_of_a_batch():
+    """Another index of the same transform answers the first one's requests; one that errs searches by itself."""
+    import numpy as np
+
+    from symrank.kernels.bits import Work
+    from symrank.kernels.shard import Asked, ShardIndex
+
+    s, alphabet = X.transformed(["abracadabra", "banana", "", "cab"], "char")
+    batch, asked = ["a", "ab", "an", "zz", "", "bra"], Asked()
+    for name in ("zs", "pu", "wt_huffman", "sorted"):
+        ix = ShardIndex.of_transform(s, alphabet, name)
+        one, shared = Work(), Work()
+        assert np.array_equal(ix.count(batch, one), ix.count(batch, shared, asked=asked))
+        assert {k: v for k, v in one.items() if k != "cpu_ns"} == {k: v for k, v in shared.items() if k != "cpu_ns"}
+    wrong = ShardIndex.of_transform(s, alphabet, "zs")
+    wrong.before = lambda c, i, work: np.zeros(len(c), np.int64)
+    assert not np.array_equal(wrong.count(batch, asked=asked), asked.counts)
+
+
+def test_a_shard_of_the_scale_out_fits_a_task(spark, sf, monkeypatch):
+    monkeypatch.setattr(X, "BATCH", 20)
+    monkeypatch.setattr(X, "SCALED_BYTES", 10_000)
+    rows = X.scale_out(spark, sf, (1, 2)).collect()
+    assert rows[0].shards > 1 and rows[1].shards == 2 * rows[0].shards and rows[0].occurrences == rows[1].occurrences
+
+
+@pytest.mark.parametrize("name", ["stored_sizes", "costs"])
+def test_texts_are_built_once(spark, sf, monkeypatch, name):
+    if name == "stored_sizes":
+        plan = QUERIES["q_stored_sizes"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("MapInArrow") == 1
+    else:
+        ran, real = [], X.exchanges
+        monkeypatch.setattr(X, "exchanges", lambda df: ran.append(df) or real(df))
+        monkeypatch.setattr("pyspark.sql.classic.dataframe.DataFrame.first", lambda self: ran.append("again") if any(self is r for r in ran) else self.head())
+        assert all(r.index_bytes > 0 for r in X.costs(spark, sf, "conv").collect()) and "again" not in ran
