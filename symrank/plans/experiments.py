@@ -182,10 +182,12 @@ def alphabets(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def scale_out(spark: SparkSession, sf: str, counts: tuple[int, ...] = (1, 2, 7)) -> DataFrame:
-    """(shards, bits_per_symbol, stored_per_symbol, occurrences, cpu_us): the same counts from any number of shards, at what cost."""
+    """(shards, bits_per_symbol, stored_per_symbol, occurrences, cpu_us): the same counts from any number of shards, at what cost.
+    A shard has to fit in a task: a collection of more text starts from as many as its bytes ask for, in place of one."""
     docs, out = corpus(spark, sf, "conv"), None
     batch = [r.pattern for r in patterns(docs, BATCH).collect()]
-    for k in counts:
+    least = -(-(docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // SCALED_BYTES) or 1
+    for k in (least * c for c in counts):
         part = summary(durable(measure(docs, batch, {"zs joined": INDEXES["zs joined"]}, shards=k), "measured")).select(F.lit(k).alias("shards"), "bits_per_symbol", "stored_per_symbol", "occurrences", "cpu_us")
         out = part if out is None else out.unionByName(part)
     return out
