@@ -218,9 +218,9 @@ def width_sweep(spark: SparkSession, sf: str, name: str) -> DataFrame:
     return swept.join(F.broadcast(best)).withColumn("is_best", F.col("ell") == F.col("best")).drop("best")
 
 
-def exchanges(df: DataFrame) -> list[dict]:
-    """Runs df and tells of each shuffle in its final plan: bytes and records written, and partitions."""
-    df.collect()
+def exchanges(df: DataFrame) -> tuple[list, list[dict]]:
+    """Runs df once: its rows, and of each shuffle in its final plan bytes and records written, and partitions."""
+    rows = df.collect()
     out, open_ = [], [df._jdf.queryExecution().executedPlan()]
     while open_:
         node = open_.pop()
@@ -236,7 +236,7 @@ def exchanges(df: DataFrame) -> list[dict]:
             out.append({"bytes": value("shuffleBytesWritten"), "records": value("shuffleRecordsWritten"), "partitions": value("numPartitions")})
         children = node.children()
         open_ += [children.apply(k) for k in range(children.size())]
-    return out
+    return rows, out
 
 
 def costs(spark: SparkSession, sf: str, name: str = "all") -> DataFrame:
@@ -246,11 +246,12 @@ def costs(spark: SparkSession, sf: str, name: str = "all") -> DataFrame:
     for label in ("ef_library joined", "ef_trimmed joined", "zs joined", "zs per_symbol", "pu joined", "wt_huffman"):
         began = time.perf_counter()
         built = Index.build(docs, INDEXES[label]).shards.select(F.octet_length("blob").alias("b")).agg(F.sum("b").alias("b"))
-        moved = [e for e in exchanges(built) if e["records"]]
+        found, moved = exchanges(built)
+        moved = [e for e in moved if e["records"]]
         took = time.perf_counter() - began
         # the last, smallest exchange adds up the shards' sizes
         deal = max(moved, key=lambda e: e["bytes"])
-        rows.append((label, n, size, len(moved), deal["bytes"], deal["records"], took, built.first().b))
+        rows.append((label, n, size, len(moved), deal["bytes"], deal["records"], took, found[0].b))
     return spark.createDataFrame(rows, "index string, documents long, text_bytes long, shuffles long, shuffle_bytes long, shuffle_records long, build_s double, index_bytes long")
 
 
