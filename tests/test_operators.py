@@ -231,3 +231,22 @@ def test_a_table_of_parts_is_streamed_whole(spark, tmp_path, parts):
 def test_joined_places_outgrow_four_bytes(spark):
     s = spark.createDataFrame([(77, 5), (0, 6)], "sym int, pos long")
     assert sorted(r.x for r in T.joined(s, 28_000_000).collect()) == [6, 77 * 28_000_000 + 5]
+
+
+@pytest.mark.parametrize("name,tables_read", [("q_lg_binomial", {"lineitem"}), ("q_overheads_published", {"events", "documents", "pages"})])
+def test_what_reads_given_tables(spark, sf, monkeypatch, name, tables_read):
+    from symrank.workloads import QUERIES
+
+    read, real = set(), type(spark.read).parquet
+    monkeypatch.setattr(type(spark.read), "parquet", lambda self, *paths, **k: read.update(p.split("/")[-1].split(".")[0] for p in paths) or real(self, *paths, **k))
+    assert QUERIES[name](spark, sf).count() > 0 and tables_read <= read
+
+
+def test_bytes_of_characters(spark):
+    h = spark.createDataFrame([("a", 3), ("é", 2), ("è", 1), ("", 4)], "glyph string, freq long")
+    assert {(r.glyph, r.freq) for r in T.bytes_of(h).collect()} == {("61", 3), ("C3", 3), ("A9", 2), ("A8", 1), ("", 4)}
+
+
+def test_equal_tails_are_ranked_by_document(spark):
+    d = spark.createDataFrame([(70_000 * k, "wide old ring"[k % 3 :]) for k in range(40)], "doc_id long, text string")
+    assert sorted(T.by_doubling(d).collect()) == sorted(T.by_suffix_sort(d).collect())
