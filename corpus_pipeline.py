@@ -14,7 +14,7 @@ LEAST_SCORE = 0.5
 
 
 #: Bytes of the last stage's tables in a worker.
-TABLES = 40 << 20
+TABLES = 16 << 20
 #: Rows of a file have numbers below 2^ROW_BITS. Lists of rows that go are broadcast up to so many.
 ROW_BITS, BROADCAST_ROWS = 36, 500_000
 
