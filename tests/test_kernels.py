@@ -232,3 +232,14 @@ def test_a_build_takes_few_bytes_a_symbol():
 @pytest.mark.parametrize("structure", ["plain", "wt_huffman", "wt_rrr"])
 def test_bits_are_filled_by_parts(structure):
     assert peak_per_symbol(structure, long_texts()) < 85
+
+
+def test_plain_bits_are_set_from_the_transform_itself():
+    assert peak_per_symbol("plain", long_texts()) < 45
+
+
+def test_joined_places_by_slices():
+    s = np.array([3, 0, 255, 3], np.uint8)
+    from symrank.kernels.shard import Joined
+
+    assert len(Joined(s)) == 4 and Joined(s)[1:9].tolist() == [1, 255 * 4 + 2, 3 * 4 + 3]

@@ -214,6 +214,36 @@ def test_an_index_that_is_not_stored_is_counted_where_it_is_built(spark, tmp_pat
     assert {(r.by, r.n) for r in groups.count_by(["ba"]).collect()} == {("0", 7), ("1", 5)}
 
 
+def test_plain_bits_of_a_wide_alphabet_are_counted_by_pieces(spark):
+    import tracemalloc
+    from types import SimpleNamespace
+
+    import pyarrow as pa
+
+    texts = ["".join(chr(0x4E00 + (k * 97 + j * 31) % 20_000) for j in range(1000)) for k in range(200)]
+    asked = [texts[0][5:8], texts[7][:2], texts[3][10], "", "zz"]
+    rows = SimpleNamespace(mapInArrow=lambda run, schema: run)
+    run = Index(IndexSpec("plain"), spark.range(0), texts=rows).counted_slice(asked)
+    batch = pa.record_batch([pa.array([4] * len(texts), pa.int64()), pa.array(texts)], ["shard", "text"])
+    tracemalloc.start()
+    found = {r["pattern"]: r["n"] for b in run([batch]) for r in b.to_pylist()}
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert found == {p: sum(t.count(p) if p else len(t) + 1 for t in texts) for p in asked if p != "zz"}
+    assert peak < 300 << 20  # the whole vector has 20,000 bits a symbol, 500 MB
+
+
+@pytest.mark.parametrize("unit", ["char", "byte", "token"])
+def test_pieces_are_whole_texts(unit):
+    from symrank.operators.index import pieces
+
+    texts = ["a b", "", "é f ü", "x" * 50, "a", "y z"]
+    assert list(pieces(IndexSpec("zs", unit=unit), texts, 1)) == [texts] == list(pieces(IndexSpec("plain", unit=unit), texts))
+    assert list(pieces(IndexSpec("plain", unit=unit), texts, 1)) == [[t] for t in texts]
+    assert [t for p in pieces(IndexSpec("plain", unit=unit), texts, 30) for t in p] == texts
+    assert list(pieces(IndexSpec("plain", unit=unit), [], 1)) == [[]]
+
+
 @pytest.mark.parametrize("parts", [0, 3])
 def test_a_table_of_parts_is_streamed_whole(spark, tmp_path, parts):
     from symrank.plans.extra_queries import q_stream_pattern_counts
