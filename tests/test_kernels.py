@@ -243,3 +243,34 @@ def test_joined_places_by_slices():
     from symrank.kernels.shard import Joined
 
     assert len(Joined(s)) == 4 and Joined(s)[1:9].tolist() == [1, 255 * 4 + 2, 3 * 4 + 3]
+
+
+def test_widths_take_what_the_members_have():
+    """Alphabets of tokens make a joined vector of a hundred thousand times the text: no step has a bit for each place."""
+    import tracemalloc
+
+    m = 1 << 31
+    x = np.unique(np.random.default_rng(5).integers(0, m, 2000))
+    tracemalloc.start()
+    filled, zs = vectors.filled_by_width(x, m), vectors.build("zs", x, m)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 16 << 20  # the vector has 256 MB
+    assert filled == [len(np.unique(x >> ell)) for ell in range(len(filled))] and (zs.select(np.arange(len(x)), Work()) == x).all()
+    assert vectors.filled_by_width(x[::-1], m) == filled and set(vectors.filled_by_width(x[:0], m)) == {0}
+
+
+@pytest.mark.parametrize("shape", ["balanced", "huffman"])
+def test_trees_of_wide_alphabets_have_no_object_for_a_node(shape):
+    """Symbols that do not occur among them; levels of many nodes are parted all at once."""
+    import tracemalloc
+
+    rng = np.random.default_rng(6)
+    s = (rng.integers(0, 6000, 40_000) * rng.random(40_000)).astype(np.int64)
+    c, i = s[rng.integers(0, len(s), 300)], rng.integers(0, len(s) + 1, 300)
+    tracemalloc.start()
+    tree = Wavelet.build(s, 6001, shape)
+    held = tracemalloc.get_traced_memory()[0]
+    tracemalloc.stop()
+    assert (tree.rank(c, i, Work()) == [np.count_nonzero(s[:b] == a) for a, b in zip(c, i)]).all()
+    assert held < 2 << 20 and (Wavelet.of(tree.arrays()).rank(c, i, Work()) == tree.rank(c, i, Work())).all()
