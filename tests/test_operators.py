@@ -280,3 +280,16 @@ def test_bytes_of_characters(spark):
 def test_equal_tails_are_ranked_by_document(spark):
     d = spark.createDataFrame([(70_000 * k, "wide old ring"[k % 3 :]) for k in range(40)], "doc_id long, text string")
     assert sorted(T.by_doubling(d).collect()) == sorted(T.by_suffix_sort(d).collect())
+
+
+def test_doubling_broadcasts_no_positions(spark, tmp_path, monkeypatch):
+    """Spark takes a row for every position to be as small as the file of texts, and sent all of them through the driver."""
+    plans, real = [], T.durable
+    monkeypatch.setattr(T, "durable", lambda df, what: plans.append((what, df._jdf.queryExecution().executedPlan().toString())) or real(df, what))
+    path = str(tmp_path / "texts")
+    spark.createDataFrame([(k, f"one text of many {k % 3} endings") for k in range(30)], "doc_id long, text string").write.parquet(path)
+    d = spark.read.parquet(path)
+    a, b = ([tuple(r) for r in f(d).orderBy("pos").collect()] for f in (T.by_suffix_sort, T.by_doubling))
+    rounds = [p for what, p in plans if what == "ranks"]
+    assert a == b and len(rounds) > 1
+    assert all("SortMergeJoin" in p and "Broadcast" not in p for p in rounds)
