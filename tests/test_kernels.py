@@ -274,3 +274,23 @@ def test_trees_of_wide_alphabets_have_no_object_for_a_node(shape):
     tracemalloc.stop()
     assert (tree.rank(c, i, Work()) == [np.count_nonzero(s[:b] == a) for a, b in zip(c, i)]).all()
     assert held < 2 << 20 and (Wavelet.of(tree.arrays()).rank(c, i, Work()) == tree.rank(c, i, Work())).all()
+
+
+def test_ranks_take_two_words_a_block_word():
+    """A request holds its block and the block's mask, made once for all requests; fields at the ends of words too."""
+    import tracemalloc
+
+    rng = np.random.default_rng(7)
+    x = np.unique(rng.integers(0, 1 << 20, 200_000))
+    b, i = Bits.at(x, 1 << 20), np.append(rng.integers(0, (1 << 20) + 1, 100_000), [0, 1 << 20])
+    tracemalloc.start()
+    found = b.rank(i)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 160 * len(i) + (1 << 20)
+    assert (found == np.searchsorted(x, i)).all() and (b.select(np.arange(len(x))) == x).all()
+    full = Bits.at(np.arange(1024), 1024)
+    assert (full.rank(np.arange(1025)) == np.arange(1025)).all() and (full.select(np.arange(1024)) == np.arange(1024)).all()
+    for ell in (1, 31, 32, 33, 63):
+        v = rng.integers(0, 1 << ell, 200)
+        assert (Fields.pack(v, ell).get(np.arange(200)) == v).all()
